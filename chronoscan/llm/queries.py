@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decision_list, packing, positional_index, url_rules
+from . import chat, decision_list, minhash, packing, positional_index, url_rules
 from .common import table
 
 
@@ -44,6 +44,11 @@ def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.read_back(chat.segments(turns))
 
 
+def op6_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = minhash.clusters(table(spark, sf_dir, "documents"), k=2, percent=80)
+    return found.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+
+
 #: (host, path, verdict), fixed by the contract.
 URL_RULES = [("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block")]
 
@@ -61,6 +66,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_decontamination": op1_decontamination,
     "op3_packing": op3_packing,
     "op5_chat_format": op5_chat_format,
+    "op6_minhash": op6_minhash,
     "op7_url_filter": op7_url_filter,
     "op10_quality_rules": op10_quality_rules,
 }
