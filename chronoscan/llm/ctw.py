@@ -1,6 +1,6 @@
 """Language-model scoring by context-tree weighting over bytes.
 
-Training counts every (four bytes before, byte) of the training texts in Spark. A node of the tree is a context of up to
+Training counts every (`depth` bytes before, byte) of the training texts in Spark. A node of the tree is a context of up to
 `depth` bytes with at least `share` of all symbols, so there are at most depth / share + 1 nodes however long the corpus
 is; contexts below that are pooled as one further child of their parent. A byte is eight binary decisions; each node has
 a Krichevsky-Trofimov estimate for each decision, and the estimates of all depths on a context's path are mixed with the
@@ -140,6 +140,19 @@ def heaped(counts: np.ndarray) -> np.ndarray:
     return heap
 
 
+def blocks(first: int, last: int, size: int = 1024) -> Iterator[slice]:
+    for at in range(first, last, size):
+        yield slice(at, min(last, at + size))
+
+
+def estimates(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """`kt` of all nodes, a block at a time."""
+    pe, p1 = np.zeros((len(counts), 256)), np.zeros((len(counts), 256), np.float32)
+    for at in blocks(0, len(counts)):
+        pe[at], p1[at] = kt(heaped(counts[at]))
+    return pe, p1
+
+
 class Tree:
     """child[node * 256 + byte] is the node one byte deeper (0: none); row `node` of `score` has log10 P(byte) where a context's path ends there."""
 
@@ -159,30 +172,35 @@ class Tree:
                 up = base[d - 1] + np.searchsorted(contexts[d - 1], here & np.int64((1 << 8 * (d - 1)) - 1))
                 parent[base[d] : base[d + 1]] = up
                 self.child[up * 256 + (here >> np.int64(8 * (d - 1)))] = np.arange(base[d], base[d + 1])
-        pooled = counts.copy()
-        np.subtract.at(pooled, parent[1:], counts[1:])
         inner = np.zeros(size, bool)
         inner[parent[1:]] = True
-        pe, p1 = kt(heaped(counts))
-        pe_other, p1_other = kt(heaped(pooled))
-        pw, below = pe.copy(), pe_other
+        pe, p1 = estimates(counts)
+        np.subtract.at(counts, parent[1:], counts[1:].copy())  # deepest last, so each parent loses its children's own counts
+        below, p1_other = estimates(counts)
+        del counts
+        pw = pe.copy()
         for d in range(len(rows) - 1, -1, -1):
-            at = slice(base[d], base[d + 1])
-            pw[at] = np.where(inner[at, None], np.log(0.5) + np.logaddexp(pe[at], below[at]), pe[at])
-            if d:
-                np.add.at(below, parent[at], pw[at])
-        weight = np.where(inner[:, None], np.exp(np.log(0.5) + pe - pw), 1.0)
-        mixed, rest = weight * p1, 1 - weight
-        for d in range(1, len(rows)):
-            at, up = slice(base[d], base[d + 1]), parent[base[d] : base[d + 1]]
-            mixed[at] = mixed[up] + rest[up] * mixed[at]
-            rest[at] = rest[up] * rest[at]
-        p = np.clip(np.where(inner[:, None], mixed + rest * p1_other, mixed), 1e-12, 1 - 1e-12)
-        logs = np.zeros((size, 512))
-        for u in range(1, 256):
-            logs[:, 2 * u] = logs[:, u] + np.log10(1 - p[:, u])
-            logs[:, 2 * u + 1] = logs[:, u] + np.log10(p[:, u])
-        self.score = logs[:, 256:].astype(np.float32).ravel()
+            for at in blocks(base[d], base[d + 1]):
+                pw[at] = np.where(inner[at, None], np.log(0.5) + np.logaddexp(pe[at], below[at]), pe[at])
+                if d:
+                    np.add.at(below, parent[at], pw[at])
+        del below
+        mixed, rest = p1, np.zeros((size, 256), np.float32)
+        self.score = np.zeros((size, 256), np.float32)
+        for d in range(len(rows)):
+            for at in blocks(base[d], base[d + 1]):
+                weight = np.where(inner[at, None], np.exp(np.log(0.5) + pe[at] - pw[at]), 1.0)
+                before, left = (mixed[parent[at]], rest[parent[at]]) if d else (0.0, 1.0)
+                mixed[at] = before + left * weight * p1[at]
+                rest[at] = left * (1 - weight)
+        for at in blocks(0, size):
+            p = np.clip(np.where(inner[at, None], mixed[at] + rest[at] * p1_other[at], mixed[at]).astype(np.float64), 1e-12, 1 - 1e-12)
+            logs = np.zeros((len(p), 512))
+            for u in range(1, 256):
+                logs[:, 2 * u] = logs[:, u] + np.log10(1 - p[:, u])
+                logs[:, 2 * u + 1] = logs[:, u] + np.log10(p[:, u])
+            self.score[at] = logs[:, 256:]
+        self.score = self.score.ravel()
 
     def scores(self, padded: np.ndarray, place: np.ndarray, depth: int) -> np.ndarray:
         node = np.zeros(len(place), np.int32)
@@ -194,7 +212,7 @@ class Tree:
         return self.score[node * 256 + padded[place]]
 
 
-def scored(docs: DataFrame, training: Column, depth: int = 4, share: float = 2e-5, heavy: float = 5e-7) -> DataFrame:
+def scored(docs: DataFrame, training: Column, depth: int = 5, share: float = 1.5e-5, heavy: float = 5e-7) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, n_bytes, bits_per_byte) of every document."""
     spark = docs.sparkSession
     counts = written(corpus_counts(docs.filter(training), depth))
