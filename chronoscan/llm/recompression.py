@@ -26,8 +26,6 @@ from pyspark.sql import functions as F
 from .bytes64 import _BASE, _INVERSE, U, chunks, mix, powers
 from .common import partitions, written
 
-#: Rows of removed spans, and spans in them, up to which they are broadcast (about 60 MB).
-BROADCAST_ROWS, BROADCAST_SPANS = 500_000, 3_000_000
 #: Bytes of a window's hash that travel with its filing.
 PROOF = 6
 
@@ -187,9 +185,6 @@ def cleaned(docs: DataFrame, width: int = 13) -> DataFrame:
     """(doc_id, n_words, n_removed, kept): what is left of each document, words joined by one space, as binary."""
     spans = repeated_spans(file_windows(docs, width), width)
     spans = written(spans.groupBy(F.col("doc_id").alias("id")).agg(F.array_sort(F.collect_list(F.struct("first", "last"))).alias("spans")))
-    size = spans.agg(F.count("*"), F.sum(F.size("spans"))).first()
-    if size[0] <= BROADCAST_ROWS and (size[1] or 0) <= BROADCAST_SPANS:
-        spans = F.broadcast(spans)
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
