@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, ctw, decision_list, minhash, packing, positional_index, recompression, url_rules
+from . import chat, ctw, decision_list, line_dedup, minhash, packing, positional_index, recompression, url_rules
 from .common import table
 
 
@@ -23,6 +23,11 @@ def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = line_dedup.summary(table(spark, sf_dir, "documents"), percent=80)
+    return found.select("doc_id", "n_lines", F.size("removed").cast("long").alias("n_removed"), F.array_join(F.col("removed").cast("array<string>"), ",").alias("removed"))
+
+
 def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
     """The installed vocabulary file; any other path may be given to the operators."""
     from chronoscan import _tokenizer_assets
@@ -73,6 +78,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_decontamination": op1_decontamination,
+    "op2_line_dedup": op2_line_dedup,
     "op3_packing": op3_packing,
     "op4_ctw_score": op4_ctw_score,
     "op5_chat_format": op5_chat_format,
@@ -132,4 +138,19 @@ k AS (
   SELECT x.doc_id, count(*) AS n, count(c.p) AS gone, coalesce(string_agg(CASE WHEN c.p IS NULL THEN word END, ' ' ORDER BY x.p), '') AS kept
   FROM (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS p FROM w) x LEFT JOIN c ON x.doc_id = c.doc_id AND x.p = c.p GROUP BY x.doc_id)
 SELECT w.doc_id, coalesce(n, 0) AS n_words, coalesce(gone, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM w LEFT JOIN k USING (doc_id)""",
+    "op2_line_dedup": r"""
+WITH l AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, unnest(range(0, len(string_split(text, chr(10))))) AS line_no FROM documents WHERE text IS NOT NULL),
+s AS (SELECT doc_id, line_no, list_sort(list_distinct(regexp_extract_all(line, '[^\x20\x09-\x0D]+'))) AS ws FROM l),
+e AS (SELECT ws, min(ROW(doc_id, line_no)) AS first, row_number() OVER (ORDER BY min(ROW(doc_id, line_no))) AS id FROM s WHERE len(ws) > 0 GROUP BY ws),
+t AS (SELECT id, len(ws) AS n, unnest(ws) AS w FROM e),
+d AS (SELECT w, count(*) AS df FROM t GROUP BY w),
+r AS (SELECT id, n, w, row_number() OVER (PARTITION BY id ORDER BY df, w) AS k FROM t JOIN d USING (w)),
+x AS (SELECT id, n, w FROM r WHERE k <= n - CAST(ceil(n * 80 / 100.0) AS BIGINT) + 1),
+c AS (SELECT DISTINCT a.id AS a, b.id AS b FROM x a JOIN x b ON a.w = b.w AND a.id < b.id AND least(a.n, b.n) * 100 >= greatest(a.n, b.n) * 80),
+m AS (SELECT DISTINCT b AS id FROM c JOIN e ea ON ea.id = c.a JOIN e eb ON eb.id = c.b
+      WHERE 100 * len(list_intersect(ea.ws, eb.ws)) >= 80 * (len(ea.ws) + len(eb.ws) - len(list_intersect(ea.ws, eb.ws)))),
+g AS (SELECT s.doc_id, s.line_no FROM s JOIN e ON s.ws = e.ws LEFT JOIN m ON m.id = e.id WHERE m.id IS NOT NULL OR e.first <> ROW(s.doc_id, s.line_no)),
+o AS (SELECT doc_id, count(*) AS n_removed, string_agg(CAST(line_no AS VARCHAR), ',' ORDER BY line_no) AS removed FROM g GROUP BY doc_id)
+SELECT doc_id, CASE WHEN text IS NULL THEN 0 ELSE CAST(len(string_split(text, chr(10))) AS BIGINT) END AS n_lines,
+       coalesce(n_removed, 0) AS n_removed, coalesce(removed, '') AS removed FROM documents LEFT JOIN o USING (doc_id)""",
 }
