@@ -4,7 +4,8 @@ A document's shingle set gets a signature of `coordinates` minima. Sets that are
 posted under each (coordinate, value); lists are ranked by length, and each document stays only in its shortest ones: with
 `matches` agreements asked for, two documents must meet outside the matches - 1 longest lists of either, which are
 skipped. In a list, documents are first compared with the member that meets most others; only what that leaves in
-different components is compared pair by pair. Pairs whose signatures agree often enough are confirmed on the full sets,
+different components is compared pair by pair, where the shingles that no other such document has allow a link at all
+(a near copy that strayed too far has too many of its own). Pairs whose signatures agree often enough are confirmed on the full sets,
 and components are spread over the confirmed links.
 
 `matches` is the largest number that a pair at the threshold misses with probability 1e-6 at most.
@@ -113,12 +114,29 @@ def confirmed(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataF
     return both.select("u", "v", "left", "right").mapInArrow(run, f"u {kind}, v {kind}")
 
 
+def shared_shingles(ids: DataFrame, texts: DataFrame, k: int) -> DataFrame:
+    """(doc_id, n, common) for `ids` (doc_id, n): how many of its n shingles another one of these documents has too."""
+    kind = texts.schema["doc_id"].dataType.simpleString()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for c in chunks(batch.column("text")):
+                sets = distinct_sets(c, k)
+                doc = np.repeat(np.arange(c.first, c.last), [len(s) for s in sets])
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(doc)), pa.array(np.concatenate(sets).view(np.int64))], names=["doc_id", "shingle"])
+
+    each = texts.join(ids, "doc_id", "left_semi").select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, shingle long")
+    seen = each.groupBy("shingle").agg(F.count("*").alias("docs"), F.min("doc_id").alias("only"))
+    alone = seen.filter("docs = 1").groupBy(F.col("only").alias("doc_id")).agg(F.count("*").alias("alone"))
+    return written(ids.join(alone, "doc_id", "left").select("doc_id", "n", (F.col("n") - F.coalesce("alone", F.lit(0))).alias("common")))
+
+
 def clusters(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int = 32) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every document; the component is its least doc_id."""
     matches = needed_matches(coordinates, percent / 100)
     sigs = written(signatures(docs, k, coordinates))
     known = sigs.filter("n_shingles > 0 AND doc_id IS NOT NULL")
-    reps = written(known.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc_id"), F.min_by("signature", "doc_id").alias("signature")))
+    reps = written(known.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc_id"), F.min_by("signature", "doc_id").alias("signature"), F.max("n_shingles").alias("n")))
     posted = written(lists(reps.select("doc_id", "signature"), matches))
     ids = posted.select(F.col("doc_id").alias("id")).distinct()
     texts = docs.select("doc_id", "text").join(sized(ids, BROADCAST_IDS), F.col("doc_id") == F.col("id"), "left_semi")
@@ -133,8 +151,12 @@ def clusters(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int =
     named = posted.join(found, F.col("doc_id") == F.col("node"), "left").select("key", "doc_id", "signature", F.coalesce("component", "doc_id").alias("c"))
     split = named.groupBy("key").agg(F.min("c").alias("least"), F.max("c").alias("most")).filter("least <> most").select("key")
     open_ = written(named.join(split, "key"))
-    other = open_.select("key", F.col("doc_id").alias("v"), F.col("signature").alias("other_signature"), F.col("c").alias("other_c"))
-    rest = open_.withColumnRenamed("doc_id", "u").join(other, "key").filter((F.col("c") != F.col("other_c")) & (F.col("u") < F.col("v")) & (agreements() >= matches)).select("u", "v").distinct()
+    common = shared_shingles(open_.select("doc_id").distinct().join(reps.select("doc_id", "n"), "doc_id"), texts, k)
+    open_ = open_.join(common, "doc_id")
+    other = open_.select("key", F.col("doc_id").alias("v"), F.col("signature").alias("other_signature"), F.col("c").alias("other_c"), F.col("n").alias("other_n"), F.col("common").alias("other_common"))
+    most = F.least("common", "other_common")
+    possible = 100 * most >= percent * (F.col("n") + F.col("other_n") - most)
+    rest = open_.withColumnRenamed("doc_id", "u").join(other, "key").filter((F.col("c") != F.col("other_c")) & (F.col("u") < F.col("v")) & possible & (agreements() >= matches)).select("u", "v").distinct()
     more = written(confirmed(rest.join(stars, ["u", "v"], "left_anti"), texts, k, percent))
     if not more.isEmpty():
         found = written(components(links.unionByName(more)))
