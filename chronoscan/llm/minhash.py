@@ -3,10 +3,10 @@
 A document's shingle set gets a signature of `coordinates` minima. Sets that are equal fall together first. The others are
 posted under each (coordinate, value); lists are ranked by length, and each document stays only in its shortest ones: with
 `matches` agreements asked for, two documents must meet outside the matches - 1 longest lists of either, which are
-skipped. In a list, documents are first compared with the member that meets most others; only what that leaves in
-different components is compared pair by pair, where the shingles that no other such document has allow a link at all
-(a near copy that strayed too far has too many of its own). Pairs whose signatures agree often enough are confirmed on the full sets,
-and components are spread over the confirmed links.
+skipped. In a list, documents whose signatures agree often enough with its centre, the member that meets most others, are
+compared with that centre on the full sets; what they differ in is kept. Only documents around one centre that this leaves
+in different components are then compared with each other, exactly, by their differences to the centre; and documents far
+from their list's centre by signatures and full sets. Components are spread over the confirmed links.
 
 `matches` is the largest number that a pair at the threshold misses with probability 1e-6 at most.
 
@@ -97,38 +97,49 @@ def agreements() -> F.Column:
     return F.size(F.filter(F.zip_with("signature", "other_signature", lambda x, y: x == y), lambda x: x))
 
 
-def confirmed(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFrame:
-    """Pairs (u, v) whose full shingle sets have a similarity of `percent` or more."""
+def compared(pairs: DataFrame, texts: DataFrame, k: int) -> DataFrame:
+    """(u, v, n_u, n_v, same, difference) of pairs (u, v): sizes of both full shingle sets and of what they share, and the shingles in one alone."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             left = [s for c in chunks(batch.column("left")) for s in distinct_sets(c, k)]
             right = [s for c in chunks(batch.column("right")) for s in distinct_sets(c, k)]
-            same = np.array([len(np.intersect1d(x, y, assume_unique=True)) for x, y in zip(left, right, strict=True)], np.int64)
-            union = np.array([len(x) + len(y) for x, y in zip(left, right, strict=True)], np.int64) - same
-            yield batch.select(["u", "v"]).filter(pa.array((100 * same >= percent * union) & (union > 0)))
+            other = [np.setxor1d(x, y, assume_unique=True).view(np.int64) for x, y in zip(left, right, strict=True)]
+            n_u, n_v, n = (np.array([len(x) for x in of], np.int64) for of in (left, right, other))
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32)), pa.array(np.concatenate([*other, np.zeros(0, np.int64)])))
+            yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v"), pa.array(n_u), pa.array(n_v), pa.array((n_u + n_v - n) // 2), lists], names=["u", "v", "n_u", "n_v", "same", "difference"])
 
     kind = pairs.schema["u"].dataType.simpleString()
     first = pairs.join(texts.select(F.col("doc_id").alias("u"), F.col("text").alias("left")), "u")
     both = first.join(texts.select(F.col("doc_id").alias("v"), F.col("text").alias("right")), "v")
-    return both.select("u", "v", "left", "right").mapInArrow(run, f"u {kind}, v {kind}")
+    return both.select("u", "v", "left", "right").mapInArrow(run, f"u {kind}, v {kind}, n_u long, n_v long, same long, difference array<long>")
 
 
-def shared_shingles(ids: DataFrame, texts: DataFrame, k: int) -> DataFrame:
-    """(doc_id, n, common) for `ids` (doc_id, n): how many of its n shingles another one of these documents has too."""
-    kind = texts.schema["doc_id"].dataType.simpleString()
+def linked(pairs: DataFrame, percent: int) -> DataFrame:
+    """Links (u, v) among compared pairs."""
+    return pairs.filter((F.col("n_u") + F.col("n_v") > 0) & (100 * F.col("same") >= percent * (F.col("n_u") + F.col("n_v") - F.col("same")))).select("u", "v")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for c in chunks(batch.column("text")):
-                sets = distinct_sets(c, k)
-                doc = np.repeat(np.arange(c.first, c.last), [len(s) for s in sets])
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(doc)), pa.array(np.concatenate(sets).view(np.int64))], names=["doc_id", "shingle"])
 
-    each = texts.join(ids, "doc_id", "left_semi").select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, shingle long")
-    seen = each.groupBy("shingle").agg(F.count("*").alias("docs"), F.min("doc_id").alias("only"))
-    alone = seen.filter("docs = 1").groupBy(F.col("only").alias("doc_id")).agg(F.count("*").alias("alone"))
-    return written(ids.join(alone, "doc_id", "left").select("doc_id", "n", (F.col("n") - F.coalesce("alone", F.lit(0))).alias("common")))
+def links_around(spokes: DataFrame, found: DataFrame, percent: int) -> DataFrame:
+    """Links (u, v) between members of one centre that are in different components.
+
+    With differences D to the centre, |x xor y| = |D(x)| + |D(y)| - 2 |D(x) and D(y)|: exact, on short sets.
+    """
+    mine = spokes.join(found, F.col("u") == F.col("node"), "left").select("v", F.col("u").alias("x"), F.col("n_u").alias("n"), "difference", F.coalesce("component", "u").alias("c"))
+    mine = saved_split(mine)
+    a, b = mine.alias("a"), mine.alias("b")
+    n = F.col("a.n") + F.col("b.n")
+    da, db = F.size("a.difference"), F.size("b.difference")
+    apart = (100 - percent) * n >= (100 + percent) * (da + db - 2 * F.least(da, db))  # a bound that needs no sets
+    exact = (100 - percent) * n >= (100 + percent) * (da + db - 2 * F.size(F.array_intersect("a.difference", "b.difference")))
+    met = a.join(b, (F.col("a.v") == F.col("b.v")) & (F.col("a.x") < F.col("b.x")) & (F.col("a.c") != F.col("b.c")) & apart & exact)
+    return met.select(F.col("a.x").alias("u"), F.col("b.x").alias("v")).distinct()
+
+
+def saved_split(members: DataFrame) -> DataFrame:
+    """Members of centres that have more than one component."""
+    split = members.groupBy("v").agg(F.min("c").alias("least"), F.max("c").alias("most")).filter("least <> most").select("v")
+    return written(members.join(split, "v"))
 
 
 def clusters(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int = 32) -> DataFrame:
@@ -143,21 +154,24 @@ def clusters(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int =
     texts = written(texts.dropDuplicates(["doc_id"]))
 
     centre = F.max_by(F.struct("doc_id", "signature"), F.struct("weight", -F.col("doc_id"))).over(Window.partitionBy("key"))
-    stars = posted.withColumn("centre", centre).select(F.col("doc_id").alias("u"), "signature", F.col("centre.doc_id").alias("v"), F.col("centre.signature").alias("other_signature"))
-    stars = stars.filter((F.col("u") != F.col("v")) & (agreements() >= matches)).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
-    links = written(confirmed(stars, texts, k, percent))
+    centred = posted.withColumn("centre", centre).select("key", "doc_id", "signature", F.col("centre.doc_id").alias("v"), F.col("centre.signature").alias("other_signature"))
+    centred = centred.withColumn("near", agreements() >= matches).drop("other_signature")
+    stars = centred.filter("near AND doc_id <> v").select(F.col("doc_id").alias("u"), "v").distinct()
+    spokes = written(compared(stars, texts, k))
+    links = written(linked(spokes, percent))
     found = written(components(links))
+    more = written(links_around(spokes, found, percent))
+    if not more.isEmpty():
+        links = links.unionByName(more)
+        found = written(components(links))
 
-    named = posted.join(found, F.col("doc_id") == F.col("node"), "left").select("key", "doc_id", "signature", F.coalesce("component", "doc_id").alias("c"))
-    split = named.groupBy("key").agg(F.min("c").alias("least"), F.max("c").alias("most")).filter("least <> most").select("key")
+    # pairs of a list whose centre is far from one of them
+    named = centred.join(found, F.col("doc_id") == F.col("node"), "left").select("key", "doc_id", "signature", "near", F.coalesce("component", "doc_id").alias("c"))
+    split = named.groupBy("key").agg(F.min("c").alias("least"), F.max("c").alias("most"), F.bool_and("near").alias("all_near")).filter("least <> most AND NOT all_near").select("key")
     open_ = written(named.join(split, "key"))
-    common = shared_shingles(open_.select("doc_id").distinct().join(reps.select("doc_id", "n"), "doc_id"), texts, k)
-    open_ = open_.join(common, "doc_id")
-    other = open_.select("key", F.col("doc_id").alias("v"), F.col("signature").alias("other_signature"), F.col("c").alias("other_c"), F.col("n").alias("other_n"), F.col("common").alias("other_common"))
-    most = F.least("common", "other_common")
-    possible = 100 * most >= percent * (F.col("n") + F.col("other_n") - most)
-    rest = open_.withColumnRenamed("doc_id", "u").join(other, "key").filter((F.col("c") != F.col("other_c")) & (F.col("u") < F.col("v")) & possible & (agreements() >= matches)).select("u", "v").distinct()
-    more = written(confirmed(rest.join(stars, ["u", "v"], "left_anti"), texts, k, percent))
+    other = open_.select("key", F.col("doc_id").alias("v"), F.col("signature").alias("other_signature"), F.col("c").alias("other_c"), F.col("near").alias("other_near"))
+    rest = open_.withColumnRenamed("doc_id", "u").join(other, "key").filter((F.col("c") != F.col("other_c")) & (F.col("u") < F.col("v")) & ~(F.col("near") & F.col("other_near")) & (agreements() >= matches)).select("u", "v").distinct()
+    more = written(linked(compared(rest, texts, k), percent))
     if not more.isEmpty():
         found = written(components(links.unionByName(more)))
 
