@@ -90,7 +90,7 @@ def expand(edges: DataFrame, chain: str = "split", strict: bool = False) -> Dag:
         cross = inst.select("vid", "node", "kind", F.lead("node").over(by).alias("to"), F.lead("kind").over(by).alias("next")).filter((F.col("kind") == IN) & (F.col("next") == OUT)).select("vid", "node", "to")
         links = same.unionByName(cross)
     waits = links.filter("to IS NOT NULL").select(F.col("vid").alias("src"), F.col("vid").alias("dst"), F.expr("node div 2").alias("start"), F.expr("to div 2").alias("end"), F.lit(0).cast("long").alias("weight"), F.col("node").alias("src_h"), F.col("to").alias("dst_h"))
-    real = edges.select("src", "dst", "start", "end", "weight", (F.col("start") * 2 + (first != OUT)).cast("long").alias("src_h"), (F.col("end") * 2 + (first != IN)).cast("long").alias("dst_h"))
+    real = edges.select("src", "dst", "start", "end", "weight", (F.col("start") * 2 + int(first != OUT)).cast("long").alias("src_h"), (F.col("end") * 2 + int(first != IN)).cast("long").alias("dst_h"))
     nodes = inst.select("vid", F.col("node").alias("time"), F.when(F.col("kind") == IN, "in").otherwise("out").alias("kind"))
     return Dag(nodes, real.withColumn("is_virtual", F.lit(False)).unionByName(waits.withColumn("is_virtual", F.lit(True))))
 

@@ -91,7 +91,7 @@ def scan(layout: Layout, p: PathProblem, sources: list[int], window: tuple[int,
             count["rounds"] += n
             results.append(rounds.answers(known, p))
             state = carried(known, end, p)
-            if targets and p.name in ("reach", "earliest") and end is not None and settled(results, targets, p, end):
+            if targets and p.name in ("reach", "earliest") and end is not None and settled(results, targets, p, end, len(sources)):
                 break
     if not results:
         return spark.createDataFrame([], f"source long, vid long, {p.column} long"), count
@@ -109,15 +109,14 @@ def carried(known: DataFrame, end: int | None, p: PathProblem) -> DataFrame | No
     return known.filter("key IS NOT NULL").withColumn("key", key).groupBy("source", "vid", "key").agg(rounds.AGGREGATES[p.best]("label").alias("label"), rounds.AGGREGATES[p.answer_best]("value").alias("value"))
 
 
-def settled(results: list[DataFrame], targets: set[int], p: PathProblem, end: int) -> bool:
+def settled(results: list[DataFrame], targets: set[int], p: PathProblem, end: int, queries: int) -> bool:
     found = results[-1]
     for r in results[:-1]:
         found = found.unionByName(r)
     hits = found.filter(F.col("vid").isin(list(targets))).groupBy("source", "vid").agg(F.min(p.column).alias("x"))
     if p.name == "earliest":
         hits = hits.filter(F.col("x") <= end)
-    wanted = found.select("source").distinct().count() * len(targets)
-    return hits.count() >= wanted
+    return hits.count() >= queries * len(targets)
 
 
 def csr(legs: DataFrame) -> DataFrame:
