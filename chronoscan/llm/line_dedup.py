@@ -45,12 +45,23 @@ def rarity(entries: DataFrame) -> Column:
     return written(filled.agg(F.array_sort(F.collect_list("x")).alias("x")).select(F.col("x.n").alias("counts"))).scalar()
 
 
-def ranked(entries: DataFrame, counts: Column) -> DataFrame:
-    """`entries` with n, sketch, and `words`: the set from the rarest word on, each a long of count and hash."""
+def entries_of(all_lines: DataFrame, counts: Column, percent: int) -> DataFrame:
+    """(key, first, n, sketch, rare): an entry for each set, at its first place, with its rarest words, those of the prefix and one more.
+
+    Only this prefix is shuffled; whole sets stay where the lines are written.
+    """
     as_long = lambda w: F.shiftleft(F.get(F.col("counts"), F.pmod(w, F.lit(CLASSES))).cast("long"), 32).bitwiseOR(w.cast("long").bitwiseAND(F.lit(0xFFFFFFFF)))
+    back = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
     bits = F.aggregate("set", F.lit(0).cast("long"), lambda a, w: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.xxhash64(w), F.lit(64)).cast("int"))))
-    with_counts = entries.withColumn("counts", counts)
-    return with_counts.select("key", F.size("set").alias("n"), bits.alias("sketch"), F.sort_array(F.transform("set", as_long)).alias("words"))
+    each = all_lines.filter("key IS NOT NULL").withColumn("counts", counts).withColumn("words", F.sort_array(F.transform("set", as_long)))
+    n = F.size("set")
+    each = each.select("key", F.struct("doc_id", "line_no").alias("first"), n.alias("n"), bits.alias("sketch"), F.transform(F.slice("words", F.lit(1), prefix(n, percent) + 1), back).alias("rare"))
+    return each.groupBy("key").agg(F.min("first").alias("first"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("rare").alias("rare"))
+
+
+def prefix(n: Column, percent: int) -> Column:
+    """How many of n words must be posted."""
+    return F.floor(n * (100 - percent) / 100 + 1e-9).cast("int") + 1
 
 
 def least_overlap(n: Column, m: Column, percent: int) -> Column:
@@ -85,29 +96,26 @@ def later(pairs: DataFrame, firsts: DataFrame) -> DataFrame:
 def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame]:
     """All lines, and (doc_id, line_no) of those to remove."""
     all_lines = written(lines(docs))
-    entries = written(all_lines.filter("key IS NOT NULL").groupBy("key").agg(F.min(F.struct("doc_id", "line_no")).alias("first")))
-    is_first = F.struct("doc_id", "line_no") == F.col("first")
-    mark = entries.withColumnRenamed("key", "k")
-    sets = all_lines.filter("key IS NOT NULL")
-    ranks = ranked(sets.select("key", "set"), rarity(sets))
-    cut = F.floor(F.col("n") * (100 - percent) / 100 + 1e-9).cast("int")  # the prefix is cut + 1 words
+    entries = written(entries_of(all_lines, rarity(all_lines.filter("key IS NOT NULL")), percent))
+    firsts = entries.select("key", "first")
+    size = prefix(F.col("n"), percent)
 
-    near = ranks.select("key", "n", "sketch", F.posexplode(F.slice("words", F.greatest(cut, F.lit(1)), 3)).alias("k", "word")).select("key", "n", "sketch", "word")
-    near = near.groupBy("word", "key").agg(F.first("n").alias("n"), F.first("sketch").alias("sketch")).join(entries, "key")
+    near = entries.select("first", "key", "n", "sketch", F.explode(F.slice("rare", F.greatest(size - 1, F.lit(1)), 3)).alias("word"))
     head = F.min(F.struct("first", "key", "n", "sketch")).over(Window.partitionBy("word"))
     star = near.withColumn("head", head).filter("head.key <> key").select("key", F.col("head.key").alias("other"), F.struct("n", "sketch", F.lit(0).alias("pos")).alias("x"), F.struct("head.n", "head.sketch", F.lit(0).alias("pos")).alias("y"))
     fits = F.when(F.col("x.n") <= F.col("y.n"), may_match("x", "y", percent)).otherwise(may_match("y", "x", percent))
     stars = star.filter(fits).select(F.least("key", "other").alias("a"), F.greatest("key", "other").alias("b")).distinct()
-    settled = written(later(verified(written(stars), all_lines, percent), entries))
+    settled = written(later(verified(written(stars), all_lines, percent), firsts))
 
-    posts = ranks.select("key", "n", "sketch", F.posexplode(F.slice("words", F.lit(1), cut + 1)).alias("pos", "word")).groupBy("word", "key").agg(F.first("n").alias("n"), F.first("pos").alias("pos"), F.first("sketch").alias("sketch"))
-    posts = posts.join(settled, F.col("key") == F.col("settled"), "left").select("word", "key", "n", "pos", "sketch", F.col("settled").isNotNull().alias("done"))
+    marked = entries.join(settled, F.col("key") == F.col("settled"), "left").select("key", "n", "sketch", F.col("settled").isNotNull().alias("done"), F.slice("rare", F.lit(1), size).alias("rare"))
+    posts = marked.select("key", "n", "sketch", "done", F.posexplode("rare").alias("pos", "word"))
     a, b = posts.alias("a"), posts.alias("b")
     smaller = (F.col("a.n") < F.col("b.n")) | ((F.col("a.n") == F.col("b.n")) & (F.col("a.key") < F.col("b.key")))
     pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & smaller & may_match("a", "b", percent) & ~(F.col("a.done") & F.col("b.done"))).select(F.col("a.key").alias("a"), F.col("b.key").alias("b")).distinct()
-    settled = settled.unionByName(later(verified(written(pairs), all_lines, percent), entries)).distinct()
+    settled = settled.unionByName(later(verified(written(pairs), all_lines, percent), firsts)).distinct()
 
-    state = mark.join(settled, F.col("k") == F.col("settled"), "left").select("k", "first", F.col("settled").isNotNull().alias("done"))
+    state = firsts.withColumnRenamed("key", "k").join(settled, F.col("k") == F.col("settled"), "left").select("k", "first", F.col("settled").isNotNull().alias("done"))
+    is_first = F.struct("doc_id", "line_no") == F.col("first")
     gone = all_lines.select("doc_id", "line_no", "key").join(state, F.col("key") == F.col("k")).filter(F.col("done") | ~is_first)
     return all_lines, gone.select("doc_id", "line_no").distinct()
 
