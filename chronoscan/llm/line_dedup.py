@@ -7,8 +7,9 @@ prefix of 1/5 of its words (the rarest), and two entries that meet there must pa
 filter and a bound on their difference from 64-bit sketches, all exact, before Jaccard is verified on the whole sets.
 
 A line is removed if an earlier one (by doc_id, then line number) has the same set or a similarity of `percent` or more.
-So a first, cheap round compares entries with the earliest one under each of the three words around the prefix's end, and
-settles most of a group of near copies; the join of all prefixes then leaves out pairs of settled entries.
+So a first, cheap round compares entries with the earliest and the `LOOK_BACK` last earlier ones under each of the three
+words around the prefix's end, and settles most of a group of near copies; the join of all prefixes then leaves out pairs
+whose later entry is settled.
 
 Skew: a line repeated by a third of all documents is one entry; a group of near copies costs comparisons with its first
 entry. Edge cases: lines without a word are kept; null text has no line to remove; repeated rows (equal doc_id) are the
@@ -27,6 +28,8 @@ from .positional_index import sized
 CLASSES = 1 << 19
 #: Keys of entries up to which they are broadcast to fetch their sets (8 bytes each).
 BROADCAST_KEYS = 2_000_000
+#: Earlier entries of a word's list that the first round looks at, beside the first of all; the second round looks at all.
+LOOK_BACK = 24
 
 
 def lines(docs: DataFrame) -> DataFrame:
@@ -69,12 +72,13 @@ def least_overlap(n: Column, m: Column, percent: int) -> Column:
     return F.ceil((percent * (n + m)) / F.lit(100.0 + percent) - 1e-9)
 
 
-def may_match(a: str, b: str, percent: int) -> Column:
-    """Filters on two posts; `a` is the smaller entry. A sketch bit is a parity, so bits that differ are words that differ."""
-    n, m = F.col(f"{a}.n"), F.col(f"{b}.n")
+def may_match(n: Column, m: Column, left: Column, differ: Column, percent: int) -> Column:
+    """Filters on a smaller set of n and a larger of m words, of which `left` are the most that can be shared from the meeting word on.
+
+    `differ` counts the sketch bits that differ: a bit is a parity of words, so at least as many words differ.
+    """
     need = least_overlap(n, m, percent)
-    left = F.least(n - F.col(f"{a}.pos"), m - F.col(f"{b}.pos"))
-    return (100 * n >= percent * m) & (left >= need) & (F.bit_count(F.col(f"{a}.sketch").bitwiseXOR(F.col(f"{b}.sketch"))) <= n + m - 2 * need)
+    return (100 * n >= percent * m) & (left >= need) & (differ <= n + m - 2 * need)
 
 
 def verified(pairs: DataFrame, all_lines: DataFrame, percent: int) -> DataFrame:
@@ -101,17 +105,25 @@ def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFr
     size = prefix(F.col("n"), percent)
 
     near = entries.select("first", "key", "n", "sketch", F.explode(F.slice("rare", F.greatest(size - 1, F.lit(1)), 3)).alias("word"))
-    head = F.min(F.struct("first", "key", "n", "sketch")).over(Window.partitionBy("word"))
-    star = near.withColumn("head", head).filter("head.key <> key").select("key", F.col("head.key").alias("other"), F.struct("n", "sketch", F.lit(0).alias("pos")).alias("x"), F.struct("head.n", "head.sketch", F.lit(0).alias("pos")).alias("y"))
-    fits = F.when(F.col("x.n") <= F.col("y.n"), may_match("x", "y", percent)).otherwise(may_match("y", "x", percent))
-    stars = star.filter(fits).select(F.least("key", "other").alias("a"), F.greatest("key", "other").alias("b")).distinct()
-    settled = written(later(verified(written(stars), all_lines, percent), firsts))
-
-    marked = entries.join(settled, F.col("key") == F.col("settled"), "left").select("key", "n", "sketch", F.col("settled").isNotNull().alias("done"), F.slice("rare", F.lit(1), size).alias("rare"))
-    posts = marked.select("key", "n", "sketch", "done", F.posexplode("rare").alias("pos", "word"))
+    by_word = Window.partitionBy("word").orderBy("first", "key")
+    one = F.struct("key", "n", "sketch")
+    lists = near.withColumn("size", F.count("*").over(Window.partitionBy("word"))).filter("size > 1")
+    before = F.collect_list(one).over(by_word.rowsBetween(-LOOK_BACK, -1))
+    head = F.first(one).over(by_word.rowsBetween(Window.unboundedPreceding, 0))
+    lists = lists.select("key", "n", "sketch", F.array_union(F.array(head), before).alias("before"))
+    small, large = (lambda x: F.least("n", x["n"])), (lambda x: F.greatest("n", x["n"]))
+    fits = lambda x: (x["key"] != F.col("key")) & may_match(small(x), large(x), small(x), F.bit_count(F.col("sketch").bitwiseXOR(x["sketch"])), percent)
+    stars = lists.select(F.col("key").alias("a"), F.explode(F.filter("before", fits)["key"]).alias("b")).distinct()
+    settled = written(verified(written(stars), all_lines, percent).select(F.col("a").alias("settled")).distinct())
+
+    marked = entries.join(settled, F.col("key") == F.col("settled"), "left").select("first", "key", "n", "sketch", F.col("settled").isNotNull().alias("done"), F.slice("rare", F.lit(1), size).alias("rare"))
+    posts = marked.select("first", "key", "n", "sketch", "done", F.posexplode("rare").alias("pos", "word"))
     a, b = posts.alias("a"), posts.alias("b")
     smaller = (F.col("a.n") < F.col("b.n")) | ((F.col("a.n") == F.col("b.n")) & (F.col("a.key") < F.col("b.key")))
-    pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & smaller & may_match("a", "b", percent) & ~(F.col("a.done") & F.col("b.done"))).select(F.col("a.key").alias("a"), F.col("b.key").alias("b")).distinct()
+    left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
+    open_ = F.when(F.col("a.first") < F.col("b.first"), ~F.col("b.done")).otherwise(~F.col("a.done"))
+    fits = may_match(F.col("a.n"), F.col("b.n"), left, F.bit_count(F.col("a.sketch").bitwiseXOR(F.col("b.sketch"))), percent)
+    pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & smaller & open_ & fits).select(F.col("a.key").alias("a"), F.col("b.key").alias("b")).distinct()
     settled = settled.unionByName(later(verified(written(pairs), all_lines, percent), firsts)).distinct()
 
     state = firsts.withColumnRenamed("key", "k").join(settled, F.col("k") == F.col("settled"), "left").select("k", "first", F.col("settled").isNotNull().alias("done"))
