@@ -25,11 +25,12 @@ class Layout:
     spark: SparkSession
     path: str
     manifest: tuple[dict, ...]
+    schema: str = "src long, dep long, dst long, arr long, start long, end long, weight long, block_id int"
 
     def legs(self, first: int = 0, last: int | None = None) -> DataFrame:
         """Blocks first..last; the bounds are literals, so other blocks' folders are not listed in the scan."""
         upper = len(self.manifest) - 1 if last is None else last
-        return self.spark.read.parquet(self.path).filter((F.col("block_id") >= first) & (F.col("block_id") <= upper))
+        return self.spark.read.schema(self.schema).parquet(self.path).filter((F.col("block_id") >= first) & (F.col("block_id") <= upper))
 
     def touched(self, window: tuple[int, int] | None) -> list[dict]:
         if window is None:
@@ -60,7 +61,7 @@ def write(legs: DataFrame, blocks: int, path: str | None = None) -> Layout:
     block = F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in starts]), lambda c: c <= F.col("dep"))) if starts else F.lit(0)
     placed = legs.withColumn("block_id", block)
     placed.repartitionByRange("block_id", "dep", "src").sortWithinPartitions("block_id", "dep", "src").write.partitionBy("block_id").parquet(path)
-    back = spark.read.parquet(path)
+    back = spark.read.schema(Layout.schema).parquet(path)
     stats = back.groupBy("block_id").agg(F.min("dep").alias("min_dep"), F.max("dep").alias("max_dep"), F.min("start").alias("min_start"), F.max("start").alias("max_start"), F.min("end").alias("min_end"), F.max("end").alias("max_end"), F.min(F.col("end") - F.col("start")).alias("min_duration"), F.count("*").alias("edges"))
     return Layout(spark, path, tuple(r.asDict() for r in stats.orderBy("block_id").collect()))
 
