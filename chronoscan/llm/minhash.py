@@ -1,6 +1,6 @@
 """Near-duplicate documents by an inverted join over signature coordinates.
 
-A document's shingle set gets a signature of `coordinates` minima. Sets that are equal fall together first. The others are
+A document's shingle set gets a signature of `coordinates` values, each made of `MINIMA` minima. Sets that are equal fall together first. The others are
 posted under each (coordinate, value); lists are ranked by length, and each document stays only in its shortest ones: with
 `matches` agreements asked for, two documents must meet outside the matches - 1 longest lists of either, which are
 skipped. In a list, documents whose signatures agree often enough with its centre, the member that meets most others, are
@@ -30,6 +30,8 @@ from .common import written
 from .components import components
 from .positional_index import sized
 
+#: Minima under one coordinate: two sets agree on it with the square of their similarity, so unlike sets seldom do.
+MINIMA = 2
 #: Identifiers up to which the set of posted documents is broadcast (8 bytes each).
 BROADCAST_IDS = 2_000_000
 
@@ -61,7 +63,7 @@ def signatures(docs: DataFrame, k: int, coordinates: int) -> DataFrame:
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        times = multipliers(coordinates)
+        times = multipliers(coordinates * MINIMA).reshape(coordinates, MINIMA)
         for batch in batches:
             ids = batch.column(0)
             for c in chunks(batch.column(1)):
@@ -74,8 +76,11 @@ def signatures(docs: DataFrame, k: int, coordinates: int) -> DataFrame:
                 if rows:
                     a[n > 0] = np.add.reduceat(mix(every), at).view(np.int64)
                     b[n > 0] = np.add.reduceat(mix(every ^ U(0x5851F42D4C957F2D)), at).view(np.int64)
-                    for j, m in enumerate(times):
-                        sig[:, j] = np.minimum.reduceat((every * m) >> U(32), at).astype(np.uint32).view(np.int32)
+                    for j, own in enumerate(times):
+                        value = np.zeros(rows, U)
+                        for m in own:
+                            value = mix(value + np.minimum.reduceat((every * m) >> U(32), at))
+                        sig[:, j] = (value >> U(32)).astype(np.uint32).view(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum((n > 0) * coordinates)]).astype(np.int32)), pa.array(sig.ravel()))
                 yield pa.RecordBatch.from_arrays([ids.slice(c.first, c.last - c.first), pa.array(n), pa.array(a), pa.array(b), lists], names=["doc_id", "n_shingles", "set_a", "set_b", "signature"])
 
@@ -144,7 +149,7 @@ def saved_split(members: DataFrame) -> DataFrame:
 
 def clusters(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int = 32) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every document; the component is its least doc_id."""
-    matches = needed_matches(coordinates, percent / 100)
+    matches = needed_matches(coordinates, (percent / 100) ** MINIMA)
     sigs = written(signatures(docs, k, coordinates))
     known = sigs.filter("n_shingles > 0 AND doc_id IS NOT NULL")
     reps = written(known.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("doc_id"), F.min_by("signature", "doc_id").alias("signature"), F.max("n_shingles").alias("n")))
