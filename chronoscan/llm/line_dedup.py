@@ -4,7 +4,7 @@ A line is the set of its words, as 32-bit hashes; lines with equal sets are one
 ordered by rarity: the count of a word's class among `CLASSES` hashed classes, taken over all lines, then the hash. The
 counts are one array of fixed size, read by position in each row, so ordering needs no join. An entry is posted under its
 prefix of 1/5 of its words (the rarest), and two entries that meet there must pass the length filter, the positional
-filter and a bound on their difference from 64-bit sketches, all exact, before Jaccard is verified on the whole sets.
+filter and a bound on their difference from 128-bit sketches, all exact, before Jaccard is verified on the whole sets.
 
 A line is removed if an earlier one (by doc_id, then line number) has the same set or a similarity of `percent` or more.
 So a first, cheap round compares entries with the earliest and the `LOOK_BACK` last earlier ones under each of the three
@@ -29,7 +29,7 @@ CLASSES = 1 << 19
 #: Keys of entries up to which they are broadcast to fetch their sets (8 bytes each).
 BROADCAST_KEYS = 2_000_000
 #: Earlier entries of a word's list that the first round looks at, beside the first of all; the second round looks at all.
-LOOK_BACK = 24
+LOOK_BACK = 16
 
 
 def lines(docs: DataFrame) -> DataFrame:
@@ -55,10 +55,10 @@ def entries_of(all_lines: DataFrame, counts: Column, percent: int) -> DataFrame:
     """
     as_long = lambda w: F.shiftleft(F.get(F.col("counts"), F.pmod(w, F.lit(CLASSES))).cast("long"), 32).bitwiseOR(w.cast("long").bitwiseAND(F.lit(0xFFFFFFFF)))
     back = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
-    bits = F.aggregate("set", F.lit(0).cast("long"), lambda a, w: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.xxhash64(w), F.lit(64)).cast("int"))))
-    each = all_lines.filter("key IS NOT NULL").withColumn("counts", counts).withColumn("words", F.sort_array(F.transform("set", as_long)))
+    half = lambda k: F.aggregate(F.filter("hashes", lambda h: F.pmod(h, F.lit(2)) == k), F.lit(0).cast("long"), lambda a, h: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.shiftright(h, 8), F.lit(64)).cast("int"))))
+    each = all_lines.filter("key IS NOT NULL").withColumn("counts", counts).withColumn("words", F.sort_array(F.transform("set", as_long))).withColumn("hashes", F.transform("set", lambda w: F.xxhash64(w)))
     n = F.size("set")
-    each = each.select("key", F.struct("doc_id", "line_no").alias("first"), n.alias("n"), bits.alias("sketch"), F.transform(F.slice("words", F.lit(1), prefix(n, percent) + 1), back).alias("rare"))
+    each = each.select("key", F.struct("doc_id", "line_no").alias("first"), n.alias("n"), F.struct(half(0).alias("a"), half(1).alias("b")).alias("sketch"), F.transform(F.slice("words", F.lit(1), prefix(n, percent) + 1), back).alias("rare"))
     return each.groupBy("key").agg(F.min("first").alias("first"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("rare").alias("rare"))
 
 
@@ -81,6 +81,11 @@ def may_match(n: Column, m: Column, left: Column, differ: Column, percent: int)
     return (100 * n >= percent * m) & (left >= need) & (differ <= n + m - 2 * need)
 
 
+def differing(x: Column, y: Column) -> Column:
+    """Bits in which two sketches differ."""
+    return F.bit_count(x["a"].bitwiseXOR(y["a"])) + F.bit_count(x["b"].bitwiseXOR(y["b"]))
+
+
 def verified(pairs: DataFrame, all_lines: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) of keys whose sets have a similarity of `percent` or more."""
     keys = written(pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct())
@@ -112,7 +117,7 @@ def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFr
     head = F.first(one).over(by_word.rowsBetween(Window.unboundedPreceding, 0))
     lists = lists.select("key", "n", "sketch", F.array_union(F.array(head), before).alias("before"))
     small, large = (lambda x: F.least("n", x["n"])), (lambda x: F.greatest("n", x["n"]))
-    fits = lambda x: (x["key"] != F.col("key")) & may_match(small(x), large(x), small(x), F.bit_count(F.col("sketch").bitwiseXOR(x["sketch"])), percent)
+    fits = lambda x: (x["key"] != F.col("key")) & may_match(small(x), large(x), small(x), differing(F.col("sketch"), x["sketch"]), percent)
     stars = lists.select(F.col("key").alias("a"), F.explode(F.filter("before", fits)["key"]).alias("b")).distinct()
     settled = written(verified(written(stars), all_lines, percent).select(F.col("a").alias("settled")).distinct())
 
@@ -122,7 +127,7 @@ def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFr
     smaller = (F.col("a.n") < F.col("b.n")) | ((F.col("a.n") == F.col("b.n")) & (F.col("a.key") < F.col("b.key")))
     left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
     open_ = F.when(F.col("a.first") < F.col("b.first"), ~F.col("b.done")).otherwise(~F.col("a.done"))
-    fits = may_match(F.col("a.n"), F.col("b.n"), left, F.bit_count(F.col("a.sketch").bitwiseXOR(F.col("b.sketch"))), percent)
+    fits = may_match(F.col("a.n"), F.col("b.n"), left, differing(F.col("a.sketch"), F.col("b.sketch")), percent)
     pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & smaller & open_ & fits).select(F.col("a.key").alias("a"), F.col("b.key").alias("b")).distinct()
     settled = settled.unionByName(later(verified(written(pairs), all_lines, percent), firsts)).distinct()
 
