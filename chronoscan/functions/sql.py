@@ -8,6 +8,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .. import condense
 from ..algebra import PROBLEMS
@@ -21,13 +22,13 @@ def register_views(edges: DataFrame) -> None:
     condense.condense(edges).edges.createOrReplaceTempView("condensed_edges")
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def toll(weight: pd.Series, rate: pd.Series) -> pd.Series:
     """A weight with a toll in per mille, rounded down: an update that stands for those with no column form."""
     return weight + weight * rate // 1000
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def reliability(share: pd.Series) -> float:
     """The product of a group: a compare that stands for those with no built-in aggregate."""
     return float(share.prod())

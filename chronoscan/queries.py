@@ -14,6 +14,7 @@ from .engine import Engine, nearest, reach_bits
 from .scan import blocks, kernel, legs, levels, rounds, slices, summary
 from .sources import graphs
 from .sources.graphs import GRAPHS, WINDOWS, windowed
+from .streaming.replay import scan_stream
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -325,6 +326,15 @@ add("q_io_model", _io_model)
 add("q_complexity_table", lambda spark, d: measure.complexity_table(spark))
 
 
+def _stream(spark: SparkSession, d: str) -> DataFrame:
+    """Events replayed in four micro-batches; the last state answers like a scan of all."""
+    e, s = edges_of(spark, d, "events", None)
+    return others(scan_stream(spark, e, SHORTEST, [s]).answers(), SHORTEST)
+
+
+add("q_stream_shortest_events", _stream, oracle.answers("events", "shortest", window=None))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Shortest paths on trade: condense, cut into time blocks, scan block by block."""
     e, s = edges_of(spark, sf_dir, "trade")
