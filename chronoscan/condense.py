@@ -13,6 +13,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .storage import saved
+
 IN, OUT = 0, 1
 REAL = ["src", "dst", "start", "end", "weight", "src_h", "dst_h"]
 
@@ -46,9 +48,9 @@ def hyper_vertices(edges: DataFrame, strict: bool = False) -> DataFrame:
     return assigned(edges, strict).filter((F.col("kind") == OUT) & (F.col("h_time") == F.col("time"))).select("vid", "h_time")
 
 
-def relabeled(edges: DataFrame, strict: bool = False) -> DataFrame:
-    """Edges with src_h and dst_h, each end found on its own."""
-    a = assigned(edges, strict)
+def relabeled(edges: DataFrame, strict: bool = False, found: DataFrame | None = None) -> DataFrame:
+    """Edges with src_h and dst_h, each end found on its own; `found` is `assigned` if it is at hand."""
+    a = assigned(edges, strict) if found is None else found
     out = a.filter(F.col("kind") == OUT).select(F.col("vid").alias("src"), F.col("time").alias("start"), F.col("h_time").alias("src_h"))
     in_ = a.filter(F.col("kind") == IN).select(F.col("vid").alias("dst"), F.col("time").alias("end"), F.col("h_time").alias("dst_h"))
     return edges.select("src", "dst", "start", "end", "weight").join(out, ["src", "start"]).join(in_, ["dst", "end"]).select(*REAL)
@@ -63,9 +65,10 @@ def virtual_edges(hyper: DataFrame) -> DataFrame:
 
 def condense(edges: DataFrame, strict: bool = False, link_sinks: bool = False) -> Dag:
     """The condensed DAG. It holds for every window, as an arrival precedes a departure if their nodes are in that order."""
-    real = relabeled(edges, strict).withColumn("is_virtual", F.lit(False))
-    hyper = hyper_vertices(edges, strict)
-    sinks = assigned(edges, strict).filter("h_time IS NULL").select("vid").distinct()
+    a = saved(assigned(edges, strict))
+    real = relabeled(edges, strict, a).withColumn("is_virtual", F.lit(False))
+    hyper = a.filter((F.col("kind") == OUT) & (F.col("h_time") == F.col("time"))).select("vid", "h_time")
+    sinks = a.filter("h_time IS NULL").select("vid").distinct()
     nodes = hyper.select("vid", F.col("h_time").alias("time"), F.lit("hyper").alias("kind")).unionByName(sinks.select("vid", F.lit(None).cast("long").alias("time"), F.lit("sink").alias("kind")))
     waits = virtual_edges(hyper)
     if link_sinks:

@@ -57,6 +57,7 @@ def write(legs: DataFrame, blocks: int, path: str | None = None) -> Layout:
     """Cut by departure key, ordered within each block; equal keys are never split."""
     spark = legs.sparkSession
     path = path or folder(spark)
+    legs = saved(legs)  # the histogram, the ranges and the blocks read it in turn
     starts = cuts(legs, blocks)
     block = F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in starts]), lambda c: c <= F.col("dep"))) if starts else F.lit(0)
     placed = legs.withColumn("block_id", block)
