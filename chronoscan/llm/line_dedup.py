@@ -81,9 +81,9 @@ def may_match(n: Column, m: Column, left: Column, differ: Column, percent: int)
     return (100 * n >= percent * m) & (left >= need) & (differ <= n + m - 2 * need)
 
 
-def differing(x: Column, y: Column) -> Column:
-    """Bits in which two sketches differ."""
-    return F.bit_count(x["a"].bitwiseXOR(y["a"])) + F.bit_count(x["b"].bitwiseXOR(y["b"]))
+def differing(a: Column, b: Column, other_a: Column, other_b: Column) -> Column:
+    """Bits in which two sketches of two halves differ."""
+    return F.bit_count(a.bitwiseXOR(other_a)) + F.bit_count(b.bitwiseXOR(other_b))
 
 
 def verified(pairs: DataFrame, all_lines: DataFrame, percent: int) -> DataFrame:
@@ -109,25 +109,27 @@ def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFr
     firsts = entries.select("key", "first")
     size = prefix(F.col("n"), percent)
 
-    near = entries.select("first", "key", "n", "sketch", F.explode(F.slice("rare", F.greatest(size - 1, F.lit(1)), 3)).alias("word"))
-    by_word = Window.partitionBy("word").orderBy("first", "key")
-    one = F.struct("key", "n", "sketch")
+    flat = [F.col("first.doc_id").alias("at_doc"), F.col("first.line_no").alias("at_line"), "key", "n", F.col("sketch.a").alias("sa"), F.col("sketch.b").alias("sb")]  # small rows to shuffle
+    near = entries.select(*flat, F.explode(F.slice("rare", F.greatest(size - 1, F.lit(1)), 3)).alias("word"))
+    by_word = Window.partitionBy("word").orderBy("at_doc", "at_line", "key")
+    one = F.struct("key", "n", "sa", "sb")
     lists = near.withColumn("size", F.count("*").over(Window.partitionBy("word"))).filter("size > 1")
     before = F.collect_list(one).over(by_word.rowsBetween(-LOOK_BACK, -1))
     head = F.first(one).over(by_word.rowsBetween(Window.unboundedPreceding, 0))
-    lists = lists.select("key", "n", "sketch", F.array_union(F.array(head), before).alias("before"))
+    lists = lists.select("key", "n", "sa", "sb", F.array_union(F.array(head), before).alias("before"))
     small, large = (lambda x: F.least("n", x["n"])), (lambda x: F.greatest("n", x["n"]))
-    fits = lambda x: (x["key"] != F.col("key")) & may_match(small(x), large(x), small(x), differing(F.col("sketch"), x["sketch"]), percent)
+    fits = lambda x: (x["key"] != F.col("key")) & may_match(small(x), large(x), small(x), differing(F.col("sa"), F.col("sb"), x["sa"], x["sb"]), percent)
     stars = lists.select(F.col("key").alias("a"), F.explode(F.filter("before", fits)["key"]).alias("b")).distinct()
     settled = written(verified(written(stars), all_lines, percent).select(F.col("a").alias("settled")).distinct())
 
-    marked = entries.join(settled, F.col("key") == F.col("settled"), "left").select("first", "key", "n", "sketch", F.col("settled").isNotNull().alias("done"), F.slice("rare", F.lit(1), size).alias("rare"))
-    posts = marked.select("first", "key", "n", "sketch", "done", F.posexplode("rare").alias("pos", "word"))
+    marked = entries.join(settled, F.col("key") == F.col("settled"), "left").select(*flat, F.col("settled").isNotNull().alias("done"), F.slice("rare", F.lit(1), size).alias("rare"))
+    posts = marked.select("at_doc", "at_line", "key", "n", "sa", "sb", "done", F.posexplode("rare").alias("pos", "word"))
     a, b = posts.alias("a"), posts.alias("b")
     smaller = (F.col("a.n") < F.col("b.n")) | ((F.col("a.n") == F.col("b.n")) & (F.col("a.key") < F.col("b.key")))
     left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
-    open_ = F.when(F.col("a.first") < F.col("b.first"), ~F.col("b.done")).otherwise(~F.col("a.done"))
-    fits = may_match(F.col("a.n"), F.col("b.n"), left, differing(F.col("a.sketch"), F.col("b.sketch")), percent)
+    earlier = (F.col("a.at_doc") < F.col("b.at_doc")) | (F.col("a.at_doc").eqNullSafe(F.col("b.at_doc")) & (F.col("a.at_line") < F.col("b.at_line"))) | (F.col("a.at_doc").isNull() & F.col("b.at_doc").isNotNull())
+    open_ = F.when(F.coalesce(earlier, F.lit(False)), ~F.col("b.done")).otherwise(~F.col("a.done"))
+    fits = may_match(F.col("a.n"), F.col("b.n"), left, differing(F.col("a.sa"), F.col("a.sb"), F.col("b.sa"), F.col("b.sb")), percent)
     pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & smaller & open_ & fits).select(F.col("a.key").alias("a"), F.col("b.key").alias("b")).distinct()
     settled = settled.unionByName(later(verified(written(pairs), all_lines, percent), firsts)).distinct()
 
