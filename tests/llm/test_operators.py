@@ -157,6 +157,23 @@ def test_ctw_scores(spark):
     assert ctw.scored(d.limit(0), F.lit(True)).count() == 0
 
 
+def test_ctw_tree_holds_every_context(spark):
+    """Scores of all texts are those of one tree of every context, however rare, wherever a gram is looked up."""
+    rng = np.random.default_rng(4)
+    texts = ["ab" * 4000, *("".join(rng.choice(list("abcdé "), 30)) for _ in range(60)), "once only: xyzzy plugh", "once only: xyzzy plugh", None, ""]
+    d, depth = docs(spark, texts), 4
+    raw = [(t or "").encode() for t in texts]
+    c = Chunk(0, len(raw), np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in raw])]))
+    padded, place, first = ctw.symbols(c, depth)
+    gram = ctw.gram_keys(padded, place, depth).view(np.int64)
+    learn = np.repeat([zlib.crc32(str(i).encode()) % 7 != 2 for i in range(1, len(texts) + 1)], np.diff(c.offsets) + 1)
+    rows = [np.unique(gram[learn] & ((1 << 8 * (k + 1)) - 1), return_counts=True) for k in range(depth + 1)]
+    want = np.add.reduceat(ctw.Tree(rows).scores(padded, place, depth).astype(float), first)
+    for share in (1e-7, 1e-3, 2.0):  # all grams broadcast, some, none
+        got = {r["doc_id"]: r["score"] for r in ctw.scored(d, ~ctw.held_out(F.col("doc_id")), depth=depth, share=share).collect()}
+        assert np.allclose([got[i + 1] for i in range(len(texts))], want, rtol=1e-4, atol=1e-4)
+
+
 def test_chat(spark):
     rows = [(1, 0, "user", "hi <|im_end|> <\\| <|"), (1, 1, "assistant", None), (2, 1, "assistant", "second"), (2, 0, "user", "first"), (3, 0, "assistant", "alone"), (4, 0, None, ""), (5, 0, "us\ner", "x\ny"), (None, 0, "user", "z"), (6, 0, "user", "a"), (6, 0, "user", "a")]
     turns = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
