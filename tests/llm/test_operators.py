@@ -243,6 +243,22 @@ def test_quality_classifier(spark):
     assert kneser_ney.judged(d.limit(0), labels).count() == 0
 
 
+def test_quality_thresholds_cover_all_trusted_documents(spark):
+    """A rare language gets its own exact quantile, however many documents of another there are."""
+    rng = np.random.default_rng(7)
+    vocabulary = {"en": [f"word{k}" for k in range(40)], "xx": [f"mot{k}" for k in range(400)]}
+    rows = [(i, " ".join(rng.choice(vocabulary[lang], 12)), lang, 7, 8) for i in range(1, 5001) for lang in ["xx" if i % 60 == 0 else "en"]]
+    labels = spark.createDataFrame([(r[0], 1, 0) for r in rows], "doc_id long, quality int, toxic int")
+    out = kneser_ney.judged(spark.createDataFrame(rows, DOCS), labels, 200, quantile=0.9, least_held=50).collect()
+    assert len(out) == 5000
+    trained = spark.createDataFrame([(r[0],) for r in rows], "label_id long").orderBy(F.xxhash64("label_id"), "label_id").limit(200)
+    trained = {r[0] for r in trained.collect()}
+    for lang in vocabulary:
+        mine = [r for r in out if r["lang"] == lang]
+        want = np.quantile([r["perplexity"] for r in mine if r["doc_id"] not in trained], 0.9)
+        assert all(abs(r["threshold"] / want - 1) < 1e-9 for r in mine)
+
+
 def test_kneser_ney_sums_to_one(spark):
     m = kneser_ney.Model(docs(spark, ["a b a c", "a b b", "c a b"]))
     total = sum(10 ** m.p1[1].astype(float)) + 10**m.unknown
