@@ -1,9 +1,9 @@
 """Near-duplicate lines by an exact set-similarity join, with built-in functions only.
 
-A line is the set of its words, as 32-bit hashes; lines with equal sets are one entry, at their first place. Words are
+A line is the set of its words, as 64-bit hashes; lines with equal sets are one entry, at their first place. Words are
 ordered by rarity: the count of a word's class among `CLASSES` hashed classes, taken over all lines, then the hash. The
 counts are one array of fixed size, read by position in each row, so ordering needs no join. An entry is posted under its
-prefix of 1/5 of its words (the rarest), and two entries that meet there must pass the length filter, the positional
+prefix of 1/5 of its words (the rarest, by the lower 32 bits of their hashes, which only adds candidates), and two entries that meet there must pass the length filter, the positional
 filter and a bound on their difference from 128-bit sketches, all exact, before Jaccard is verified on the whole sets.
 
 A line is removed if an earlier one (by doc_id, then line number) has the same set or a similarity of `percent` or more.
@@ -35,7 +35,7 @@ LOOK_BACK = 16
 def lines(docs: DataFrame) -> DataFrame:
     """(doc_id, line_no, key, set): set has distinct word hashes in ascending order, key names the set."""
     each = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
-    sets = each.select("doc_id", "line_no", F.sort_array(F.array_distinct(F.transform(words(F.col("line")), lambda w: F.hash(w)))).alias("set"))
+    sets = each.select("doc_id", "line_no", F.sort_array(F.array_distinct(F.transform(words(F.col("line")), lambda w: F.xxhash64(w)))).alias("set"))
     return sets.select("doc_id", "line_no", F.when(F.size("set") > 0, F.xxhash64("set")).alias("key"), "set")
 
 
@@ -53,7 +53,7 @@ def entries_of(all_lines: DataFrame, counts: Column, percent: int) -> DataFrame:
 
     Only this prefix is shuffled; whole sets stay where the lines are written.
     """
-    as_long = lambda w: F.shiftleft(F.get(F.col("counts"), F.pmod(w, F.lit(CLASSES))).cast("long"), 32).bitwiseOR(w.cast("long").bitwiseAND(F.lit(0xFFFFFFFF)))
+    as_long = lambda w: F.shiftleft(F.get(F.col("counts"), F.pmod(w, F.lit(CLASSES))).cast("long"), 32).bitwiseOR(w.bitwiseAND(F.lit(0xFFFFFFFF)))
     back = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
     half = lambda k: F.aggregate(F.filter("hashes", lambda h: F.pmod(h, F.lit(2)) == k), F.lit(0).cast("long"), lambda a, h: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.shiftright(h, 8), F.lit(64)).cast("int"))))
     each = all_lines.filter("key IS NOT NULL").withColumn("counts", counts).withColumn("words", F.sort_array(F.transform("set", as_long))).withColumn("hashes", F.transform("set", lambda w: F.xxhash64(w)))

@@ -71,6 +71,14 @@ def test_line_dedup(spark):
     assert line_dedup.summary(docs(spark, texts).limit(0)).count() == 0
 
 
+def test_line_dedup_tells_words_of_equal_short_hash_apart(spark):
+    """These words are pairs with the same 32-bit hash: as lines of their own, and as one line's only difference."""
+    base = words(3, 6)
+    texts = ["id133983\nid341772", "id158199", "id214239\nid133983", " ".join([*base, "id244036"]), " ".join([*base, "id30149"])]
+    rows = {r["doc_id"]: r["removed"] for r in line_dedup.summary(docs(spark, texts)).collect()}
+    assert rows == {1: [], 2: [], 3: [1], 4: [], 5: []}
+
+
 def test_packing(spark):
     path = queries.tokenizer_path()
     from tokenizers import Tokenizer
