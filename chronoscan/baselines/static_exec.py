@@ -28,6 +28,8 @@ def relax_all(legs: DataFrame, source: int, limit: int = 1000) -> tuple[DataFram
             break
         count["rounds"] += 1
         known = saved(known.unionByName(fresh).groupBy("vid", "t").agg(F.min("d").alias("d")))
+    else:
+        raise ValueError(f"labels still change after {limit} rounds")
     return known.groupBy("vid").agg(F.min("d").alias("dist")).select(F.lit(source).cast("long").alias("source"), "vid", "dist"), count
 
 

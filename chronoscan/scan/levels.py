@@ -32,6 +32,8 @@ def antichains(dag_edges: DataFrame, limit: int = 100_000) -> DataFrame:
         done = free if done is None else done.unionByName(free)
         done = saved(done)
         left = saved(left.join(blocked, ["src", "src_h"], "left_semi"))
+    if not left.isEmpty():
+        raise ValueError(f"edges are left after {limit - 1} levels")
     out = left.withColumn("level", F.lit(0)).limit(0) if done is None else done
     return out.drop("to_h")
 

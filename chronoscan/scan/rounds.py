@@ -62,6 +62,8 @@ def fixpoint(legs: DataFrame, known: DataFrame, fresh: DataFrame, p: PathProblem
             break
         rounds += 1
         known = saved(merged(known, fresh, p))
+    else:
+        raise ValueError(f"labels still change after {limit} rounds")
     return known, rounds
 
 

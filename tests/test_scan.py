@@ -214,3 +214,19 @@ def test_rounds_are_hops(spark):
     line = [(i, i + 1, 10 * i, 10 * i + 1, 1) for i in range(6)]
     _, n = rounds.hop_rounds(legs.of_edges(spark.createDataFrame(line, graphs.EDGE)), SHORTEST, [0])
     assert n == 5
+
+
+def test_loops_raise_at_their_limit(spark):
+    """A chain longer than the limit is an error, not a table of unfinished labels."""
+    from chronoscan.scan import levels
+
+    edges = spark.createDataFrame([(i, i + 1, 2 * i, 2 * i + 1, 1) for i in range(6)], "src long, dst long, start long, end long, weight long")
+    ways = legs.of_edges(edges)
+    with pytest.raises(ValueError):
+        static_exec.relax_all(ways, 0, limit=2)
+    first = rounds.saved(rounds.departures(ways, SHORTEST, rounds.source_table(spark, [0])))
+    with pytest.raises(ValueError):
+        rounds.fixpoint(ways, first, first, SHORTEST, limit=2)
+    with pytest.raises(ValueError):
+        levels.antichains(condense.condense(edges).edges, limit=2)
+    assert static_exec.relax_all(ways, 0)[0].count() == 6
