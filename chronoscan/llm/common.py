@@ -18,8 +18,13 @@ SPACE = r"[ \t-\r]"
 
 
 def words(text: Column) -> Column:
-    """Words between ASCII white space; an empty array for null."""
-    return F.array_remove(F.split(F.coalesce(text, F.lit("")), SPACE + "+"), "")
+    """Words between ASCII white space; an empty array for null.
+
+    A split at one plain character is many times faster than one by a pattern, so other white space becomes blanks first.
+    """
+    text = F.replace(F.coalesce(text, F.lit("")), F.lit("\n"), F.lit(" "))
+    odd = text.contains("\t") | text.contains("\r") | text.contains("\x0b") | text.contains("\x0c")
+    return F.array_remove(F.split(F.when(odd, F.translate(text, "\t\r\x0b\x0c", "    ")).otherwise(text), " "), "")
 
 
 def ascii_lower(c: Column) -> Column:
@@ -46,6 +51,21 @@ def written(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def path_of(df: DataFrame) -> list[str]:
+    """Folders that a written table is read from."""
+    return sorted({f.rpartition("/")[0] for f in df.inputFiles()})
+
+
+def dropped(*tables: DataFrame) -> None:
+    """Delete written tables that nothing reads any more, and let Spark clean the shuffles behind them."""
+    for df in tables:
+        jvm = df.sparkSession._jvm
+        for path in path_of(df):
+            at = jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(at, True)
+        jvm.System.gc()
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -1,19 +1,24 @@
 """Near-duplicate lines by an exact set-similarity join, with built-in functions only.
 
-A line is the set of its words, as 64-bit hashes; lines with equal sets are one entry, at their first place. Words are
-ordered by rarity: the count of a word's class among `CLASSES` hashed classes, taken over all lines, then the hash. The
-counts are one array of fixed size, read by position in each row, so ordering needs no join. An entry is posted under its
-prefix of 1/5 of its words (the rarest, by the lower 32 bits of their hashes, which only adds candidates), and two entries that meet there must pass the length filter, the positional
-filter and a bound on their difference from 128-bit sketches, all exact, before Jaccard is verified on the whole sets.
-
-A line is removed if an earlier one (by doc_id, then line number) has the same set or a similarity of `percent` or more.
-So a first, cheap round compares entries with the earliest and the `LOOK_BACK` last earlier ones under each of the three
-words around the prefix's end, and settles most of a group of near copies; the join of all prefixes then leaves out pairs
-whose later entry is settled.
-
-Skew: a line repeated by a third of all documents is one entry; a group of near copies costs comparisons with its first
-entry. Edge cases: lines without a word are kept; null text has no line to remove; repeated rows (equal doc_id) are the
-same lines; an empty table gives none.
+A line is the set of its distinct words. Equal lines are one entry, at their first place (doc_id, line number); lines that
+say the same words otherwise ordered meet as pairs like any others. Words are ordered by rarity: the count of a word's class
+among hashed classes, taken over all lines, then a 31-bit hash, the word's token. The counts are an array of bounded size
+that each task holds. Tokens only find candidates: equal tokens of unlike words lengthen a list, and no filter
+rules out a pair because of them, as the set's size is counted on words, a shared word is a shared token, and a sketch bit
+(a parity of tokens) that differs tells of a word that differs. Jaccard is verified on the words of both lines.
+
+An entry is posted under its prefix, the rarest fifth of its tokens, and two entries that meet there must pass the length
+filter, the positional filter and the bound that the sketches give. A line is removed if an earlier one (by doc_id, then
+line number) has a similarity of `percent` or more.
+
+Skew: a line repeated by a third of all documents is one entry. A group of many near copies would be all pairs under each
+of its words, so a first round looks, in the list of each entry's last prefix word, at the earliest entry and the
+`LOOK_BACK` before; what matches is settled, and the join of all prefixes takes only open entries as the later ones. Long
+lists are dealt to parts in the first round, and split by the adaptive skew join in the second.
+
+Edge cases: lines without a word are kept; null text has no line to remove; repeated rows (equal doc_id) are the same
+lines; rows of one doc_id with unlike texts share their places, and a place is removed if any of its lines is; an empty
+table gives none.
 """
 
 from __future__ import annotations
@@ -21,45 +26,48 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import words, written
+from .common import dropped, words, written
 from .positional_index import sized
 
-#: Hashed classes whose counts stand for the rarity of their words.
-CLASSES = 1 << 19
-#: Keys of entries up to which they are broadcast to fetch their sets (8 bytes each).
-BROADCAST_KEYS = 2_000_000
-#: Earlier entries of a word's list that the first round looks at, beside the first of all; the second round looks at all.
-LOOK_BACK = 16
+#: Classes of words that are counted: at least and at most; between them one for each `WORDS_A_CLASS` words of all lines.
+CLASSES, MOST_CLASSES, WORDS_A_CLASS = 1 << 16, 1 << 20, 1 << 14
+#: Places up to which they are broadcast to fetch their lines.
+BROADCAST_PLACES = 1_000_000
+#: Earlier entries of a list that the first round looks at, beside the earliest. Entries that one part of a list may hold.
+LOOK_BACK, PART_ENTRIES = 4, 1_000_000
 
 
 def lines(docs: DataFrame) -> DataFrame:
-    """(doc_id, line_no, key, set): set has distinct word hashes in ascending order, key names the set."""
+    """(doc_id, line_no, name, n, tokens) of each line with a word: name is a digest of the line, n counts distinct words."""
     each = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("line_no", "line"))
-    sets = each.select("doc_id", "line_no", F.sort_array(F.array_distinct(F.transform(words(F.col("line")), lambda w: F.xxhash64(w)))).alias("set"))
-    return sets.select("doc_id", "line_no", F.when(F.size("set") > 0, F.xxhash64("set")).alias("key"), "set")
+    each = each.filter(F.col("line").rlike("[^ \\t-\\r]")).select("doc_id", "line_no", "line", F.array_distinct(words(F.col("line"))).alias("words"))
+    return each.select("doc_id", "line_no", F.unhex(F.md5("line")).alias("name"), F.size("words").alias("n"), F.transform("words", lambda w: F.hash(w).bitwiseAND(0x7FFFFFFF)).alias("tokens"))
 
 
-def rarity(entries: DataFrame) -> Column:
-    """Counts by class as one array, a scalar subquery."""
-    spark = entries.sparkSession
-    counts = entries.select(F.explode("set").alias("w")).groupBy(F.pmod("w", F.lit(CLASSES)).alias("class")).agg(F.count("*").alias("n"))
-    # deterministic array of CLASSES numbers: absent classes are 0
-    filled = spark.range(0, CLASSES, 1, 1).join(counts, F.col("id") == F.col("class"), "left").select(F.struct(F.col("id"), F.least(F.coalesce("n", F.lit(0)), F.lit(2**31 - 1)).cast("int").alias("n")).alias("x"))
-    return written(filled.agg(F.array_sort(F.collect_list("x")).alias("x")).select(F.col("x.n").alias("counts"))).scalar()
+def rarity(all_lines: DataFrame) -> tuple[Column, int]:
+    """Counts of all classes, shifted to the upper half of a long, as one constant array; and the number of classes."""
+    total = all_lines.agg(F.sum("n")).first()[0] or 0
+    classes = CLASSES
+    while classes < MOST_CLASSES and classes * WORDS_A_CLASS < total:
+        classes *= 2
+    counts = all_lines.select(F.explode("tokens").alias("t")).groupBy(F.col("t").bitwiseAND(classes - 1).alias("class")).count()
+    seen = ["0"] * classes
+    for r in counts.collect():  # at most `classes` rows
+        seen[r[0]] = str(min(r[1], 2**31 - 1) << 32)
+    return F.split(F.lit(",".join(seen)), ",").cast("array<bigint>"), classes
 
 
-def entries_of(all_lines: DataFrame, counts: Column, percent: int) -> DataFrame:
-    """(key, first, n, sketch, rare): an entry for each set, at its first place, with its rarest words, those of the prefix and one more.
+def entries_of(all_lines: DataFrame, counts: Column, classes: int, percent: int) -> DataFrame:
+    """(doc, line, n, sketch, rare): an entry for each distinct line, at its first place, with the tokens of its prefix.
 
-    Only this prefix is shuffled; whole sets stay where the lines are written.
+    Only this prefix is shuffled.
     """
-    as_long = lambda w: F.shiftleft(F.get(F.col("counts"), F.pmod(w, F.lit(CLASSES))).cast("long"), 32).bitwiseOR(w.bitwiseAND(F.lit(0xFFFFFFFF)))
-    back = lambda x: F.shiftright(F.shiftleft(x, 32), 32).cast("int")
-    half = lambda k: F.aggregate(F.filter("hashes", lambda h: F.pmod(h, F.lit(2)) == k), F.lit(0).cast("long"), lambda a, h: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(F.shiftright(h, 8), F.lit(64)).cast("int"))))
-    each = all_lines.filter("key IS NOT NULL").withColumn("counts", counts).withColumn("words", F.sort_array(F.transform("set", as_long))).withColumn("hashes", F.transform("set", lambda w: F.xxhash64(w)))
-    n = F.size("set")
-    each = each.select("key", F.struct("doc_id", "line_no").alias("first"), n.alias("n"), F.struct(half(0).alias("a"), half(1).alias("b")).alias("sketch"), F.transform(F.slice("words", F.lit(1), prefix(n, percent) + 1), back).alias("rare"))
-    return each.groupBy("key").agg(F.min("first").alias("first"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("rare").alias("rare"))
+    ranked = F.sort_array(F.transform("tokens", lambda t: F.get(counts, t.bitwiseAND(classes - 1)) + t))
+    sketch = F.aggregate("tokens", F.lit(0).cast("long"), lambda a, t: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.shiftright(t, 20))))
+    rare = F.transform(F.slice(ranked, F.lit(1), prefix(F.col("n"), percent)), lambda x: x.bitwiseAND(0x7FFFFFFF).cast("int"))
+    each = all_lines.select("name", F.struct("doc_id", "line_no").alias("place"), "n", sketch.alias("sketch"), rare.alias("rare"))
+    one = each.groupBy("name").agg(F.min("place").alias("place"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("rare").alias("rare"))
+    return one.select(F.col("place.doc_id").alias("doc"), F.col("place.line_no").alias("line"), "n", "sketch", "rare")
 
 
 def prefix(n: Column, percent: int) -> Column:
@@ -73,92 +81,102 @@ def least_overlap(n: Column, m: Column, percent: int) -> Column:
 
 
 def may_match(n: Column, m: Column, left: Column, differ: Column, percent: int) -> Column:
-    """Filters on a smaller set of n and a larger of m words, of which `left` are the most that can be shared from the meeting word on.
+    """Filters on sets of n and m words, of which `left` are the most that can be shared from the meeting word on.
 
     `differ` counts the sketch bits that differ: a bit is a parity of words, so at least as many words differ.
     """
     need = least_overlap(n, m, percent)
-    return (100 * n >= percent * m) & (left >= need) & (differ <= n + m - 2 * need)
-
-
-def differing(a: Column, b: Column, other_a: Column, other_b: Column) -> Column:
-    """Bits in which two sketches of two halves differ."""
-    return F.bit_count(a.bitwiseXOR(other_a)) + F.bit_count(b.bitwiseXOR(other_b))
-
-
-def verified(pairs: DataFrame, all_lines: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) of keys whose sets have a similarity of `percent` or more."""
-    keys = written(pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct())
-    sets = written(all_lines.join(sized(keys, BROADCAST_KEYS), F.col("key") == F.col("k"), "left_semi").select("key", "set").dropDuplicates(["key"]))
-    both = pairs.join(sets.select(F.col("key").alias("a"), F.col("set").alias("sa")), "a").join(sets.select(F.col("key").alias("b"), F.col("set").alias("sb")), "b")
-    same = F.size(F.array_intersect("sa", "sb"))
-    return both.filter(100 * same >= percent * (F.size("sa") + F.size("sb") - same)).select("a", "b")
-
-
-def later(pairs: DataFrame, firsts: DataFrame) -> DataFrame:
-    """The later entry of each pair, as distinct `settled` keys."""
-    at = lambda c: firsts.select(F.col("key").alias(c), F.col("first").alias(f"{c}_first"))
-    both = pairs.join(at("a"), "a").join(at("b"), "b")
-    return both.select(F.when(F.col("a_first") < F.col("b_first"), F.col("b")).otherwise(F.col("a")).alias("settled")).distinct()
+    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (left >= need) & (differ <= n + m - 2 * need)
+
+
+def before(a: str, b: str) -> Column:
+    """Whether the place of alias `a` precedes that of `b`; a null doc_id comes first."""
+    ad, bd, al, bl = F.col(f"{a}.doc"), F.col(f"{b}.doc"), F.col(f"{a}.line"), F.col(f"{b}.line")
+    return F.coalesce(ad < bd, ad.isNull() & bd.isNotNull()) | (ad.eqNullSafe(bd) & (al < bl))
+
+
+def same_place(a: str, b: str) -> Column:
+    return F.col(f"{a}.doc").eqNullSafe(F.col(f"{b}.doc")) & (F.col(f"{a}.line") == F.col(f"{b}.line"))
+
+
+def verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
+    """(doc, line) of the later ones of `pairs` (a_doc, a_line, b_doc, b_line) whose words have a similarity of `percent` or more."""
+    pairs = written(pairs)
+    sides = pairs.select(F.col("a_doc").alias("doc"), F.col("a_line").alias("line")).unionByName(pairs.select(F.col("b_doc").alias("doc"), F.col("b_line").alias("line")))
+    places = written(sides.distinct())
+    asked = sized(places.select(F.col("doc").alias("id")).distinct(), BROADCAST_PLACES)
+    some = docs.select("doc_id", "text").join(asked, F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
+    each = some.select(F.col("doc_id").alias("doc"), F.posexplode(F.split("text", "\n")).alias("line", "said")).alias("e")
+    texts = each.join(sized(places, BROADCAST_PLACES).alias("p"), same_place("e", "p"), "left_semi").distinct()
+    a, b = texts.alias("a"), texts.alias("b")
+    at = lambda side: (F.col(f"{side}_doc").eqNullSafe(F.col(f"{side}.doc"))) & (F.col(f"{side}_line") == F.col(f"{side}.line"))
+    both = pairs.join(b, at("b")).select("a_doc", "a_line", "b_doc", "b_line", F.col("said").alias("b_said")).join(a, at("a"))
+    sets = F.struct(F.array_distinct(words(F.col("said"))).alias("x"), F.array_distinct(words(F.col("b_said"))).alias("y"))
+    both = both.select("b_doc", "b_line", F.explode(F.array(sets)).alias("s"))  # a filter is not pushed through an explode, where it would repeat the sets
+    alike = (100 + percent) * F.size(F.array_intersect("s.x", "s.y")) >= percent * (F.size("s.x") + F.size("s.y"))
+    out = written(both.filter(alike).select(F.col("b_doc").alias("doc"), F.col("b_line").alias("line")).distinct())
+    dropped(pairs, places)
+    return out
+
+
+def looked_back(entries: DataFrame, percent: int) -> DataFrame:
+    """Pairs of entries with the earliest and the last few before them in the list of their last prefix word."""
+    parts = 1 + entries.count() // PART_ENTRIES
+    last = entries.select("doc", "line", "n", "sketch", F.element_at("rare", -1).alias("word"), F.pmod(F.xxhash64("doc"), F.lit(parts)).alias("part"))
+    order = Window.partitionBy("word", "part").orderBy("doc", "line")
+    one = F.struct("doc", "line", "n", "sketch")
+    seen = [F.first(one).over(order), *(F.lag(one, k).over(order) for k in range(1, LOOK_BACK + 1))]
+    near = last.select("doc", "line", "n", "sketch", F.array(*seen).alias("seen")).select("doc", "line", "n", "sketch", F.explode("seen").alias("x")).filter("x IS NOT NULL")
+    ahead = (F.col("x.line") != F.col("line")) | ~F.col("x.doc").eqNullSafe(F.col("doc"))
+    fits = may_match(F.col("n"), F.col("x.n"), F.least("n", "x.n"), F.bit_count(F.col("sketch").bitwiseXOR(F.col("x.sketch"))), percent)
+    return near.filter(ahead & fits).select(F.col("x.doc").alias("a_doc"), F.col("x.line").alias("a_line"), F.col("doc").alias("b_doc"), F.col("line").alias("b_line")).distinct()
+
+
+def met(entries: DataFrame, settled: DataFrame, percent: int) -> DataFrame:
+    """Pairs of an entry and an earlier one that meet in their prefixes and pass all filters; the later one is not settled."""
+    marked = entries.alias("e").join(settled.withColumn("done", F.lit(True)).alias("s"), same_place("e", "s"), "left").select("e.*", F.col("done").isNull().alias("open"))
+    posts = marked.select("doc", "line", "n", "sketch", "open", F.posexplode("rare").alias("pos", "word"))
+    a, b = posts.drop("open").alias("a"), posts.filter("open").drop("open").alias("b")
+    left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
+    fits = may_match(F.col("a.n"), F.col("b.n"), left, F.bit_count(F.col("a.sketch").bitwiseXOR(F.col("b.sketch"))), percent)
+    pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & before("a", "b") & fits)
+    return pairs.select(F.col("a.doc").alias("a_doc"), F.col("a.line").alias("a_line"), F.col("b.doc").alias("b_doc"), F.col("b.line").alias("b_line")).distinct()
 
 
-def removed_lines(docs: DataFrame, percent: int = 80) -> tuple[DataFrame, DataFrame]:
-    """All lines, and (doc_id, line_no) of those to remove."""
+def removed_lines(docs: DataFrame, percent: int = 80) -> DataFrame:
+    """(doc_id, line_no) of the lines to remove."""
     all_lines = written(lines(docs))
-    entries = written(entries_of(all_lines, rarity(all_lines.filter("key IS NOT NULL")), percent))
-    firsts = entries.select("key", "first")
-    size = prefix(F.col("n"), percent)
-
-    flat = [F.col("first.doc_id").alias("at_doc"), F.col("first.line_no").alias("at_line"), "key", "n", F.col("sketch.a").alias("sa"), F.col("sketch.b").alias("sb")]  # small rows to shuffle
-    near = entries.select(*flat, F.explode(F.slice("rare", F.greatest(size - 1, F.lit(1)), 3)).alias("word"))
-    by_word = Window.partitionBy("word").orderBy("at_doc", "at_line", "key")
-    one = F.struct("key", "n", "sa", "sb")
-    lists = near.withColumn("size", F.count("*").over(Window.partitionBy("word"))).filter("size > 1")
-    before = F.collect_list(one).over(by_word.rowsBetween(-LOOK_BACK, -1))
-    head = F.first(one).over(by_word.rowsBetween(Window.unboundedPreceding, 0))
-    lists = lists.select("key", "n", "sa", "sb", F.array_union(F.array(head), before).alias("before"))
-    small, large = (lambda x: F.least("n", x["n"])), (lambda x: F.greatest("n", x["n"]))
-    fits = lambda x: (x["key"] != F.col("key")) & may_match(small(x), large(x), small(x), differing(F.col("sa"), F.col("sb"), x["sa"], x["sb"]), percent)
-    stars = lists.select(F.col("key").alias("a"), F.explode(F.filter("before", fits)["key"]).alias("b")).distinct()
-    settled = written(verified(written(stars), all_lines, percent).select(F.col("a").alias("settled")).distinct())
-
-    marked = entries.join(settled, F.col("key") == F.col("settled"), "left").select(*flat, F.col("settled").isNotNull().alias("done"), F.slice("rare", F.lit(1), size).alias("rare"))
-    posts = marked.select("at_doc", "at_line", "key", "n", "sa", "sb", "done", F.posexplode("rare").alias("pos", "word"))
-    a, b = posts.alias("a"), posts.alias("b")
-    smaller = (F.col("a.n") < F.col("b.n")) | ((F.col("a.n") == F.col("b.n")) & (F.col("a.key") < F.col("b.key")))
-    left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
-    earlier = (F.col("a.at_doc") < F.col("b.at_doc")) | (F.col("a.at_doc").eqNullSafe(F.col("b.at_doc")) & (F.col("a.at_line") < F.col("b.at_line"))) | (F.col("a.at_doc").isNull() & F.col("b.at_doc").isNotNull())
-    open_ = F.when(F.coalesce(earlier, F.lit(False)), ~F.col("b.done")).otherwise(~F.col("a.done"))
-    fits = may_match(F.col("a.n"), F.col("b.n"), left, differing(F.col("a.sa"), F.col("a.sb"), F.col("b.sa"), F.col("b.sb")), percent)
-    pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & smaller & open_ & fits).select(F.col("a.key").alias("a"), F.col("b.key").alias("b")).distinct()
-    settled = settled.unionByName(later(verified(written(pairs), all_lines, percent), firsts)).distinct()
-
-    state = firsts.withColumnRenamed("key", "k").join(settled, F.col("k") == F.col("settled"), "left").select("k", "first", F.col("settled").isNotNull().alias("done"))
-    is_first = F.struct("doc_id", "line_no") == F.col("first")
-    gone = all_lines.select("doc_id", "line_no", "key").join(state, F.col("key") == F.col("k")).filter(F.col("done") | ~is_first)
-    return all_lines, gone.select("doc_id", "line_no").distinct()
+    entries = written(entries_of(all_lines, *rarity(all_lines), percent))
+    places = written(all_lines.select(F.col("doc_id").alias("doc"), F.col("line_no").alias("line")))
+    dropped(all_lines)
+    settled = verified(looked_back(entries, percent), docs, percent)
+    more = verified(met(entries, settled, percent), docs, percent)
+    firsts = entries.select("doc", "line").alias("f").join(settled.unionByName(more).alias("s"), same_place("f", "s"), "left_anti")
+    gone = written(places.alias("p").join(firsts.alias("k"), same_place("p", "k"), "left_anti").distinct().select(F.col("doc").alias("doc_id"), F.col("line").alias("line_no")))
+    dropped(entries, places, settled, more)
+    return gone
 
 
 def summary(docs: DataFrame, percent: int = 80) -> DataFrame:
     """(doc_id, n_lines, removed): line numbers from 0, ascending."""
-    all_lines, gone = removed_lines(docs, percent)
-    n = all_lines.groupBy("doc_id").agg(F.max("line_no").alias("last"))
-    out = gone.groupBy(F.col("doc_id").alias("id")).agg(F.array_sort(F.collect_list("line_no")).alias("removed"))
-    every = docs.select("doc_id").distinct().join(n.withColumnRenamed("doc_id", "lid"), F.col("doc_id").eqNullSafe(F.col("lid")), "left")
-    both = every.join(out, F.col("doc_id").eqNullSafe(F.col("id")), "left")
-    return both.select("doc_id", F.coalesce(F.col("last") + 1, F.lit(0)).cast("long").alias("n_lines"), F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
+    gone = removed_lines(docs, percent).groupBy(F.col("doc_id").alias("id")).agg(F.array_sort(F.collect_list("line_no")).alias("removed"))
+    every = docs.groupBy("doc_id").agg(F.max(F.size(F.split("text", "\n"))).alias("n"))
+    both = every.join(gone, F.col("doc_id").eqNullSafe(F.col("id")), "left")
+    return both.select("doc_id", F.greatest("n", F.lit(0)).cast("long").alias("n_lines"), F.coalesce("removed", F.array().cast("array<int>")).alias("removed"))
 
 
 def deduplicate(docs: DataFrame, percent: int = 80) -> DataFrame:
-    """The documents with their columns; `text` without the removed lines, `n_chars` (if there) its new length.
+    """The documents with their columns, whatever their names; `text` without the removed lines, `n_chars` (if there) its new length.
 
     Documents that had words and have none left are dropped: all they said stands earlier.
     """
-    gone = removed_lines(docs, percent)[1].groupBy(F.col("doc_id").alias("gone_id")).agg(F.collect_set("line_no").alias("gone"))
-    both = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("gone_id")), "left")
-    kept = F.array_join(F.filter(F.split("text", "\n"), lambda x, i: ~F.array_contains("gone", i)), "\n")
-    both = both.withColumn("text", F.when(F.col("gone").isNull(), F.col("text")).otherwise(kept))
-    both = both.filter(F.col("gone").isNull() | F.col("text").rlike("[^ \\t-\\r]"))
+    gone = removed_lines(docs, percent).groupBy(F.col("doc_id").alias("id")).agg(F.collect_set("line_no").alias("gone"))
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"))
+    both = rows.join(gone, F.col("doc.doc_id").eqNullSafe(F.col("id")), "left")
+    kept = F.array_join(F.filter(F.split("doc.text", "\n"), lambda x, i: ~F.array_contains("gone", i)), "\n")
+    both = both.withColumn("kept", F.when(F.col("gone").isNull(), F.col("doc.text")).otherwise(kept))
+    both = both.filter(F.col("gone").isNull() | F.col("kept").rlike("[^ \\t-\\r]"))
+    fresh = {"text": F.col("kept")}
     if "n_chars" in docs.columns:
-        both = both.withColumn("n_chars", F.when(F.col("gone").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
-    return both.select(*docs.columns)
+        fresh["n_chars"] = F.when(F.col("gone").isNull(), F.col("doc.n_chars")).otherwise(F.length("kept")).cast(docs.schema["n_chars"].dataType)
+    return both.select(*[fresh.get(c, F.col(f"doc.`{c}`")).alias(c) for c in docs.columns])
