@@ -58,16 +58,17 @@ def rarity(all_lines: DataFrame) -> tuple[Column, int]:
 
 
 def entries_of(all_lines: DataFrame, counts: Column, classes: int, percent: int) -> DataFrame:
-    """(doc, line, n, sketch, rare): an entry for each distinct line, at its first place, with the tokens of its prefix.
+    """(doc, line, n, sa, sb, rare): an entry for each distinct line, at its first place, with its sketch of 128 bits and the tokens of its prefix.
 
     Only this prefix is shuffled.
     """
     ranked = F.sort_array(F.transform("tokens", lambda t: F.get(counts, t.bitwiseAND(classes - 1)) + t))
-    sketch = F.aggregate("tokens", F.lit(0).cast("long"), lambda a, t: a.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.shiftright(t, 20))))
+    chosen = lambda k, t: t.bitwiseAND(1 << 19).cast("long") if k else F.lit(1 << 19).cast("long") - t.bitwiseAND(1 << 19)
+    half = lambda k: F.aggregate("tokens", F.lit(0).cast("long"), lambda a, t: a.bitwiseXOR(F.call_function("shiftleft", F.shiftright(chosen(k, t), 19), F.shiftright(t, 20))))
     rare = F.transform(F.slice(ranked, F.lit(1), prefix(F.col("n"), percent)), lambda x: x.bitwiseAND(0x7FFFFFFF).cast("int"))
-    each = all_lines.select("name", F.struct("doc_id", "line_no").alias("place"), "n", sketch.alias("sketch"), rare.alias("rare"))
-    one = each.groupBy("name").agg(F.min("place").alias("place"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.first("rare").alias("rare"))
-    return one.select(F.col("place.doc_id").alias("doc"), F.col("place.line_no").alias("line"), "n", "sketch", "rare")
+    each = all_lines.select("name", F.struct("doc_id", "line_no").alias("place"), "n", half(0).alias("sa"), half(1).alias("sb"), rare.alias("rare"))
+    one = each.groupBy("name").agg(F.min("place").alias("place"), F.first("n").alias("n"), F.first("sa").alias("sa"), F.first("sb").alias("sb"), F.first("rare").alias("rare"))
+    return one.select(F.col("place.doc_id").alias("doc"), F.col("place.line_no").alias("line"), "n", "sa", "sb", "rare")
 
 
 def prefix(n: Column, percent: int) -> Column:
@@ -89,6 +90,11 @@ def may_match(n: Column, m: Column, left: Column, differ: Column, percent: int)
     return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (left >= need) & (differ <= n + m - 2 * need)
 
 
+def differing(a: str, b: str) -> Column:
+    """Bits in which the sketches of two rows differ."""
+    return F.bit_count(F.col(f"{a}sa").bitwiseXOR(F.col(f"{b}sa"))) + F.bit_count(F.col(f"{a}sb").bitwiseXOR(F.col(f"{b}sb")))
+
+
 def before(a: str, b: str) -> Column:
     """Whether the place of alias `a` precedes that of `b`; a null doc_id comes first."""
     ad, bd, al, bl = F.col(f"{a}.doc"), F.col(f"{b}.doc"), F.col(f"{a}.line"), F.col(f"{b}.line")
@@ -122,25 +128,31 @@ def verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
 def looked_back(entries: DataFrame, percent: int) -> DataFrame:
     """Pairs of entries with the earliest and the last few before them in the list of their last prefix word."""
     parts = 1 + entries.count() // PART_ENTRIES
-    last = entries.select("doc", "line", "n", "sketch", F.element_at("rare", -1).alias("word"), F.pmod(F.xxhash64("doc"), F.lit(parts)).alias("part"))
+    last = entries.select("doc", "line", "n", "sa", "sb", F.element_at("rare", -1).alias("word"), F.pmod(F.xxhash64("doc"), F.lit(parts)).alias("part"))
     order = Window.partitionBy("word", "part").orderBy("doc", "line")
-    one = F.struct("doc", "line", "n", "sketch")
+    one = F.struct("doc", "line", "n", "sa", "sb")
     seen = [F.first(one).over(order), *(F.lag(one, k).over(order) for k in range(1, LOOK_BACK + 1))]
-    near = last.select("doc", "line", "n", "sketch", F.array(*seen).alias("seen")).select("doc", "line", "n", "sketch", F.explode("seen").alias("x")).filter("x IS NOT NULL")
+    near = last.select("doc", "line", "n", "sa", "sb", F.array(*seen).alias("seen")).select("doc", "line", "n", "sa", "sb", F.explode("seen").alias("x")).filter("x IS NOT NULL")
     ahead = (F.col("x.line") != F.col("line")) | ~F.col("x.doc").eqNullSafe(F.col("doc"))
-    fits = may_match(F.col("n"), F.col("x.n"), F.least("n", "x.n"), F.bit_count(F.col("sketch").bitwiseXOR(F.col("x.sketch"))), percent)
+    fits = may_match(F.col("n"), F.col("x.n"), F.least("n", "x.n"), differing("", "x."), percent)
     return near.filter(ahead & fits).select(F.col("x.doc").alias("a_doc"), F.col("x.line").alias("a_line"), F.col("doc").alias("b_doc"), F.col("line").alias("b_line")).distinct()
 
 
-def met(entries: DataFrame, settled: DataFrame, percent: int) -> DataFrame:
-    """Pairs of an entry and an earlier one that meet in their prefixes and pass all filters; the later one is not settled."""
-    marked = entries.alias("e").join(settled.withColumn("done", F.lit(True)).alias("s"), same_place("e", "s"), "left").select("e.*", F.col("done").isNull().alias("open"))
-    posts = marked.select("doc", "line", "n", "sketch", "open", F.posexplode("rare").alias("pos", "word"))
-    a, b = posts.drop("open").alias("a"), posts.filter("open").drop("open").alias("b")
+def marked_open(entries: DataFrame, settled: DataFrame) -> DataFrame:
+    """Entries with `open`: not settled yet."""
+    both = entries.alias("e").join(settled.withColumn("done", F.lit(True)).alias("s"), same_place("e", "s"), "left")
+    return both.select("e.*", F.col("done").isNull().alias("open"))
+
+
+def met(marked: DataFrame, percent: int) -> DataFrame:
+    """Pairs of an entry and an earlier one that meet in their prefixes and pass all filters; the later one is open."""
+    posts = lambda which: marked.filter(which).select("doc", "line", "n", "sa", "sb", F.posexplode("rare").alias("pos", "word"))
+    later = posts("open")  # its exchange serves both joins
     left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
-    fits = may_match(F.col("a.n"), F.col("b.n"), left, F.bit_count(F.col("a.sketch").bitwiseXOR(F.col("b.sketch"))), percent)
-    pairs = a.join(b, (F.col("a.word") == F.col("b.word")) & before("a", "b") & fits)
-    return pairs.select(F.col("a.doc").alias("a_doc"), F.col("a.line").alias("a_line"), F.col("b.doc").alias("b_doc"), F.col("b.line").alias("b_line")).distinct()
+    fits = may_match(F.col("a.n"), F.col("b.n"), left, differing("a.", "b."), percent)
+    ends = [F.col("a.doc").alias("a_doc"), F.col("a.line").alias("a_line"), F.col("b.doc").alias("b_doc"), F.col("b.line").alias("b_line")]
+    meet = lambda a: a.alias("a").join(later.alias("b"), (F.col("a.word") == F.col("b.word")) & before("a", "b") & fits).select(*ends)
+    return meet(later).unionByName(meet(posts("NOT open"))).distinct()
 
 
 def removed_lines(docs: DataFrame, percent: int = 80) -> DataFrame:
@@ -150,10 +162,12 @@ def removed_lines(docs: DataFrame, percent: int = 80) -> DataFrame:
     places = written(all_lines.select(F.col("doc_id").alias("doc"), F.col("line_no").alias("line")))
     dropped(all_lines)
     settled = verified(looked_back(entries, percent), docs, percent)
-    more = verified(met(entries, settled, percent), docs, percent)
-    firsts = entries.select("doc", "line").alias("f").join(settled.unionByName(more).alias("s"), same_place("f", "s"), "left_anti")
+    marked = written(marked_open(entries, settled))
+    dropped(entries)
+    more = verified(met(marked, percent), docs, percent)
+    firsts = marked.filter("open").select("doc", "line").alias("f").join(more.alias("s"), same_place("f", "s"), "left_anti")
     gone = written(places.alias("p").join(firsts.alias("k"), same_place("p", "k"), "left_anti").distinct().select(F.col("doc").alias("doc_id"), F.col("line").alias("line_no")))
-    dropped(entries, places, settled, more)
+    dropped(marked, places, settled, more)
     return gone
 
 
