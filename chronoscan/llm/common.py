@@ -51,6 +51,15 @@ def written(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def boxed(df: DataFrame) -> DataFrame:
+    """All columns as one struct `doc`, so that no name of theirs meets one of an operator's."""
+    return df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("doc"))
+
+
+def unboxed(df: DataFrame, columns: list[str]) -> DataFrame:
+    return df.select(*[F.col(f"doc.`{c}`").alias(c) for c in columns])
+
+
 def path_of(df: DataFrame) -> list[str]:
     """Folders that a written table is read from."""
     return sorted({f.rpartition("/")[0] for f in df.inputFiles()})

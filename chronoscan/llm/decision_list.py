@@ -39,10 +39,12 @@ class Rule:
 def repeat_words(ws: str) -> list[tuple[str, Column]]:
     """Columns, each built on those before, that count the words inside repeated 3-word windows of array `ws`.
 
-    A window's hash and its place share a long, so sorting longs brings equal windows together.
+    A window's hash and its place share a long, so sorting longs brings equal windows together. That only picks candidates:
+    those are sorted again by their words, and a window counts as repeated if another has the same three.
     """
     key = lambda x: F.call_function("shiftrightunsigned", x, F.col("_b"))
     at = lambda name, i: F.get(F.col(name), i)
+    window_at = lambda i: F.struct(F.struct(F.get(ws, i).alias("a"), F.get(ws, i + 1).alias("b"), F.get(ws, i + 2).alias("c")).alias("w"), i.alias("i"))
     gap = lambda p, i: F.when(i == F.size("_p") - 1, F.lit(3)).otherwise(F.least(F.lit(3), at("_p", i + 1) - p))
     return [
         ("_h", F.transform(ws, lambda w: F.xxhash64(w))),
@@ -50,7 +52,8 @@ def repeat_words(ws: str) -> list[tuple[str, Column]]:
         ("_i", F.when(F.size("_h") >= 3, F.sequence(F.lit(0), F.size("_h") - 3)).otherwise(F.array().cast("array<int>"))),
         ("_w", F.sort_array(F.transform("_i", lambda i: F.call_function("shiftleft", F.xxhash64(at("_h", i), at("_h", i + 1), at("_h", i + 2)), F.col("_b")).bitwiseOR(i.cast("long"))))),
         ("_p", F.filter("_w", lambda x, i: ((i > 0) & (key(at("_w", i - 1)) == key(x))) | (key(at("_w", i + 1)) == key(x)))),
-        ("_p", F.sort_array(F.transform("_p", lambda x: x.bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("_b")) - 1)))),
+        ("_x", F.sort_array(F.transform("_p", lambda x: window_at(x.bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("_b")) - 1).cast("int"))))),
+        ("_p", F.sort_array(F.transform(F.filter("_x", lambda x, i: ((i > 0) & (at("_x", i - 1)["w"] == x["w"])) | F.coalesce(at("_x", i + 1)["w"] == x["w"], F.lit(False))), lambda x: x["i"].cast("long")))),
         ("n_repeat_words", F.aggregate(F.transform("_p", gap), F.lit(0).cast("long"), lambda a, x: a + x)),
     ]
 
@@ -100,7 +103,7 @@ def learn(docs: DataFrame, labels: DataFrame, sample_rows: int = 6000, min_preci
     """A decision list for label `quality` = 0, from at most `sample_rows` labelled documents."""
     chosen = labels.filter("doc_id IS NOT NULL AND quality IS NOT NULL").groupBy("doc_id").agg(F.min("quality").alias("quality"))
     chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows).select(F.col("doc_id").alias("label_id"), "quality")
-    sample = features(docs.join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id")).select("doc_id", "quality", "text"))
+    sample = features(docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("label_id")).select("doc_id", "quality", "text"))
     sample = sample.filter(~base_failed())
     rows = sorted(tuple(r) for r in sample.select("doc.doc_id", "doc.quality", *FEATURES).collect())
     return covering([r[2:] for r in rows], [r[1] == 0 for r in rows], min_precision, max_rules, cuts)

@@ -26,7 +26,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import dropped, words, written
+from .common import boxed, dropped, words, written
 from .positional_index import sized
 
 #: Classes of words that are counted: at least and at most; between them one for each `WORDS_A_CLASS` words of all lines.
@@ -185,8 +185,7 @@ def deduplicate(docs: DataFrame, percent: int = 80) -> DataFrame:
     Documents that had words and have none left are dropped: all they said stands earlier.
     """
     gone = removed_lines(docs, percent).groupBy(F.col("doc_id").alias("id")).agg(F.collect_set("line_no").alias("gone"))
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"))
-    both = rows.join(gone, F.col("doc.doc_id").eqNullSafe(F.col("id")), "left")
+    both = boxed(docs).join(gone, F.col("doc.doc_id").eqNullSafe(F.col("id")), "left")
     kept = F.array_join(F.filter(F.split("doc.text", "\n"), lambda x, i: ~F.array_contains("gone", i)), "\n")
     both = both.withColumn("kept", F.when(F.col("gone").isNull(), F.col("doc.text")).otherwise(kept))
     both = both.filter(F.col("gone").isNull() | F.col("kept").rlike("[^ \\t-\\r]"))

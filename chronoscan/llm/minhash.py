@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bytes64 import Chunk, U, chunks, mix, shingles
-from .common import written
+from .common import boxed, unboxed, written
 from .components import components
 from .positional_index import sized
 
@@ -156,7 +156,7 @@ def clusters(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int =
     posted = written(lists(reps.select("doc_id", "signature"), matches))
     ids = posted.select(F.col("doc_id").alias("id")).distinct()
     texts = docs.select("doc_id", "text").join(sized(ids, BROADCAST_IDS), F.col("doc_id") == F.col("id"), "left_semi")
-    texts = written(texts.dropDuplicates(["doc_id"]))
+    texts = written(texts.groupBy("doc_id").agg(F.min("text").alias("text")))
 
     centre = F.max_by(F.struct("doc_id", "signature"), F.struct("weight", -F.col("doc_id"))).over(Window.partitionBy("key"))
     centred = posted.withColumn("centre", centre).select("key", "doc_id", "signature", F.col("centre.doc_id").alias("v"), F.col("centre.signature").alias("other_signature"))
@@ -189,4 +189,4 @@ def clusters(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int =
 def deduplicate(docs: DataFrame, k: int = 5, percent: int = 80, coordinates: int = 32) -> DataFrame:
     """The documents, with their columns, that are the least of their component."""
     gone = clusters(docs, k, percent, coordinates).filter("component_id <> doc_id").select(F.col("doc_id").alias("gone_id"))
-    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+    return unboxed(boxed(docs).join(gone, F.col("doc.doc_id") == F.col("gone_id"), "left_anti"), docs.columns)

@@ -18,7 +18,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, written
+from .common import ascii_lower, boxed, unboxed, written
 
 #: Everything but ASCII digits, ASCII letters and non-ASCII code points parts words (fixed by the contract).
 NOT_WORD = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
@@ -66,7 +66,7 @@ def lengths(postings: DataFrame) -> DataFrame:
 
 def phrase_candidates(postings: DataFrame, windows: DataFrame, rarest: int = RAREST) -> DataFrame:
     """(doc_id, item, start, at): windows whose `rarest` rarest terms all stand at their places from word `at` on."""
-    counts = postings.filter("term <> ''").groupBy("term").agg(F.count("*").alias("seen"))
+    counts = written(postings.filter("term <> ''").groupBy("term").agg(F.count("*").alias("seen")))
     spots = windows.select("item", "start", F.posexplode("terms").alias("k", "term")).join(sized(counts), "term", "left")
     order = Window.partitionBy("item", "start").orderBy(F.coalesce("seen", F.lit(0)), "k")
     probes = spots.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= rarest)
@@ -121,4 +121,4 @@ def contamination(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
 def decontaminate(docs: DataFrame, items: DataFrame, n: int = 10) -> DataFrame:
     """The documents, with their columns, that hold no window of any item."""
     bad = contamination(docs, items, n).filter("n_hit > 0").select(F.col("doc_id").alias("bad_id"))
-    return docs.join(bad, docs["doc_id"].eqNullSafe(F.col("bad_id")), "left_anti")
+    return unboxed(boxed(docs).join(bad, F.col("doc.doc_id").eqNullSafe(F.col("bad_id")), "left_anti"), docs.columns)

@@ -8,6 +8,10 @@ there is one, else of the round before, else a word; the least name among equals
 neighbours share a filing. Filings that two documents share reveal repeats; the windows' own hashes, carried along, verify
 them, and a window is repeated if a document with a smaller doc_id holds it.
 
+The names are the same function of content in every task, so the rounds need no exchange between them; two rounds are made
+within a task, as a symbol of a third would reach beyond the window. Equality of windows rests on 108 bits of hashes: 60 of
+the symbol's name and 48 of the window's words.
+
 Skew: filings are sorted by symbol on Spark's side, which spills, and streamed; memory holds the distinct windows of one
 symbol. A passage in a third of all documents is a long stream, not a group in memory. Edge cases: null or empty text has
 no words; shorter texts have no window; repeats within one document are left; repeated rows and null ids give their own
@@ -28,6 +32,8 @@ from .common import partitions, written
 
 #: Bytes of a window's hash that travel with its filing.
 PROOF = 6
+#: Rows looked at together: their groups are numbered in the two bytes that a proof leaves of a long.
+GROUPS = 1 << 15
 
 
 def compress(sym: np.ndarray, lo: np.ndarray, hi: np.ndarray, doc: np.ndarray, salt: int):
@@ -131,9 +137,7 @@ def repeated_spans(filed: DataFrame, width: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         open_name, seen, owners = None, np.zeros(0, U), None
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in (b.slice(at, GROUPS) for b in batches for at in range(0, b.num_rows, GROUPS)):
             name, at = batch.column("name").to_numpy(), batch.column("at").to_numpy()
             ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
             col = batch.column("proofs")
