@@ -29,6 +29,8 @@ class PathProblem:
     answer: Callable[[Any, Any], Any]
     answer_best: str
     column: str = "value"
+    #: Attributes of an edge that the functions use; scans read no others.
+    reads: tuple[str, ...] = ("start", "end", "weight")
 
     @property
     def absent(self) -> int:
@@ -44,40 +46,61 @@ def lesser(a: Any, b: Any) -> Any:
 
 
 def constant(value: int) -> Callable[[Any], Any]:
-    return lambda e: F.lit(value).cast("long") if isinstance(e.start, Column) else np.full(np.shape(e.start), value, np.int64)
+    return lambda e: F.lit(value).cast("long") if isinstance(e.any, Column) else np.full(np.shape(e.any), value, np.int64)
 
 
 def kept(label: Any, e: Any) -> Any:
     return label
 
 
-REACH = PathProblem("reach", "min", constant(0), kept, kept, "min", "hit")
-EARLIEST = PathProblem("earliest", "min", lambda e: e.start, lambda d, e: e.end, lambda d, e: e.end, "min", "arrival")
-FASTEST = PathProblem("fastest", "max", lambda e: e.start, kept, lambda d, e: e.end - d, "min", "duration")
-SHORTEST = PathProblem("shortest", "min", constant(0), lambda d, e: d + e.weight, lambda d, e: d + e.weight, "min", "dist")
-MIN_HOPS = PathProblem("minhops", "min", constant(0), lambda d, e: d + 1, lambda d, e: d + 1, "min", "hops")
-WIDEST = PathProblem("widest", "max", constant(FAR), lambda d, e: lesser(d, e.weight), lambda d, e: lesser(d, e.weight), "max", "width")
-LATEST_DEPARTURE = PathProblem("latest", "max", lambda e: e.start, kept, kept, "max", "departure")
-PROBLEMS = {p.name: p for p in (REACH, EARLIEST, FASTEST, SHORTEST, MIN_HOPS, WIDEST, LATEST_DEPARTURE)}
+#: Parts in a million that a fully reliable path has; a label is the product of the weights' shares, rounded down at each edge.
+CERTAIN = 1_000_000
+
+
+def survived(d: Any, e: EdgeColumns) -> Any:
+    """What is left of a chance d (in millionths) after an edge that holds with chance 1 - 1 / (1 + weight)."""
+    if isinstance(e.any, Column):
+        return F.call_function("div", d * e.weight, 1 + e.weight)
+    return d * e.weight // (1 + e.weight)
+
+
+REACH = PathProblem("reach", "min", constant(0), kept, kept, "min", "hit", ())
+EARLIEST = PathProblem("earliest", "min", lambda e: e.start, lambda d, e: e.end, lambda d, e: e.end, "min", "arrival", ("start", "end"))
+FASTEST = PathProblem("fastest", "max", lambda e: e.start, kept, lambda d, e: e.end - d, "min", "duration", ("start", "end"))
+SHORTEST = PathProblem("shortest", "min", constant(0), lambda d, e: d + e.weight, lambda d, e: d + e.weight, "min", "dist", ("weight",))
+MIN_HOPS = PathProblem("minhops", "min", constant(0), lambda d, e: d + 1, lambda d, e: d + 1, "min", "hops", ())
+WIDEST = PathProblem("widest", "max", constant(FAR), lambda d, e: lesser(d, e.weight), lambda d, e: lesser(d, e.weight), "max", "width", ("weight",))
+LATEST_DEPARTURE = PathProblem("latest", "max", lambda e: e.start, kept, kept, "max", "departure", ("start",))
+RELIABLE = PathProblem("reliable", "max", constant(CERTAIN), survived, survived, "max", "millionths", ("weight",))
+PROBLEMS = {p.name: p for p in (REACH, EARLIEST, FASTEST, SHORTEST, MIN_HOPS, WIDEST, LATEST_DEPARTURE, RELIABLE)}
 
 
 def negated(p: PathProblem) -> PathProblem:
     """The same problem with the other sense: every label with its sign turned."""
     turn = {"min": "max", "max": "min"}
-    return PathProblem(f"negated {p.name}", turn[p.best], lambda e: -p.source(e), lambda d, e: -p.update(-d, e), lambda d, e: -p.answer(-d, e), turn[p.answer_best], p.column)
+    return PathProblem(f"negated {p.name}", turn[p.best], lambda e: -p.source(e), lambda d, e: -p.update(-d, e), lambda d, e: -p.answer(-d, e), turn[p.answer_best], p.column, p.reads)
 
 
 @dataclass
 class EdgeColumns:
-    """Attributes start, end, weight of a row, as columns or arrays."""
+    """Attributes start, end, weight of a row, as columns or arrays; those that a problem does not read may be missing."""
+
+    start: Any = None
+    end: Any = None
+    weight: Any = None
+    shape: Any = None
+
+    @property
+    def any(self) -> Any:
+        """Something with the shape and kind of all attributes."""
+        return next(x for x in (self.start, self.end, self.weight, self.shape) if x is not None)
 
-    start: Any
-    end: Any
-    weight: Any
+    def at(self, rows: Any) -> EdgeColumns:
+        return EdgeColumns(*(None if x is None else x[rows] for x in (self.start, self.end, self.weight, self.shape)))
 
 
-def edge_columns(prefix: str = "") -> EdgeColumns:
-    return EdgeColumns(*(F.col(f"{prefix}{c}") for c in ("start", "end", "weight")))
+def edge_columns(p: PathProblem) -> EdgeColumns:
+    return EdgeColumns(**{c: F.col(c) for c in p.reads}, shape=F.lit(0))
 
 
 def check_laws(p: PathProblem, labels: np.ndarray, edges: EdgeColumns) -> list[str]:
@@ -91,6 +114,13 @@ def check_laws(p: PathProblem, labels: np.ndarray, edges: EdgeColumns) -> list[s
     broken = []
     if not np.array_equal(pick(a, a), a):
         broken.append("compare is not idempotent")
+    if not np.array_equal(pick(a, b), pick(b, a)):
+        broken.append("compare is not commutative")
+    if not np.array_equal(pick(pick(a[:-1], b[:-1]), b[1:]), pick(a[:-1], pick(b[:-1], b[1:]))):
+        broken.append("compare is not associative")
+    waited = EdgeColumns(e.start + 1, e.end + 1, e.weight)  # the same edge, one unit later: a label that waited must not be better off
+    if p.best == p.answer_best and not np.all(better(p.update(a, e), p.update(a, waited)) | (p.update(a, e) == p.update(a, waited))):
+        broken.append("waiting improves a label")
     up, down = p.update(pick(a, b), e), pick(p.update(a, e), p.update(b, e))
     if not np.array_equal(up, down):
         broken.append("update does not keep the order of labels")

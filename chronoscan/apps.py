@@ -3,17 +3,80 @@
 from __future__ import annotations
 
 from collections.abc import Sequence
+from functools import reduce
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .algebra import PathProblem, edge_columns
+from .scan import legs, rounds
 from .scan.kernel import columns, per_batch
+from .storage import saved
 
 PATHS = "source long, vid long, dist long, path array<struct<src:long,dst:long,start:long,end:long,weight:long>>"
 _LEG = pa.list_(pa.struct([(n, pa.int64()) for n in ("src", "dst", "start", "end", "weight")]))
 
 
+def witness_paths(ways: DataFrame, p: PathProblem, sources: Sequence[int], targets: Sequence[int] | None = None, limit: int = 10_000) -> DataFrame:
+    """(source, vid, answer, path) by hop rounds that carry, beside each label, the leg that brought it and the arrival it left from.
+
+    An arrival is (source, vid, key); of equal labels the one with the least leg wins. Paths are then followed back from the best
+    arrival of each vertex, one join of the open paths with the arrivals a hop.
+    """
+    sense = -1 if p.best == "max" else 1
+    answer_sense = -1 if p.answer_best == "max" else 1
+    e = edge_columns(p)
+    leg = F.struct("src", "dst", "start", "end", "weight")
+    table = rounds.source_table(ways.sparkSession, list(sources))
+
+    def brought(moving: DataFrame) -> DataFrame:
+        """Best arrival by (source, vid, key), with the leg and the key of the arrival it left from (null at the source)."""
+        now = F.col("now")
+        found = moving.select("source", F.col("dst").alias("vid"), F.col("arr").alias("key"), p.update(now, e).alias("label"), p.answer(now, e).alias("value"), leg.alias("leg"), "from_key")
+        best = F.min(F.struct((sense * F.col("label")).alias("order"), "leg", "from_key", "label")).alias("b")
+        answer = F.min(F.struct((answer_sense * F.col("value")).alias("order"), "leg", "from_key", "value")).alias("a")
+        return found.groupBy("source", "vid", "key").agg(best, answer).select("source", "vid", "key", "b.label", F.struct("b.leg", "b.from_key").alias("via"), "a.value", F.struct("a.leg", "a.from_key").alias("value_via"))
+
+    own = ways.join(F.broadcast(table), F.col("src") == F.col("source_vid"))
+    known = fresh = saved(brought(own.withColumn("now", p.source(e)).withColumn("from_key", F.lit(None).cast("long"))))
+    order = Window.partitionBy("source", "vid").orderBy("key", "kind").rowsBetween(Window.unboundedPreceding, 0)
+    for _ in range(limit):
+        here = fresh.filter("key IS NOT NULL").select("source", "vid", "key", F.struct((sense * F.col("label")).alias("order"), "key", "label").alias("come"))
+        reached = here.groupBy("source", "vid").agg(F.min("key").alias("since"))
+        out = ways.join(reached, (F.col("src") == F.col("vid")) & (F.col("dep") >= F.col("since")))
+        out = out.select("source", F.col("src").alias("vid"), F.col("dep").alias("key"), F.lit(1).alias("kind"), F.lit(None).cast(here.schema["come"].dataType).alias("come"), F.struct(*legs.COLUMNS).alias("leg"))
+        both = out.unionByName(here.withColumn("kind", F.lit(0)).withColumn("leg", F.lit(None).cast(out.schema["leg"].dataType)))
+        moving = both.withColumn("come", F.min("come").over(order)).filter("kind = 1 AND come IS NOT NULL")
+        found = brought(moving.select("source", "leg.*", F.col("come.label").alias("now"), F.col("come.key").alias("from_key")))
+        old = known.select("source", "vid", "key", F.col("label").alias("old"), F.col("via").alias("old_via"), F.col("value").alias("old_value"), F.col("value_via").alias("old_value_via"))
+        same = (found["source"] == old["source"]) & (found["vid"] == old["vid"]) & found["key"].eqNullSafe(old["key"])
+        joined = found.join(old, same, "left").select(found["source"], found["vid"], found["key"], "label", "via", "value", "value_via", "old", "old_via", "old_value", "old_value_via")
+        better, better_value = rounds.improves(F.col("label"), F.col("old"), p.best), rounds.improves(F.col("value"), F.col("old_value"), p.answer_best)
+        pick = lambda test, a, b: F.when(test, F.col(a)).otherwise(F.col(b)).alias(a)
+        fresh = saved(joined.filter(better | better_value).select("source", "vid", "key", pick(better, "label", "old"), pick(better, "via", "old_via"), pick(better_value, "value", "old_value"), pick(better_value, "value_via", "old_value_via")))
+        if fresh.isEmpty():
+            break
+        rest = known.join(fresh.select("source", "vid", F.col("key").alias("k")).alias("f"), (known["source"] == F.col("f.source")) & (known["vid"] == F.col("f.vid")) & known["key"].eqNullSafe(F.col("k")), "left_anti")
+        known = saved(rest.unionByName(fresh))
+    else:
+        raise ValueError(f"labels still change after {limit} rounds")
+
+    ends = known.filter(F.col("vid").isin(list(targets))) if targets is not None else known
+    ends = ends.groupBy("source", "vid").agg(F.min(F.struct((answer_sense * F.col("value")).alias("order"), F.col("value_via").alias("via"), "value")).alias("e"))
+    open_ = saved(ends.select("source", "vid", F.col("e.value").alias(p.column), F.array("e.via.leg").alias("path"), F.col("e.via.leg.src").alias("at"), F.col("e.via.from_key").alias("from_key")))
+    done = []
+    steps = known.select(F.col("source").alias("s"), F.col("vid").alias("v"), F.col("key").alias("k"), "via")
+    for _ in range(limit):
+        done.append(open_.filter("from_key IS NULL").select("source", "vid", p.column, "path"))
+        going = open_.filter("from_key IS NOT NULL")
+        if going.isEmpty():
+            return reduce(DataFrame.unionByName, done)
+        back = going.join(steps, (F.col("source") == F.col("s")) & (F.col("at") == F.col("v")) & (F.col("from_key") == F.col("k")))
+        open_ = saved(back.select("source", "vid", p.column, F.concat(F.array("via.leg"), "path").alias("path"), F.col("via.leg.src").alias("at"), F.col("via.from_key").alias("from_key")))
+    raise ValueError(f"a path is longer than {limit} legs")
+
+
 def leg_costs(t: pa.Table, source: int):
     """Legs by departure, with each one's least cost from the source, the ways to reach it at that cost, and its best predecessors."""
     src, dep, dst, arr, start, end, weight = (x.tolist() for x in columns(t, ("src", "dep", "dst", "arr", "start", "end", "weight")))

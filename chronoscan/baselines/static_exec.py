@@ -33,6 +33,31 @@ def relax_all(legs: DataFrame, source: int, limit: int = 1000) -> tuple[DataFram
     return known.groupBy("vid").agg(F.min("d").alias("dist")).select(F.lit(source).cast("long").alias("source"), "vid", "dist"), count
 
 
+def relax_instances(edges: DataFrame, source: int, limit: int = 1000) -> tuple[DataFrame, dict[str, int]]:
+    """As `relax_all` with a label at every time at which a vertex has an edge: each later time of a vertex takes part in each update.
+
+    An edge (u, v, s, t) is then relaxed from every time of u up to s that has a label to every time of v from t on.
+    """
+    times = edges.select(F.col("src").alias("vid"), F.col("start").alias("t")).union(edges.select("dst", "end")).distinct()
+    times = times.union(edges.select(F.col("dst").alias("vid"), (F.col("end") + 1).alias("t"))).union(edges.select("src", "start")).distinct()  # a label holds on after the arrival
+    known = saved(edges.filter(F.col("src") == source).join(times, (F.col("vid") == F.col("dst")) & (F.col("t") >= F.col("end"))).groupBy("vid", "t").agg(F.min("weight").alias("d"), F.count("*").alias("n")))
+    count = {"rounds": 0, "relaxations": known.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]}
+    known = fresh = known.drop("n")
+    for _ in range(limit):
+        pairs = edges.join(fresh, (F.col("src") == F.col("vid")) & (F.col("t") <= F.col("start"))).select("dst", "end", (F.col("d") + F.col("weight")).alias("d"))
+        moved = saved(pairs.join(times, (F.col("vid") == F.col("dst")) & (F.col("t") >= F.col("end"))).groupBy("vid", "t").agg(F.min("d").alias("d"), F.count("*").alias("n")))
+        count["relaxations"] += moved.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+        old = known.withColumnRenamed("d", "old")
+        fresh = saved(moved.drop("n").join(old, ["vid", "t"], "left").filter(F.col("old").isNull() | (F.col("d") < F.col("old"))).select("vid", "t", "d"))
+        if fresh.isEmpty():
+            break
+        count["rounds"] += 1
+        known = saved(known.unionByName(fresh).groupBy("vid", "t").agg(F.min("d").alias("d")))
+    else:
+        raise ValueError(f"labels still change after {limit} rounds")
+    return known.groupBy("vid").agg(F.min("d").alias("dist")).select(F.lit(source).cast("long").alias("source"), "vid", "dist"), count
+
+
 def dijkstra_time(legs: DataFrame, sources: Sequence[int]) -> DataFrame:
     """(source, vid, dist): labels (vertex, time) settled by distance, each looking at all departures of its vertex."""
 

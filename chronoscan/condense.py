@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 from .storage import saved
 
 IN, OUT = 0, 1
+#: Instances of one vertex that one task sorts.
+RANGE_INSTANCES = 5_000_000
 REAL = ["src", "dst", "start", "end", "weight", "src_h", "dst_h"]
 
 
@@ -34,8 +36,41 @@ def instances(edges: DataFrame) -> DataFrame:
     return arrivals.unionByName(departures).distinct()
 
 
-def assigned(edges: DataFrame, strict: bool = False) -> DataFrame:
+def hot_parts(found: DataFrame) -> int:
+    """Ranges of time into which timelines are cut, so that one holds about `RANGE_INSTANCES` of the busiest vertex."""
+    most = found.groupBy("vid").count().agg(F.max("count")).first()[0] or 0
+    return 1 + most // RANGE_INSTANCES
+
+
+def assigned_in_ranges(found: DataFrame, strict: bool, parts: int) -> DataFrame:
+    """As `assigned`, with each vertex's timeline sorted in `parts` ranges of time apart.
+
+    What a range must know of the others is in one row a (vertex, range): the kind that stands last before it, the last
+    hyper node before it and the first behind it.
+    """
+    ends = found.agg(F.percentile_approx("time", [i / parts for i in range(1, parts)], 100 * parts)).first()[0] or []
+    cuts = F.array(*[F.lit(c) for c in sorted(set(ends))]).cast("array<bigint>")
+    place = saved(found.withColumn("part", F.size(F.filter(cuts, lambda c: c <= F.col("time")))))
+    order = F.struct("time", (-F.col("kind") if strict else F.col("kind")).alias("k"))
+    by_vertex = Window.partitionBy("vid").orderBy("part")
+    tails = place.groupBy("vid", "part").agg(F.max_by("kind", order).alias("tail"))
+    tails = tails.select(F.col("vid").alias("v"), F.col("part").alias("p"), F.lag("tail").over(by_vertex).alias("before_kind"))
+    mine = (F.col("vid") == F.col("v")) & (F.col("part") == F.col("p"))
+    at = Window.partitionBy("vid", "part").orderBy("time", F.desc("kind") if strict else F.asc("kind"))
+    hyper = F.when((F.col("kind") == OUT) & (F.coalesce(F.lag("kind").over(at), F.col("before_kind"), F.lit(IN)) == IN), F.col("time"))
+    marked = saved(place.join(tails, mine).select("vid", "part", "time", "kind", "before_kind").withColumn("hyper", hyper).drop("before_kind"))
+    about = marked.groupBy("vid", "part").agg(F.max("hyper").alias("last"), F.min("hyper").alias("first"))
+    earlier, later = by_vertex.rowsBetween(Window.unboundedPreceding, -1), by_vertex.rowsBetween(1, Window.unboundedFollowing)
+    about = about.select(F.col("vid").alias("v"), F.col("part").alias("p"), F.max("last").over(earlier).alias("last_before"), F.min("first").over(later).alias("first_behind"))
+    before = F.coalesce(F.last("hyper", ignorenulls=True).over(at.rowsBetween(Window.unboundedPreceding, 0)), F.col("last_before"))
+    after = F.coalesce(F.first("hyper", ignorenulls=True).over(at.rowsBetween(0, Window.unboundedFollowing)), F.col("first_behind"))
+    return marked.join(about, mine).select("vid", "time", "kind", F.when(F.col("kind") == OUT, before).otherwise(after).alias("h_time"))
+
+
+def assigned(edges: DataFrame, strict: bool = False, parts: int = 1) -> DataFrame:
     """(vid, time, kind, h_time): the hyper node of each instance; null for arrivals that go to a sink."""
+    if parts > 1:
+        return assigned_in_ranges(instances(edges), strict, parts)
     at = Window.partitionBy("vid").orderBy("time", F.desc("kind") if strict else F.asc("kind"))
     hyper = F.when((F.col("kind") == OUT) & (F.coalesce(F.lag("kind").over(at), F.lit(IN)) == IN), F.col("time"))
     marked = instances(edges).withColumn("hyper", hyper)
@@ -63,9 +98,9 @@ def virtual_edges(hyper: DataFrame) -> DataFrame:
     return v.select("src", "dst", F.col("src_h").alias("start"), F.col("dst_h").alias("end"), F.lit(0).cast("long").alias("weight"), "src_h", "dst_h")
 
 
-def condense(edges: DataFrame, strict: bool = False, link_sinks: bool = False) -> Dag:
-    """The condensed DAG. It holds for every window, as an arrival precedes a departure if their nodes are in that order."""
-    a = saved(assigned(edges, strict))
+def condense(edges: DataFrame, strict: bool = False, link_sinks: bool = False, parts: int | None = None) -> Dag:
+    """The condensed DAG; busy timelines are cut in as many ranges as they need, or in `parts`. It holds for every window, as an arrival precedes a departure if their nodes are in that order."""
+    a = saved(assigned(edges, strict, hot_parts(instances(edges)) if parts is None else parts))
     real = relabeled(edges, strict, a).withColumn("is_virtual", F.lit(False))
     hyper = a.filter((F.col("kind") == OUT) & (F.col("h_time") == F.col("time"))).select("vid", "h_time")
     sinks = a.filter("h_time IS NULL").select("vid").distinct()

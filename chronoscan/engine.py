@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from . import algebra, condense
+from . import algebra, apps, condense
 from .algebra import PathProblem
 from .scan import blocks, kernel, legs, levels, rounds, slices, summary
 from .sources import graphs
@@ -26,19 +26,21 @@ class Engine:
     n_vertices: int
 
     @staticmethod
-    def transform(edges: DataFrame, n_blocks: int = 4, strict: bool = False, path: str | None = None) -> Engine:
-        dag = condense.condense(edges, strict)
+    def transform(edges: DataFrame, n_blocks: int | None = None, strict: bool = False, path: str | None = None, min_transfer: int = 0) -> Engine:
+        """Blocks are sized to memory unless `n_blocks` is given. A transfer takes at least `min_transfer` units of time; `strict` is 1."""
+        wait = max(min_transfer, int(strict))
+        if wait:  # an arrival counts from when the next departure may be taken
+            edges = edges.withColumn("end", F.col("end") + wait)
+        dag = condense.condense(edges)
+        if wait:
+            back = F.when(F.col("is_virtual"), F.col("end")).otherwise(F.col("end") - wait)
+            dag = condense.Dag(dag.vertices, dag.edges.withColumn("end", back))
         return Engine(blocks.write(legs.of_dag(dag), n_blocks, path), dag, graphs.vertices(edges).count())
 
     def choose(self, window: tuple[int, int] | None, p: PathProblem) -> str:
         """The mode for a window, from the manifest alone."""
-        touched = self.layout.touched(window)
-        edges = sum(b["edges"] for b in touched)
-        if edges <= ONE_TASK_EDGES:
-            return "sequential"
-        if self.n_vertices <= 100 and p.name in ("reach", "shortest", "minhops"):
-            return "summary"
-        return "blocks"
+        edges = sum(b["edges"] for b in self.layout.touched(window))
+        return "sequential" if edges <= ONE_TASK_EDGES and p.best != "or" else "blocks"
 
     def answers(self, p: PathProblem, sources: list[int], window: tuple[int, int] | None = None, mode: str = "auto") -> DataFrame:
         """(source, vid, answer) of every vertex that a legal path reaches; sources themselves only by a way back."""
@@ -55,13 +57,18 @@ class Engine:
         return {"sequential": kernel.sequential, "slices": slices.slice_scan, "summary": summary.summary_scan}[mode](part, p, sources)
 
     def query(self, p: PathProblem, sid: int, did: int, window: tuple[int, int] | None = None) -> DataFrame:
-        """One pair; reach and earliest arrival stop as soon as no later block can matter."""
+        """One pair; stops as soon as no later block can matter, and reads none behind the last leg into the target."""
         return blocks.scan(self.layout, p, [sid], window, {did})[0].filter(F.col("vid") == did)
 
     def top_k(self, sources: list[int], k: int | None = None, p: PathProblem = algebra.SHORTEST, window: tuple[int, int] | None = None, mode: str = "auto") -> DataFrame:
         """(source, rank, vid, answer): the k nearest by any problem; a tenth of all vertices by default."""
         return nearest(self.answers(p, sources, window, mode), p, self.n_vertices // 10 if k is None else k)
 
+    def paths(self, p: PathProblem, sources: list[int], targets: list[int] | None = None, window: tuple[int, int] | None = None) -> DataFrame:
+        """(source, vid, answer, path): one best path for each reached vertex, or for the targets."""
+        part = legs.windowed(self.layout.legs(), window).drop("block_id")
+        return apps.witness_paths(part, p, sources, targets)
+
     def closeness(self, sources: list[int], p: PathProblem = algebra.SHORTEST, window: tuple[int, int] | None = None, harmonic: bool = False) -> DataFrame:
         a = self.answers(p, sources, window).filter(F.col("vid") != F.col("source"))
         score = F.sum(1 / F.col(p.column)) if harmonic else F.count("*") / F.sum(p.column)

@@ -1,6 +1,6 @@
 """A query for each operator that a user of temporal graphs needs around the path methods, with its SQL.
 
-All run over whole tables or a graph's window; times are days and weights cents, so results are exact.
+All run over whole tables and graphs; times are days and weights cents, so results are exact.
 """
 
 from __future__ import annotations
@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from .. import oracle
 from ..condense import instances
-from ..sources.graphs import GRAPHS, WINDOWS, table, vertices, windowed
+from ..sources.graphs import GRAPHS, table, vertices
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE: dict[str, str] = {}
@@ -28,8 +28,8 @@ def op(name: str, sql: str | None):
     return keep
 
 
-def window_edges(spark: SparkSession, d: str, graph: str) -> DataFrame:
-    return windowed(GRAPHS[graph](spark, d), WINDOWS[graph])
+def all_edges(spark: SparkSession, d: str, graph: str) -> DataFrame:
+    return GRAPHS[graph](spark, d)
 
 
 HUB = f"WITH {oracle.edges('hub')} "
@@ -45,7 +45,7 @@ def projection_filter(spark, d):
 @op("broadcast_join", HUB + "SELECT n_name AS name, r_name AS region, count(*) AS edges FROM e JOIN nation ON n_nationkey = src JOIN region ON r_regionkey = n_regionkey GROUP BY ALL")
 def broadcast_join(spark, d):
     n, r = table(spark, d, "nation"), table(spark, d, "region")  # 25 and 5 rows at every scale
-    j = window_edges(spark, d, "hub").join(F.broadcast(n), F.col("src") == F.col("n_nationkey")).join(F.broadcast(r), F.col("n_regionkey") == F.col("r_regionkey"))
+    j = all_edges(spark, d, "hub").join(F.broadcast(n), F.col("src") == F.col("n_nationkey")).join(F.broadcast(r), F.col("n_regionkey") == F.col("r_regionkey"))
     return j.groupBy(F.col("n_name").alias("name"), F.col("r_name").alias("region")).agg(F.count("*").alias("edges"))
 
 
@@ -58,43 +58,43 @@ def _degrees(e: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 @op("merge_join", TRADE.rstrip() + ", " + _DEGREE + "SELECT vid, d_out, d_in FROM a JOIN b USING (vid)")
 def merge_join(spark, d):
-    a, b = _degrees(window_edges(spark, d, "trade"))
+    a, b = _degrees(all_edges(spark, d, "trade"))
     return a.hint("merge").join(b, "vid")
 
 
 @op("shuffle_hash_join", TRADE.rstrip() + ", " + _DEGREE + "SELECT vid, d_out, d_in FROM a JOIN b USING (vid) WHERE d_out > d_in")
 def shuffle_hash_join(spark, d):
-    a, b = _degrees(window_edges(spark, d, "trade"))
+    a, b = _degrees(all_edges(spark, d, "trade"))
     return a.hint("shuffle_hash").join(b, "vid").filter("d_out > d_in")
 
 
 @op("full_outer_join", TRADE.rstrip() + ", " + _DEGREE + "SELECT vid, coalesce(d_out, 0) AS d_out, coalesce(d_in, 0) AS d_in FROM a FULL JOIN b USING (vid)")
 def full_outer_join(spark, d):
-    a, b = _degrees(window_edges(spark, d, "trade"))
+    a, b = _degrees(all_edges(spark, d, "trade"))
     return a.join(b, "vid", "full").fillna(0)
 
 
 @op("left_outer_join", TRADE + "SELECT c_custkey, d_out FROM customer LEFT JOIN (SELECT src, count(*) AS d_out FROM e GROUP BY src) ON src = 2 * c_custkey")
 def left_outer_join(spark, d):
-    a, _ = _degrees(window_edges(spark, d, "trade"))
+    a, _ = _degrees(all_edges(spark, d, "trade"))
     return table(spark, d, "customer").join(a, F.col("vid") == 2 * F.col("c_custkey"), "left").select("c_custkey", "d_out")
 
 
-@op("semi_join", TRADE + "SELECT * FROM e WHERE src IN (SELECT dst FROM e)")
+@op("semi_join", TRADE + "SELECT e.* FROM e JOIN (SELECT DISTINCT dst AS v FROM e) ON src = v")
 def semi_join(spark, d):
-    e = window_edges(spark, d, "trade")
+    e = all_edges(spark, d, "trade")
     return e.join(e.select(F.col("dst").alias("v")).distinct(), F.col("src") == F.col("v"), "left_semi")
 
 
 @op("anti_join", TRADE + "SELECT DISTINCT dst AS vid FROM e WHERE dst NOT IN (SELECT src FROM e)")
 def anti_join(spark, d):
-    e = window_edges(spark, d, "trade")
+    e = all_edges(spark, d, "trade")
     return e.select(F.col("dst").alias("vid")).distinct().join(e.select(F.col("src").alias("vid")).distinct(), "vid", "left_anti")
 
 
-@op("theta_join", HUB + 'SELECT a.src, a.dst AS via, b.dst, count(*) AS ways, min(a.weight + b.weight) AS least FROM e a JOIN e b ON a.dst = b.src AND a."end" <= b.start GROUP BY ALL')
+@op("theta_join", f"WITH {oracle.edges('part')} " + 'SELECT a.src, a.dst AS via, b.dst, count(*) AS ways, min(a.weight + b.weight) AS least FROM e a JOIN e b ON a.dst = b.src AND a."end" <= b.start GROUP BY ALL')
 def theta_join(spark, d):
-    e = window_edges(spark, d, "hub")
+    e = all_edges(spark, d, "part")
     a, b = e.alias("a"), e.alias("b")
     j = a.join(b, (F.col("a.dst") == F.col("b.src")) & (F.col("a.end") <= F.col("b.start")))
     return j.groupBy(F.col("a.src").alias("src"), F.col("a.dst").alias("via"), F.col("b.dst").alias("dst")).agg(F.count("*").alias("ways"), F.min(F.col("a.weight") + F.col("b.weight")).alias("least"))
@@ -103,7 +103,7 @@ def theta_join(spark, d):
 @op("range_join", TRADE + 'SELECT a.src, a.dst AS via, b.dst, a."end" AS arrived, b.start AS left FROM e a JOIN e b ON a.dst = b.src AND b.start BETWEEN a."end" AND a."end" + 2')
 def range_join(spark, d):
     """Transfers of at most 2 days: bucketed by time, so that it is an equi-join on (vertex, bucket)."""
-    e, wait = window_edges(spark, d, "trade"), 2
+    e, wait = all_edges(spark, d, "trade"), 2
     a = e.select("src", F.col("dst").alias("via"), F.col("end").alias("arrived"), F.explode(F.array(*[F.expr(f"end div {wait + 1}") + i for i in (0, 1)])).alias("bucket"))
     b = e.select(F.col("src").alias("via"), "dst", F.col("start").alias("left"), F.expr(f"start div {wait + 1}").alias("bucket"))
     return a.join(b, ["via", "bucket"]).filter(F.col("left").between(F.col("arrived"), F.col("arrived") + wait)).select("src", "via", "dst", "arrived", "left")
@@ -112,7 +112,7 @@ def range_join(spark, d):
 @op("asof_join", TRADE.rstrip() + ', i AS (SELECT DISTINCT dst AS vid, "end" AS t FROM e) SELECT vid, t, min(start) AS departs FROM i LEFT JOIN e ON src = vid AND start >= t GROUP BY vid, t')
 def asof_join(spark, d):
     """The next departure at or after each arrival, by one sort of both."""
-    i = instances(window_edges(spark, d, "trade"))
+    i = instances(all_edges(spark, d, "trade"))
     after = F.first(F.when(F.col("kind") == 1, F.col("time")), ignorenulls=True).over(Window.partitionBy("vid").orderBy("time", "kind").rowsBetween(0, Window.unboundedFollowing))
     return i.withColumn("departs", after).filter("kind = 0").select("vid", F.col("time").alias("t"), "departs")
 
@@ -120,22 +120,22 @@ def asof_join(spark, d):
 @op("lateral_top", HUB + "SELECT src, dst, weight FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY weight, dst, start, \"end\") AS k FROM e) WHERE k <= 2")
 def lateral_top(spark, d):
     w = Window.partitionBy("src").orderBy("weight", "dst", "start", "end")
-    return window_edges(spark, d, "hub").withColumn("k", F.row_number().over(w)).filter("k <= 2").select("src", "dst", "weight")
+    return all_edges(spark, d, "hub").withColumn("k", F.row_number().over(w)).filter("k <= 2").select("src", "dst", "weight")
 
 
 @op("aggregates", TRADE + "SELECT src, count(*) AS n, min(weight) AS least, max(weight) AS most, CAST(sum(weight) AS BIGINT) AS total, count(DISTINCT dst) AS targets, bit_or(dst) AS bits, bool_or(weight > 5000000) AS heavy FROM e GROUP BY src")
 def aggregates(spark, d):
-    return window_edges(spark, d, "trade").groupBy("src").agg(F.count("*").alias("n"), F.min("weight").alias("least"), F.max("weight").alias("most"), F.sum("weight").alias("total"), F.countDistinct("dst").alias("targets"), F.bit_or("dst").alias("bits"), F.bool_or(F.col("weight") > 5000000).alias("heavy"))
+    return all_edges(spark, d, "trade").groupBy("src").agg(F.count("*").alias("n"), F.min("weight").alias("least"), F.max("weight").alias("most"), F.sum("weight").alias("total"), F.countDistinct("dst").alias("targets"), F.bit_or("dst").alias("bits"), F.bool_or(F.col("weight") > 5000000).alias("heavy"))
 
 
 @op("min_by", HUB + 'SELECT dst, arg_min(src, ROW(weight, src, start)) AS src, min(weight) AS weight FROM e GROUP BY dst')
 def min_by(spark, d):
-    return window_edges(spark, d, "hub").groupBy("dst").agg(F.min_by("src", F.struct("weight", "src", "start")).alias("src"), F.min("weight").alias("weight"))
+    return all_edges(spark, d, "hub").groupBy("dst").agg(F.min_by("src", F.struct("weight", "src", "start")).alias("src"), F.min("weight").alias("weight"))
 
 
 @op("approximate", None)
 def approximate(spark, d):
-    return window_edges(spark, d, "trade").agg(F.approx_count_distinct("dst").alias("targets"), F.percentile_approx("weight", 0.5).alias("median"))
+    return all_edges(spark, d, "trade").agg(F.approx_count_distinct("dst").alias("targets"), F.percentile_approx("weight", 0.5).alias("median"))
 
 
 _GROUPS = " FROM e JOIN nation ON n_nationkey = src "
@@ -143,13 +143,13 @@ _GROUPS = " FROM e JOIN nation ON n_nationkey = src "
 
 @op("cube", HUB + "SELECT n_regionkey AS region, start % 3 AS phase, count(*) AS n" + _GROUPS + "GROUP BY CUBE (n_regionkey, start % 3)")
 def cube(spark, d):
-    j = window_edges(spark, d, "hub").join(F.broadcast(table(spark, d, "nation")), F.col("src") == F.col("n_nationkey"))
+    j = all_edges(spark, d, "hub").join(F.broadcast(table(spark, d, "nation")), F.col("src") == F.col("n_nationkey"))
     return j.select(F.col("n_regionkey").alias("region"), (F.col("start") % 3).alias("phase")).cube("region", "phase").agg(F.count("*").alias("n"))
 
 
 @op("rollup", HUB + "SELECT n_regionkey AS region, src, count(*) AS n" + _GROUPS + "GROUP BY ROLLUP (n_regionkey, src)")
 def rollup(spark, d):
-    j = window_edges(spark, d, "hub").join(F.broadcast(table(spark, d, "nation")), F.col("src") == F.col("n_nationkey"))
+    j = all_edges(spark, d, "hub").join(F.broadcast(table(spark, d, "nation")), F.col("src") == F.col("n_nationkey"))
     return j.select(F.col("n_regionkey").alias("region"), "src").rollup("region", "src").agg(F.count("*").alias("n"))
 
 
@@ -160,41 +160,41 @@ def pivot(spark, d):
 
 @op("unpivot", HUB + "SELECT src, 'least' AS metric, min(weight) AS value FROM e GROUP BY src UNION ALL SELECT src, 'most', max(weight) FROM e GROUP BY src")
 def unpivot(spark, d):
-    a = window_edges(spark, d, "hub").groupBy("src").agg(F.min("weight").alias("least"), F.max("weight").alias("most"))
+    a = all_edges(spark, d, "hub").groupBy("src").agg(F.min("weight").alias("least"), F.max("weight").alias("most"))
     return a.unpivot("src", ["least", "most"], "metric", "value")
 
 
 @op("collect_list", HUB + "SELECT src, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS targets FROM (SELECT DISTINCT src, dst FROM e) GROUP BY src")
 def collect_list(spark, d):
-    return window_edges(spark, d, "hub").groupBy("src").agg(F.array_join(F.array_sort(F.collect_set("dst")).cast("array<string>"), ",").alias("targets"))
+    return all_edges(spark, d, "hub").groupBy("src").agg(F.array_join(F.array_sort(F.collect_set("dst")).cast("array<string>"), ",").alias("targets"))
 
 
 @op("window_ranks", HUB + 'SELECT src, start, "end", dst, weight, row_number() OVER w AS a, rank() OVER v AS b, dense_rank() OVER v AS c, ntile(4) OVER w AS n FROM e WINDOW w AS (PARTITION BY src ORDER BY start, "end", dst, weight), v AS (PARTITION BY src ORDER BY start)')
 def window_ranks(spark, d):
     w, v = Window.partitionBy("src").orderBy("start", "end", "dst", "weight"), Window.partitionBy("src").orderBy("start")
-    return window_edges(spark, d, "hub").withColumns({"a": F.row_number().over(w).cast("long"), "b": F.rank().over(v).cast("long"), "c": F.dense_rank().over(v).cast("long"), "n": F.ntile(4).over(w).cast("long")})
+    return all_edges(spark, d, "hub").withColumns({"a": F.row_number().over(w).cast("long"), "b": F.rank().over(v).cast("long"), "c": F.dense_rank().over(v).cast("long"), "n": F.ntile(4).over(w).cast("long")})
 
 
 @op("window_analytic", HUB + 'SELECT src, start, "end", dst, weight, lag(weight) OVER w AS before, lead(weight) OVER w AS after, first_value(weight) OVER w AS first, nth_value(weight, 2) OVER w AS second FROM e WINDOW w AS (PARTITION BY src ORDER BY start, "end", dst, weight)')
 def window_analytic(spark, d):
     w = Window.partitionBy("src").orderBy("start", "end", "dst", "weight")
-    return window_edges(spark, d, "hub").withColumns({"before": F.lag("weight").over(w), "after": F.lead("weight").over(w), "first": F.first("weight").over(w), "second": F.nth_value("weight", 2).over(w)})
+    return all_edges(spark, d, "hub").withColumns({"before": F.lag("weight").over(w), "after": F.lead("weight").over(w), "first": F.first("weight").over(w), "second": F.nth_value("weight", 2).over(w)})
 
 
 @op("window_frames", HUB + 'SELECT src, start, "end", dst, weight, min(weight) OVER (PARTITION BY src ORDER BY start, "end", dst, weight ROWS UNBOUNDED PRECEDING) AS least, count(*) OVER (PARTITION BY src ORDER BY start RANGE BETWEEN 3 PRECEDING AND CURRENT ROW) AS recent FROM e')
 def window_frames(spark, d):
     w = Window.partitionBy("src").orderBy("start", "end", "dst", "weight").rowsBetween(Window.unboundedPreceding, 0)
-    return window_edges(spark, d, "hub").withColumns({"least": F.min("weight").over(w), "recent": F.count("*").over(Window.partitionBy("src").orderBy("start").rangeBetween(-3, 0))})
+    return all_edges(spark, d, "hub").withColumns({"least": F.min("weight").over(w), "recent": F.count("*").over(Window.partitionBy("src").orderBy("start").rangeBetween(-3, 0))})
 
 
 @op("sort_limit", TRADE + 'SELECT * FROM e ORDER BY weight, start, "end", src, dst LIMIT 50')
 def sort_limit(spark, d):
-    return window_edges(spark, d, "trade").orderBy("weight", "start", "end", "src", "dst").limit(50)
+    return all_edges(spark, d, "trade").orderBy("weight", "start", "end", "src", "dst").limit(50)
 
 
 @op("set_ops", f"WITH {oracle.edges('trade')}, a AS (SELECT DISTINCT src AS vid FROM e), b AS (SELECT DISTINCT dst AS vid FROM e) SELECT 'both' AS what, vid FROM (SELECT vid FROM a INTERSECT SELECT vid FROM b) UNION ALL SELECT 'out only', vid FROM (SELECT vid FROM a EXCEPT SELECT vid FROM b) UNION ALL SELECT 'any', vid FROM (SELECT vid FROM a UNION SELECT vid FROM b)")
 def set_ops(spark, d):
-    e = window_edges(spark, d, "trade")
+    e = all_edges(spark, d, "trade")
     a, b = e.select(F.col("src").alias("vid")), e.select(F.col("dst").alias("vid"))
     parts = {"both": a.intersect(b), "out only": a.exceptAll(a.intersectAll(a)).union(a.subtract(b)).distinct(), "any": vertices(e)}
     named = [v.select(F.lit(k).alias("what"), "vid") for k, v in parts.items()]
@@ -219,7 +219,7 @@ def math_functions(spark, d):
 
 @op("array_functions", HUB + 'SELECT src, CAST(len(list(dst)) AS BIGINT) AS n, CAST(list_sum(list_filter(list(weight), lambda w: w > 1000000)) AS BIGINT) AS heavy, list_min(list(start)) AS first FROM e GROUP BY src')
 def array_functions(spark, d):
-    a = window_edges(spark, d, "hub").groupBy("src").agg(F.collect_list(F.struct("dst", "start", "weight")).alias("legs"))
+    a = all_edges(spark, d, "hub").groupBy("src").agg(F.collect_list(F.struct("dst", "start", "weight")).alias("legs"))
     heavy = F.filter("legs", lambda x: x["weight"] > 1000000)
     total = F.aggregate(heavy, F.lit(0).cast("long"), lambda s, x: s + x["weight"])
     return a.select("src", F.size("legs").cast("long").alias("n"), F.when(F.size(heavy) > 0, total).alias("heavy"), F.array_min("legs.start").alias("first"))
@@ -237,26 +237,26 @@ def json(spark, d):
 
 @op("null_logic", TRADE + "SELECT c_custkey, coalesce(n, 0) AS n, nullif(n, 1) AS not_one, n IS NOT DISTINCT FROM NULL AS unseen FROM customer LEFT JOIN (SELECT src, count(*) AS n FROM e GROUP BY src) ON src = 2 * c_custkey")
 def null_logic(spark, d):
-    a = window_edges(spark, d, "trade").groupBy("src").agg(F.count("*").alias("n"))
+    a = all_edges(spark, d, "trade").groupBy("src").agg(F.count("*").alias("n"))
     j = table(spark, d, "customer").join(a, F.col("src") == 2 * F.col("c_custkey"), "left")
     return j.select("c_custkey", F.coalesce("n", F.lit(0)).alias("n"), F.nullif("n", F.lit(1)).alias("not_one"), F.col("n").eqNullSafe(F.lit(None)).alias("unseen"))
 
 
-@op("recursion", HUB.replace("WITH", "WITH RECURSIVE").rstrip() + ', r AS (SELECT dst AS vid, "end" AS t, 1 AS hops FROM e JOIN f ON src = source WHERE start <= 1502 UNION ALL SELECT e.dst, e."end", hops + 1 FROM r JOIN e ON src = vid AND t <= start AND start <= 1512 WHERE hops < 3) SELECT vid, hops, min(t) AS arrival FROM r GROUP BY vid, hops')
+@op("recursion", f"WITH RECURSIVE {oracle.edges('web')}" + ', r AS (SELECT dst AS vid, "end" AS t, 1 AS hops FROM e JOIN f ON src = source UNION ALL SELECT e.dst, e."end", hops + 1 FROM r JOIN e ON src = vid AND t <= start WHERE hops < 4) SELECT vid, hops, min(t) AS arrival FROM r GROUP BY vid, hops')
 def recursion(spark, d):
-    """Paths of at most three hops in a short window, by a recursive query."""
-    e = window_edges(spark, d, "hub")
+    """Paths of at most four hops, by a recursive query."""
+    e = all_edges(spark, d, "web")
     e.createOrReplaceTempView("op_recursion_edges")
     return spark.sql("""
         WITH RECURSIVE r(vid, t, hops) AS (
-          SELECT dst, end, 1 FROM op_recursion_edges WHERE src = (SELECT min(src) FROM op_recursion_edges) AND start <= 1502
-          UNION ALL SELECT e.dst, e.end, hops + 1 FROM r JOIN op_recursion_edges e ON e.src = vid AND t <= e.start AND e.start <= 1512 WHERE hops < 3)
+          SELECT dst, end, 1 FROM op_recursion_edges WHERE src = (SELECT min(src) FROM op_recursion_edges)
+          UNION ALL SELECT e.dst, e.end, hops + 1 FROM r JOIN op_recursion_edges e ON e.src = vid AND t <= e.start WHERE hops < 4)
         SELECT vid, hops, min(t) AS arrival FROM r GROUP BY vid, hops""")
 
 
 @op("sampling", None)
 def sampling(spark, d):
-    return window_edges(spark, d, "trade").sample(0.1, seed=7)
+    return all_edges(spark, d, "trade").sample(0.1, seed=7)
 
 
 @op("tumbling_windows", "SELECT CAST(epoch_us(ts) // 86400000000 AS BIGINT) AS day, count(*) AS n, count(DISTINCT user_id) AS users FROM events GROUP BY 1")

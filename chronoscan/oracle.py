@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from .sources.graphs import WINDOWS
-
 _DAY = "datediff('day', DATE '1992-01-01', CAST({0} AS DATE))"
 _LINK = "SELECT page_id, url, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages"
 
@@ -28,12 +26,11 @@ FROM lineitem JOIN orders ON l_orderkey = o_orderkey""",
 }
 
 
-def edges(graph: str, window: tuple[int, int] | None | str = "own") -> str:
-    """CTEs `e`: the graph's edges in its window, and `f`: the least departure vertex."""
-    w = WINDOWS[graph] if window == "own" else window
-    where = f' WHERE start >= {w[0]} AND "end" <= {w[1]}' if w else ""
-    return f"""g AS ({GRAPH_SQL[graph]}),
-e AS (SELECT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst, CAST(start AS BIGINT) AS start, CAST("end" AS BIGINT) AS "end", CAST(weight AS BIGINT) AS weight FROM g{where}),
+def edges(graph: str, window: tuple[int, int] | None = None) -> str:
+    """CTEs `e`: the graph's edges, all or in a window, and `f`: the least departure vertex."""
+    where = f' WHERE start >= {window[0]} AND "end" <= {window[1]}' if window else ""
+    return f"""g AS MATERIALIZED ({GRAPH_SQL[graph]}),
+e AS MATERIALIZED (SELECT CAST(src AS BIGINT) AS src, CAST(dst AS BIGINT) AS dst, CAST(start AS BIGINT) AS start, CAST("end" AS BIGINT) AS "end", CAST(weight AS BIGINT) AS weight FROM g{where}),
 f AS (SELECT min(src) AS source FROM e)"""
 
 
@@ -46,10 +43,11 @@ LABELS = {
     "minhops": ("1", "s.d + 1", "min", "d", "min", "hops"),
     "widest": ("weight", "least(s.d, e.weight)", "max", "d", "max", "width"),
     "latest": ("start", "s.d", "max", "d", "max", "departure"),
+    "reliable": ("1000000 * weight // (1 + weight)", "s.d * e.weight // (1 + e.weight)", "max", "d", "max", "millionths"),
 }
 
 
-def labels(graph: str, problem: str, strict: bool = False, window: tuple[int, int] | None | str = "own", sources: str | None = None) -> str:
+def labels(graph: str, problem: str, strict: bool = False, window: tuple[int, int] | None = None, sources: str | None = None) -> str:
     """CTEs with `s` (source, vid, t, d): the best label of every arrival time, by keyed recursion."""
     first, update, best, *_ = LABELS[problem]
     better = "<" if best == "min" else ">"
@@ -79,16 +77,17 @@ def top_k(graph: str, **options) -> str:
 SELECT source, CAST(rank AS BIGINT) AS rank, vid, dist FROM (SELECT *, row_number() OVER (PARTITION BY source ORDER BY dist, vid) AS rank FROM a) WHERE rank <= {n}"""
 
 
-def instances(graph: str, strict: bool = False, window: tuple[int, int] | None | str = None) -> str:
-    """CTEs `i` (vid, time, kind) and `h`: with the hyper node of each, found by comparing sets, not by windows over kinds."""
-    legal = "<" if strict else "<="
+def instances(graph: str, strict: bool = False, window: tuple[int, int] | None = None) -> str:
+    """CTEs `i` (vid, time, kind) and `h`: with the hyper node of each, found by as-of joins, not by windows over kinds."""
+    legal, after, fresh = ("<", ">", ">=") if strict else ("<=", ">=", ">")
     return f"""WITH {edges(graph, window)},
 o AS (SELECT DISTINCT src AS vid, start AS time FROM e),
 a AS (SELECT DISTINCT dst AS vid, "end" AS time FROM e),
 i AS (SELECT vid, time, 0 AS kind FROM a UNION ALL SELECT vid, time, 1 FROM o),
 p AS (SELECT vid, time, lag(time) OVER (PARTITION BY vid ORDER BY time) AS prev FROM o),
-y AS (SELECT vid, time FROM p WHERE prev IS NULL OR EXISTS (SELECT 1 FROM a WHERE a.vid = p.vid AND a.time {legal} p.time AND NOT a.time {legal} p.prev)),
-h AS (
-  SELECT a.vid, a.time, 0 AS kind, min(y.time) AS h_time FROM a LEFT JOIN y ON y.vid = a.vid AND a.time {legal} y.time GROUP BY a.vid, a.time
-  UNION ALL SELECT o.vid, o.time, 1, max(y.time) FROM o LEFT JOIN y ON y.vid = o.vid AND y.time <= o.time GROUP BY o.vid, o.time)
+l AS (SELECT p.vid, p.time, p.prev, a.time AS latest FROM p ASOF LEFT JOIN a ON p.vid = a.vid AND p.time {after} a.time),
+y AS MATERIALIZED (SELECT vid, time FROM l WHERE prev IS NULL OR latest {fresh} prev),
+h AS MATERIALIZED (
+  SELECT a.vid, a.time, 0 AS kind, y.time AS h_time FROM a ASOF LEFT JOIN y ON a.vid = y.vid AND a.time {legal} y.time
+  UNION ALL SELECT o.vid, o.time, 1, y.time FROM o ASOF LEFT JOIN y ON o.vid = y.vid AND o.time >= y.time)
 """

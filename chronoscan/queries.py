@@ -1,4 +1,8 @@
-"""Every method, variant, baseline, measure and workload as a named query over the given tables, with its SQL."""
+"""Methods, variants, baselines, measures and workloads as named queries over the given tables, with their SQL.
+
+All take whole graphs but those named `_window`, where the window is the feature, and those named `_fig`, which are worked
+examples. Timed workloads are in `workloads`.
+"""
 
 from __future__ import annotations
 
@@ -7,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import algebra, apps, condense, measure, oracle
+from . import algebra, apps, condense, measure, oracle, storage
 from .algebra import EARLIEST, FASTEST, MIN_HOPS, PROBLEMS, REACH, SHORTEST
 from .baselines import dag_search, engines, static_exec, timelist
 from .engine import Engine, nearest, reach_bits
@@ -27,13 +31,23 @@ def add(name: str, query: Query, sql: str | None = None) -> None:
         ORACLE[name] = sql
 
 
-def edges_of(spark: SparkSession, sf_dir: str, graph: str, window="own") -> tuple[DataFrame, int]:
-    """The graph's edges in its window, and the least departure vertex."""
-    w = WINDOWS[graph] if window == "own" else window
-    e = windowed(GRAPHS[graph](spark, sf_dir), w).persist()
+#: Transformed graphs by application, folder, graph and kind: a graph is transformed once and then asked, as the engine is meant.
+_ENGINES: dict[tuple, Engine] = {}
+
+
+def edges_of(spark: SparkSession, sf_dir: str, graph: str, window: tuple[int, int] | None = None) -> tuple[DataFrame, int]:
+    """The graph's edges, all or in a window, and the least departure vertex."""
+    e = windowed(GRAPHS[graph](spark, sf_dir), window)
     return e, graphs.smallest_source(e)
 
 
+def engine_of(spark: SparkSession, sf_dir: str, graph: str, strict: bool = False, n_blocks: int = 2) -> Engine:
+    key = (spark.sparkContext.applicationId, sf_dir, graph, strict, n_blocks)
+    if key not in _ENGINES:
+        _ENGINES[key] = Engine.transform(GRAPHS[graph](spark, sf_dir), n_blocks, strict)
+    return _ENGINES[key]
+
+
 def others(df: DataFrame, p: algebra.PathProblem) -> DataFrame:
     """Without the source itself; reach has no answer column."""
     df = df.filter(F.col("vid") != F.col("source"))
@@ -71,7 +85,7 @@ for g in GRAPHS:
     add(f"q_graph_stats_{g}", _stats(g), f"""WITH {oracle.edges(g, None)},
     p AS (SELECT vid, sum(o) AS o, sum(i) AS i FROM (SELECT src AS vid, 1 AS o, 0 AS i FROM e UNION ALL SELECT dst, 0, 1 FROM e) GROUP BY vid),
     t AS (SELECT count(*) AS vertices, sum(o) AS edges, max(greatest(o, i)) AS max_degree, sum(o + i) AS total_degree FROM p)
-    SELECT metric, CAST(value AS BIGINT) AS value FROM (SELECT unnest(['vertices', 'edges', 'max_degree', 'total_degree']) AS metric, unnest([vertices, edges, max_degree, total_degree]) AS value FROM t)""")
+    SELECT metric, CAST(value AS BIGINT) AS value FROM (SELECT unnest(['vertices', 'edges', 'max_degree', 'total_degree', 'mean_degree_thousandths']) AS metric, unnest([vertices, edges, max_degree, total_degree, 1000 * total_degree // vertices]) AS value FROM t)""")
     add(f"q_degrees_{g}", _degrees(g), f"WITH {oracle.edges(g, None)} SELECT vid, CAST(sum(o) AS BIGINT) AS d_out, CAST(sum(i) AS BIGINT) AS d_in FROM (SELECT src AS vid, 1 AS o, 0 AS i FROM e UNION ALL SELECT dst, 0, 1 FROM e) GROUP BY vid")
     add(f"q_instances_{g}", _on_graph(g, condense.instances), f'WITH {oracle.edges(g, None)} SELECT DISTINCT dst AS vid, "end" AS time, 0 AS kind FROM e UNION SELECT DISTINCT src, start, 1 FROM e')
     for strict, tail in ((False, ""), (True, "_strict")):
@@ -120,7 +134,7 @@ def _csr(spark: SparkSession, d: str) -> DataFrame:
     return rows.select("src", "dep", "degree", F.size(F.array_distinct("neighbours.dst")).cast("long").alias("targets"))
 
 
-_TRADE_H = oracle.instances("trade", window="own")
+_TRADE_H = oracle.instances("trade")
 add("q_csr_trade", _csr, _TRADE_H + "SELECT src, ho.h_time AS dep, count(*) AS degree, count(DISTINCT dst) AS targets FROM e JOIN h ho ON ho.vid = src AND ho.time = start AND ho.kind = 1 GROUP BY 1, 2")
 for method in ("grouping", "sort"):
     add(f"q_dense_ids_trade_{method}", lambda spark, d, m=method: blocks.dense_ids(condense.hyper_vertices(edges_of(spark, d, "trade")[0]), method=m), _TRADE_H + "SELECT vid, time AS h_time, row_number() OVER (ORDER BY vid, time) - 1 AS id FROM y")
@@ -134,21 +148,18 @@ def _block_rows(spark: SparkSession, d: str) -> DataFrame:
 add("q_blocks_trade", _block_rows)
 
 
-# ---- path problems
-def _engine(problem: str, graph: str, strict: bool = False) -> Query:
+# ---- path problems, by the distributed scan over time blocks
+def _engine(problem: str, graph: str, strict: bool = False, window: tuple[int, int] | None = None, mode: str = "blocks") -> Query:
     def q(spark: SparkSession, d: str) -> DataFrame:
-        e, s = edges_of(spark, d, graph)
-        p = PROBLEMS[problem]
-        return others(Engine.transform(e, 2, strict).answers(p, [s], WINDOWS[graph]), p)
+        p, s = PROBLEMS[problem], graphs.smallest_source(windowed(GRAPHS[graph](spark, d), window))
+        return others(engine_of(spark, d, graph, strict).answers(p, [s], window, mode), p)
 
     return q
 
 
-def _top_k(graph: str, strict: bool = False) -> Query:
+def _top_k(graph: str, strict: bool = False, mode: str = "blocks") -> Query:
     def q(spark: SparkSession, d: str) -> DataFrame:
-        e, s = edges_of(spark, d, graph)
-        k = graphs.vertices(GRAPHS[graph](spark, d)).count() // 10
-        return Engine.transform(e, 2, strict).top_k([s], k, SHORTEST, WINDOWS[graph])
+        return engine_of(spark, d, graph, strict).top_k([graphs.smallest_source(GRAPHS[graph](spark, d))], None, SHORTEST, None, mode)
 
     return q
 
@@ -157,53 +168,67 @@ for g in GRAPHS:
     for problem in ("reach", "earliest", "fastest", "shortest"):
         add(f"q_{problem}_{g}", _engine(problem, g), oracle.answers(g, problem))
     add(f"q_topk_{g}", _top_k(g), oracle.top_k(g))
+    add(f"q_shortest_{g}_window", _engine("shortest", g, False, WINDOWS[g]), oracle.answers(g, "shortest", window=WINDOWS[g]))
+    add(f"q_fastest_{g}_auto", _engine("fastest", g, mode="auto"), oracle.answers(g, "fastest"))
 for problem in ("reach", "earliest", "fastest", "shortest"):
     add(f"q_{problem}_part_strict", _engine(problem, "part", True), oracle.answers("part", problem, strict=True))
 add("q_topk_part_strict", _top_k("part", True), oracle.top_k("part", strict=True))
-for problem in ("minhops", "widest", "latest"):
+for problem in ("minhops", "widest", "latest", "reliable"):
     add(f"q_{problem}_trade", _engine(problem, "trade"), oracle.answers("trade", problem))
+add("q_topk_fastest_trade", lambda spark, d: engine_of(spark, d, "trade").top_k([graphs.smallest_source(GRAPHS["trade"](spark, d))], 20, FASTEST, None, "blocks"), f"SELECT source, row_number() OVER (ORDER BY duration, vid) AS rank, vid, duration FROM ({oracle.answers('trade', 'fastest')}) ORDER BY duration, vid LIMIT 20")
 
 _THREE = "SELECT DISTINCT src AS source FROM e ORDER BY source LIMIT 3"
+#: Queries of the paper's size in sources: the smallest vertices by number, the same at every run.
+_HUNDRED = "SELECT DISTINCT src AS source FROM e ORDER BY source LIMIT 100"
+
+
+def first_sources(e: DataFrame, n: int) -> list[int]:
+    """The least `n` departure vertices: a bounded list of queries."""
+    return [r[0] for r in e.select("src").distinct().orderBy("src").limit(n).collect()]
 
 
 def _bits(spark: SparkSession, d: str) -> DataFrame:
-    e, _ = edges_of(spark, d, "trade", (1500, 1600))
-    sources = [r[0] for r in e.select("src").distinct().orderBy("src").limit(3).collect()]
-    return reach_bits(legs.of_edges(e), sources)
+    e = GRAPHS["trade"](spark, d)
+    return reach_bits(legs.of_edges(e), first_sources(e, 3))
 
 
-add("q_reach_bitset_trade", _bits, oracle.labels("trade", "reach", window=(1500, 1600), sources=_THREE) + ", b AS (SELECT source, row_number() OVER (ORDER BY source) - 1 AS i FROM q) SELECT vid, bit_or(CAST(1 AS BIGINT) << CAST(i AS INT)) AS mask FROM (SELECT DISTINCT source, vid FROM s) JOIN b USING (source) GROUP BY vid")
+add("q_reach_bitset_trade", _bits, oracle.labels("trade", "reach", sources=_THREE) + ", b AS (SELECT source, row_number() OVER (ORDER BY source) - 1 AS i FROM q) SELECT vid, bit_or(CAST(1 AS BIGINT) << CAST(i AS INT)) AS mask FROM (SELECT DISTINCT source, vid FROM s) JOIN b USING (source) GROUP BY vid")
 
 
-def _pair(spark: SparkSession, d: str) -> DataFrame:
-    e, s = edges_of(spark, d, "trade")
-    return Engine.transform(e, 4).query(EARLIEST, s, 101, WINDOWS["trade"])
+def _pair(p: algebra.PathProblem) -> Query:
+    return lambda spark, d: engine_of(spark, d, "trade", n_blocks=4).query(p, graphs.smallest_source(GRAPHS["trade"](spark, d)), 101)
 
 
-add("q_pair_trade", _pair, f"SELECT * FROM ({oracle.answers('trade', 'earliest')}) WHERE vid = 101")
+for p in (EARLIEST, SHORTEST, FASTEST):
+    add(f"q_pair_{p.name}_trade", _pair(p), f"SELECT * FROM ({oracle.answers('trade', p.name)}) WHERE vid = 101")
 
 
-def _multi(spark: SparkSession, d: str) -> DataFrame:
-    e, _ = edges_of(spark, d, "hub")
-    sources = [r[0] for r in e.select("src").distinct().orderBy("src").limit(3).collect()]
-    return others(Engine.transform(e, 1).answers(SHORTEST, sources, WINDOWS["hub"]), SHORTEST)
+def _multi(graph: str, n: int, p: algebra.PathProblem, mode: str = "auto") -> Query:
+    return lambda spark, d: others(engine_of(spark, d, graph).answers(p, first_sources(GRAPHS[graph](spark, d), n), None, mode), p)
+
 
+add("q_multi_source_hub", _multi("hub", 3, SHORTEST, "blocks"), oracle.labels("hub", "shortest", sources=_THREE) + "SELECT source, vid, min(d) AS dist FROM s WHERE vid <> source GROUP BY source, vid")
+for p in (REACH, FASTEST, SHORTEST):
+    add(f"q_hundred_sources_{p.name}_web", _multi("web", 100, p), oracle.answers("web", p.name, sources=_HUNDRED))
+    add(f"q_hundred_sources_{p.name}_events", _multi("events", 100, p, "blocks"), oracle.answers("events", p.name, sources=_HUNDRED))
 
-add("q_multi_source_hub", _multi, oracle.labels("hub", "shortest", sources=_THREE) + "SELECT source, vid, min(d) AS dist FROM s WHERE vid <> source GROUP BY source, vid")
 
+def _closeness(harmonic: bool) -> Query:
+    def q(spark: SparkSession, d: str) -> DataFrame:
+        sources = first_sources(GRAPHS["hub"](spark, d), 25)  # all nations
+        return engine_of(spark, d, "hub").closeness(sources, SHORTEST, None, harmonic).select("source", F.round(F.col("score") * 1e6, 3).alias("score"))
 
-def _closeness(spark: SparkSession, d: str) -> DataFrame:
-    e, _ = edges_of(spark, d, "hub")
-    sources = [r[0] for r in e.select("src").distinct().collect()]  # 25 nations
-    return Engine.transform(e, 1).closeness(sources, SHORTEST, WINDOWS["hub"]).select("source", F.round(F.col("score") * 1e6, 3).alias("score"))
+    return q
 
 
-add("q_closeness_hub", _closeness, oracle.labels("hub", "shortest", sources="SELECT DISTINCT src AS source FROM e") + ", a AS (SELECT source, vid, min(d) AS d FROM s WHERE vid <> source GROUP BY source, vid) SELECT source, round(count(*) / sum(d) * 1e6, 3) AS score FROM a GROUP BY source")
-add("q_betweenness_fig", lambda spark, d: apps.betweenness(legs.of_edges(graphs.figure(spark, "antichains")), [1, 2]))
+_CLOSE = oracle.labels("hub", "shortest", sources="SELECT DISTINCT src AS source FROM e") + ", a AS (SELECT source, vid, min(d) AS d FROM s WHERE vid <> source GROUP BY source, vid) SELECT source, round({0} * 1e6, 3) AS score FROM a GROUP BY source"
+add("q_closeness_hub", _closeness(False), _CLOSE.format("count(*) / sum(d)"))
+add("q_closeness_harmonic_hub", _closeness(True), _CLOSE.format("sum(1 / d)"))
+add("q_betweenness_web", lambda spark, d: (lambda e: apps.betweenness(legs.of_edges(e), first_sources(e, 8)))(GRAPHS["web"](spark, d)))
 
 
 # ---- ways to run the scan
-def _variant(p: algebra.PathProblem, run: Callable[[DataFrame, int], DataFrame], graph: str = "trade", window="own") -> Query:
+def _variant(p: algebra.PathProblem, run: Callable[[DataFrame, int], DataFrame], graph: str = "trade", window: tuple[int, int] | None = None) -> Query:
     def q(spark: SparkSession, d: str) -> DataFrame:
         e, s = edges_of(spark, d, graph, window)
         return others(run(e, s), p)
@@ -232,11 +257,13 @@ for p in (SHORTEST, FASTEST):
     }
     for way, run in ways.items():
         add(f"q_{p.name}_trade_{way}", _variant(p, run), oracle.answers("trade", p.name))
-add("q_shortest_trade_blocks16", _variant(SHORTEST, _blocks(SHORTEST, 16), window=(1500, 1600)), oracle.answers("trade", "shortest", window=(1500, 1600)))
+add("q_shortest_web_blocks16", _variant(SHORTEST, _blocks(SHORTEST, 16), "web"), oracle.answers("web", "shortest"))
 for p in (REACH, SHORTEST, MIN_HOPS):
     add(f"q_{p.name}_hub_summary", _variant(p, lambda e, s, p=p: summary.summary_scan(legs.of_edges(e), p, [s], 3), "hub"), oracle.answers("hub", p.name))
-for p in (SHORTEST, FASTEST):
-    add(f"q_{p.name}_hub_slices", _variant(p, lambda e, s, p=p: slices.slice_scan(legs.of_edges(e), p, [s]), "hub", (1500, 1508)), oracle.answers("hub", p.name, window=(1500, 1508)))
+_MONTH = WINDOWS["hub"]
+for p in (SHORTEST, FASTEST):  # a step a slice: meant for windows of few slices
+    add(f"q_{p.name}_hub_slices_window", _variant(p, lambda e, s, p=p: slices.slice_scan(legs.of_edges(e), p, [s]), "hub", _MONTH), oracle.answers("hub", p.name, window=_MONTH))
+add("q_antichains_web", lambda spark, d: levels.antichains(condense.condense(GRAPHS["web"](spark, d)).edges).groupBy("level").agg(F.count("*").alias("edges"), F.count_if(~F.col("is_virtual")).alias("real")))
 add("q_antichains_fig", lambda spark, d: levels.antichains(condense.condense(graphs.figure(spark, "antichains")).edges).filter(~F.col("is_virtual")).select("src", "dst", "start", "end", "level"))
 
 # ---- baselines
@@ -244,13 +271,13 @@ for p in (REACH, FASTEST, SHORTEST):
     add(f"q_{p.name}_trade_timelist", _variant(p, lambda e, s, p=p: timelist.run(legs.of_edges(e), p, [s])), oracle.answers("trade", p.name))
 add("q_topk_trade_timelist", lambda spark, d: (lambda e, s: nearest(timelist.run(legs.of_edges(e), SHORTEST, [s]), SHORTEST, graphs.vertices(GRAPHS["trade"](spark, d)).count() // 10))(*edges_of(spark, d, "trade")), oracle.top_k("trade"))
 for method, p in (("bfs_reach", REACH), ("bfs_fastest", FASTEST), ("dijkstra", SHORTEST), ("astar", SHORTEST), ("bellman_ford", SHORTEST)):
-    small = (1500, 1560) if method == "bellman_ford" else "own"
-    add(f"q_{p.name}_trade_{method.split('_')[0] if p is not SHORTEST else method}", _variant(p, lambda e, s, m=method: dag_search.run(condense.expand(e).edges, m, [s]), window=small), oracle.answers("trade", p.name, window=small))
+    on = "web" if method == "bellman_ford" else "trade"  # its work is edges times depth
+    add(f"q_{p.name}_{on}_{method.split('_')[0] if p is not SHORTEST else method}", _variant(p, lambda e, s, m=method: dag_search.run(condense.expand(e).edges, m, [s]), on), oracle.answers(on, p.name))
 add("q_shortest_trade_astar_condensed", _variant(SHORTEST, lambda e, s: dag_search.run(condense.condense(e).edges, "astar", [s])), oracle.answers("trade", "shortest"))
 add("q_pair_trade_astar", _variant(SHORTEST, lambda e, s: dag_search.astar_pair(condense.condense(e).edges, s, 101)), f"SELECT * FROM ({oracle.answers('trade', 'shortest')}) WHERE vid = 101")
 for name, budget in (("grid", 0.0), ("abstraction", 0.1)):
     add(f"q_shortest_trade_{name}", _variant(SHORTEST, lambda e, s, b=budget: engines.run(condense.condense(e).edges, [s], 4, b)), oracle.answers("trade", "shortest"))
-add("q_shortest_hub_static", _variant(SHORTEST, lambda e, s: static_exec.relax_all(legs.of_edges(e), s)[0], "hub", (1500, 1515)), oracle.answers("hub", "shortest", window=(1500, 1515)))
+add("q_shortest_web_static", _variant(SHORTEST, lambda e, s: static_exec.relax_all(legs.of_edges(e), s)[0], "web"), oracle.answers("web", "shortest"))
 add("q_shortest_trade_static_dijkstra", _variant(SHORTEST, lambda e, s: static_exec.dijkstra_time(legs.of_edges(e), [s])), oracle.answers("trade", "shortest"))
 
 
@@ -264,26 +291,36 @@ SELECT count(*) AS loaded, count(*) FILTER (start < t) AS expired FROM a JOIN e
 
 
 # ---- paths, counters, measures
-def _path_cost(spark: SparkSession, d: str) -> DataFrame:
-    e, s = edges_of(spark, d, "trade")
-    paths = apps.shortest_paths(legs.of_edges(e), [s]).filter(F.col("vid") != F.col("source"))
-    legal = F.forall(F.sequence(F.lit(1), F.size("path") - 1), lambda i: F.get("path", i - 1)["end"] <= F.get("path", i)["start"])
-    total = F.aggregate("path", F.lit(0).cast("long"), lambda a, x: a + x["weight"])
-    return paths.select("source", "vid", total.alias("dist"), (F.when(F.size("path") > 1, legal).otherwise(True) & (F.get("path", F.lit(0))["src"] == F.col("source")) & (F.element_at("path", -1)["dst"] == F.col("vid"))).alias("legal"))
+def _path_cost(p: algebra.PathProblem, graph: str) -> Query:
+    def q(spark: SparkSession, d: str) -> DataFrame:
+        s = graphs.smallest_source(GRAPHS[graph](spark, d))
+        paths = engine_of(spark, d, graph).paths(p, [s]).filter(F.col("vid") != F.col("source"))
+        legal = F.forall(F.sequence(F.lit(1), F.size("path") - 1), lambda i: (F.get("path", i - 1)["end"] <= F.get("path", i)["start"]) & (F.get("path", i - 1)["dst"] == F.get("path", i)["src"]))
+        first, last = F.get("path", F.lit(0)), F.element_at("path", -1)
+        total = {"shortest": F.aggregate("path", F.lit(0).cast("long"), lambda a, x: a + x["weight"]), "fastest": last["end"] - first["start"]}[p.name]
+        return paths.select("source", "vid", total.alias(p.column), (F.when(F.size("path") > 1, legal).otherwise(True) & (first["src"] == F.col("source")) & (last["dst"] == F.col("vid"))).alias("legal"))
+
+    return q
 
 
-add("q_path_cost_trade", _path_cost, f"SELECT *, true AS legal FROM ({oracle.answers('trade', 'shortest')})")
+for p in (SHORTEST, FASTEST):
+    add(f"q_path_{p.name}_trade", _path_cost(p, "trade"), f"SELECT *, true AS legal FROM ({oracle.answers('trade', p.name)})")
+add("q_path_cost_trade_one_task", lambda spark, d: (lambda e, s: apps.shortest_paths(legs.of_edges(e), [s]).filter(F.col("vid") != F.col("source")).select("source", "vid", "dist"))(*edges_of(spark, d, "trade")), oracle.answers("trade", "shortest"))
 
 
 def _counters(spark: SparkSession, d: str) -> DataFrame:
-    """Work of the methods for shortest paths on one window of hub."""
-    e, s = edges_of(spark, d, "hub")
+    """Work of the methods for shortest paths on web."""
+    e, s = edges_of(spark, d, "web")
     ways, dag, big = legs.of_edges(e), condense.condense(e).edges, condense.expand(e).edges
     parts = {
         "scan": kernel.counted(dag, SHORTEST, [s], "run_dag"),
         "scan_expanded": kernel.counted(big, SHORTEST, [s], "run_dag"),
+        "scan_edges": kernel.counted(ways, SHORTEST, [s]),
+        "scan_parallel": levels.counted(dag, SHORTEST, [s]),
         "time_list": timelist.counted(ways, SHORTEST, s),
+        "bfs_reach": dag_search.counted(big, "bfs_reach", s),
         "dijkstra": dag_search.counted(big, "dijkstra", s),
+        "astar": dag_search.counted(big, "astar", s),
         "astar_condensed": dag_search.counted(dag, "astar", s),
         "bellman_ford": dag_search.counted(dag, "bellman_ford", s),
         "grid": engines.counted(dag, s).select("metric", F.col("value").cast("long").alias("value")),
@@ -296,30 +333,24 @@ def _counters(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-add("q_update_counts_hub", _counters)
+add("q_update_counts_web", _counters)
 
 
 def _single_update(spark: SparkSession, d: str) -> DataFrame:
-    """What one edge (b, c, 3, 4) costs by each method: label pairs, list entries, chain edges, one update."""
-    e = graphs.figure(spark, "chain")
-    rows = [("scan", 1), ("naive", 2 * 2), ("time_list", 1)]
-    inst = condense.instances(e).filter("vid = 2").count()
-    return spark.createDataFrame([*rows, ("classical", inst + 1)], "method string, updates long")
+    """What the edge (b, c, 3, 4) of the small chain costs by each method: counters of runs with the edge less those of runs without it."""
+    whole = graphs.figure(spark, "chain")
+    # both runs keep the two other edges, and b can be left at 2 and 3, c at 4 and 5, as by static label lists
+    return measure.edge_cost(whole, (2, 3, 3, 4, 1), 1)
 
 
 add("q_single_update_fig", _single_update)
 
 
 def _io_model(spark: SparkSession, d: str) -> DataFrame:
-    """Seconds that the model predicts with measured rounds and active shares, at fixed speeds."""
-    e, s = edges_of(spark, d, "hub")
-    dag = condense.condense(e).edges.persist()
-    n = float(dag.count())
-    rows = [("scan", m, measure.io_seconds("scan", n, 1e7, 5e7, model=m)) for m in ("printed", "overlap")]
-    for name, budget in (("grid", 0.0), ("abstraction", 0.1)):
-        c = {r["metric"]: r["value"] for r in engines.counted(dag, s, 4, budget).collect()}
-        rows.append((name, "printed", measure.io_seconds(name, n, 1e7, 5e7, c["iterations"], c["active_share"], 16)))
-    return spark.createDataFrame(rows, "engine string, model string, seconds double")
+    """Seconds that the model predicts with measured rounds and active shares and measured speeds of disk and scan, beside the time taken."""
+    e, s = edges_of(spark, d, "web")
+    dag = storage.saved(condense.condense(e).edges)
+    return measure.io_compared(dag, s)
 
 
 add("q_io_model", _io_model)
@@ -328,14 +359,14 @@ add("q_complexity_table", lambda spark, d: measure.complexity_table(spark))
 
 def _stream(spark: SparkSession, d: str) -> DataFrame:
     """Events replayed in four micro-batches; the last state answers like a scan of all."""
-    e, s = edges_of(spark, d, "events", None)
+    e, s = edges_of(spark, d, "events")
     return others(scan_stream(spark, e, SHORTEST, [s]).answers(), SHORTEST)
 
 
-add("q_stream_shortest_events", _stream, oracle.answers("events", "shortest", window=None))
+add("q_stream_shortest_events", _stream, oracle.answers("events", "shortest"))
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Shortest paths on trade: condense, cut into time blocks, scan block by block."""
     e, s = edges_of(spark, sf_dir, "trade")
-    return others(Engine.transform(e, 2).answers(SHORTEST, [s], WINDOWS["trade"], "blocks"), SHORTEST)
+    return others(Engine.transform(e, 2).answers(SHORTEST, [s], None, "blocks"), SHORTEST)

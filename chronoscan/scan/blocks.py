@@ -1,7 +1,7 @@
 """Out-of-core scans: time blocks in order, each read once, the vertex state carried on as a table.
 
 State after a block holds one matured label for each (source, vid) and the arrivals that are still to come. The next block
-is read ahead by a thread while one is computed.
+is read ahead by a thread while one is computed. The number of blocks follows from the bytes that one may hold.
 """
 
 from __future__ import annotations
@@ -13,10 +13,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..algebra import PathProblem
-from ..storage import folder, saved
+from ..storage import dropped, folder, saved
 from . import rounds
 from .legs import windowed
 
+#: Bytes of a leg in memory; the most that a block may hold; legs of a block that one range of a timeline holds.
+LEG_BYTES, BLOCK_BYTES, PART_EDGES = 64, 64 << 30, 4_000_000
+
 
 @dataclass(frozen=True)
 class Layout:
@@ -38,87 +41,109 @@ class Layout:
         return [b for b in self.manifest if b["max_start"] >= window[0] and b["min_end"] <= window[1]]
 
 
-def cuts(legs: DataFrame, blocks: int, buckets: int = 4096) -> list[int]:
-    """Departure keys at which blocks 1, 2, ... begin: a histogram of `buckets` equal widths is cut evenly."""
-    low, high, n = legs.agg(F.min("dep"), F.max("dep"), F.count("*")).first()
-    if not n or blocks <= 1:
+def planned(edges: int, block_bytes: int = BLOCK_BYTES) -> int:
+    """How many blocks hold `edges` legs if none is to be larger than `block_bytes` in memory."""
+    return max(1, -(-edges * LEG_BYTES // block_bytes))
+
+
+def cuts(legs: DataFrame, blocks: int) -> list[int]:
+    """Departure keys at which blocks 1, 2, ... begin: quantiles of the legs, so one far-off key makes no large block."""
+    if blocks <= 1:
         return []
-    width = max(1, -(-(high - low + 1) // buckets))
-    rows = legs.groupBy(F.expr(f"(dep - {low}) div {width}").alias("bucket")).count().orderBy("bucket").collect()  # `buckets` rows at most
-    out, seen = [], 0
-    for r in rows:
-        if seen >= n * (len(out) + 1) / blocks:
-            out.append(low + r["bucket"] * width)
-        seen += r["count"]
-    return out
-
-
-def write(legs: DataFrame, blocks: int, path: str | None = None) -> Layout:
-    """Cut by departure key, ordered within each block; equal keys are never split."""
+    shares = [i / blocks for i in range(1, blocks)]
+    found, low = legs.agg(F.percentile_approx("dep", shares, 100 * blocks), F.min("dep")).first()
+    return sorted({c for c in found or [] if c > low})
+
+
+def write(legs: DataFrame, blocks: int | None = None, path: str | None = None, block_bytes: int = BLOCK_BYTES) -> Layout:
+    """Cut by departure key, ordered within each block; equal keys are never split. Blocks are sized to memory unless their number is given."""
     spark = legs.sparkSession
     path = path or folder(spark)
-    legs = saved(legs)  # the histogram, the ranges and the blocks read it in turn
-    starts = cuts(legs, blocks)
+    legs = saved(legs)  # the quantiles, the ranges and the blocks read it in turn
+    starts = cuts(legs, planned(legs.count(), block_bytes) if blocks is None else blocks)
     block = F.size(F.filter(F.array(*[F.lit(c).cast("long") for c in starts]), lambda c: c <= F.col("dep"))) if starts else F.lit(0)
     placed = legs.withColumn("block_id", block)
     placed.repartitionByRange("block_id", "dep", "src").sortWithinPartitions("block_id", "dep", "src").write.partitionBy("block_id").parquet(path)
+    dropped(legs)
     back = spark.read.schema(Layout.schema).parquet(path)
-    stats = back.groupBy("block_id").agg(F.min("dep").alias("min_dep"), F.max("dep").alias("max_dep"), F.min("start").alias("min_start"), F.max("start").alias("max_start"), F.min("end").alias("min_end"), F.max("end").alias("max_end"), F.min(F.col("end") - F.col("start")).alias("min_duration"), F.count("*").alias("edges"))
+    stats = back.groupBy("block_id").agg(F.min("dep").alias("min_dep"), F.max("dep").alias("max_dep"), F.min("start").alias("min_start"), F.max("start").alias("max_start"), F.min("end").alias("min_end"), F.max("end").alias("max_end"), F.min(F.col("end") - F.col("start")).alias("min_duration"), F.min("weight").alias("min_weight"), F.count("*").alias("edges"))
     return Layout(spark, path, tuple(r.asDict() for r in stats.orderBy("block_id").collect()))
 
 
 def scan(layout: Layout, p: PathProblem, sources: list[int], window: tuple[int, int] | None = None, targets: set[int] | None = None) -> tuple[DataFrame, dict[str, int]]:
-    """((source, vid, answer), counters). With `targets`, reach and earliest stop once no block can change their answers."""
+    """((source, vid, answer), counters). With `targets`, blocks that cannot change their answers are not read.
+
+    State and answers are one saved table each, rewritten block by block, so plans do not grow with the number of blocks.
+    """
     spark = layout.spark
     table = rounds.source_table(spark, sources, p.best == "or")
     todo = layout.touched(window)
+    if targets and todo:
+        todo = [b for b in todo if b["block_id"] <= last_into(layout, targets, window)]
     count = {"blocks": 0, "rounds": 0, "edges": 0}
-    state, results = None, []
+    state = out = None
     with ThreadPoolExecutor(1) as ahead:
 
         def load(b: dict):
-            legs = windowed(layout.legs(b["block_id"], b["block_id"]), window).drop("block_id").persist()
+            legs = windowed(layout.legs(b["block_id"], b["block_id"]), window).select(*rounds.leg_columns(p)).persist()
             return legs, ahead.submit(legs.count)
 
         coming = load(todo[0]) if todo else None
         for i, b in enumerate(todo):
             (legs, ready), coming = coming, load(todo[i + 1]) if i + 1 < len(todo) else None
-            count["edges"] += ready.result()
+            edges = ready.result()
+            count["edges"] += edges
             end = todo[i + 1]["min_dep"] if i + 1 < len(todo) else None
-            first = rounds.departures(legs, p, table)
-            fresh = saved(first if state is None else rounds.merged(state, first, p))
-            known, n = rounds.fixpoint(legs, fresh, fresh, p)
+            inside = rounds.Cuts.between(b["min_dep"], b["max_dep"], 1 + edges // PART_EDGES)
+            fresh = saved(rounds.merged([x for x in (state, rounds.departures(legs, p, table)) if x is not None], p))
+            known, n = rounds.fixpoint(legs, fresh, fresh, p, cuts=inside)
             legs.unpersist()
             count["blocks"] += 1
             count["rounds"] += n
-            results.append(rounds.answers(known, p))
+            was, now = (out, state), rounds.answers(known, p)
+            out = saved(now if out is None else folded(out.unionByName(now), p))
             state = carried(known, end, p)
-            if targets and p.name in ("reach", "earliest") and end is not None and settled(results, targets, p, end, len(sources)):
+            dropped(*was, *((fresh, known) if known is not fresh else (known,)))
+            if targets and end is not None and settled(out, state, targets, p, end, todo[i + 1 :], sources):
+                if coming:
+                    coming[1].result()
+                    coming[0].unpersist()
                 break
-    if not results:
+    if out is None:
         return spark.createDataFrame([], f"source long, vid long, {p.column} long"), count
-    out = results[0]
-    for r in results[1:]:
-        out = out.unionByName(r)
-    return out.groupBy("source", "vid").agg(rounds.AGGREGATES[p.answer_best](p.column).alias(p.column)), count
+    return out, count
+
+
+def folded(answers: DataFrame, p: PathProblem) -> DataFrame:
+    return answers.groupBy("source", "vid").agg(rounds.AGGREGATES[p.answer_best](p.column).alias(p.column))
 
 
 def carried(known: DataFrame, end: int | None, p: PathProblem) -> DataFrame | None:
-    """State for the blocks from departure key `end` on."""
+    """State for the blocks from departure key `end` on: one matured label a vertex, and what is still to come."""
     if end is None:
         return None
     key = F.when(F.col("key") < end, F.lit(end)).otherwise(F.col("key"))
-    return known.filter("key IS NOT NULL").withColumn("key", key).groupBy("source", "vid", "key").agg(rounds.AGGREGATES[p.best]("label").alias("label"), rounds.AGGREGATES[p.answer_best]("value").alias("value"))
-
-
-def settled(results: list[DataFrame], targets: set[int], p: PathProblem, end: int, queries: int) -> bool:
-    found = results[-1]
-    for r in results[:-1]:
-        found = found.unionByName(r)
-    hits = found.filter(F.col("vid").isin(list(targets))).groupBy("source", "vid").agg(F.min(p.column).alias("x"))
-    if p.name == "earliest":
-        hits = hits.filter(F.col("x") <= end)
-    return hits.count() >= queries * len(targets)
+    return saved(rounds.best_of(known.filter("key IS NOT NULL").withColumn("key", key), p))
+
+
+def last_into(layout: Layout, targets: set[int], window: tuple[int, int] | None) -> int:
+    """The last block with a leg into a target; none behind it can change an answer."""
+    into = windowed(layout.legs(), window).filter(F.col("dst").isin(list(targets)))
+    last = into.agg(F.max("block_id")).first()[0]
+    return -1 if last is None else last
+
+
+def settled(out: DataFrame, state: DataFrame, targets: set[int], p: PathProblem, end: int, later: list[dict], sources: list[int]) -> bool:
+    """Whether no later block can improve any target: by its arrival, its duration, or the least that a further leg must cost."""
+    hits = out.filter(F.col("vid").isin(list(targets))).agg(F.count("*"), F.max(p.column)).first()
+    if hits[0] < len(sources) * len(targets):
+        return False
+    if p.name in ("reach", "earliest", "fastest"):
+        return {"reach": True, "earliest": hits[1] <= end, "fastest": hits[1] <= min(b["min_duration"] for b in later)}[p.name]
+    if p.name == "shortest":  # a further leg starts from a label that is known, or anew from the source with 0
+        least, step = state.agg(F.min("label")).first()[0], min(b["min_weight"] for b in later)
+        return step >= 0 and hits[1] <= min(0 if least is None else least, 0) + step
+    return False
 
 
 def csr(legs: DataFrame) -> DataFrame:

@@ -40,7 +40,8 @@ def antichains(dag_edges: DataFrame, limit: int = 100_000) -> DataFrame:
 
 def peel(p: PathProblem, t: pa.Table, sources: Sequence[int]) -> tuple[np.ndarray, np.ndarray, dict[str, int]]:
     """Peeling by in-degree with vector steps; counts degree updates beside edge updates."""
-    src, src_h, dst, dst_h, start, end, weight, virtual = columns(t, ("src", "src_h", "dst", "dst_h", "start", "end", "weight", "is_virtual"))
+    src, src_h, dst, dst_h, virtual = columns(t, ("src", "src_h", "dst", "dst_h", "is_virtual"))
+    every = EdgeColumns(**{n: x[:, None] for n, x in zip(p.reads, columns(t, p.reads), strict=True)}, shape=np.zeros((len(src), 1), np.int8))
     nodes, inverse = np.unique(np.stack([np.concatenate([src, dst]), np.concatenate([src_h, dst_h])], axis=1), axis=0, return_inverse=True)
     inverse = inverse.ravel()
     s, d = inverse[: len(src)], inverse[len(src) :]
@@ -61,7 +62,7 @@ def peel(p: PathProblem, t: pa.Table, sources: Sequence[int]) -> tuple[np.ndarra
             break
         count["levels"] += 1
         wait = virtual[i].astype(bool)[:, None]
-        e = EdgeColumns(start[i, None], end[i, None], weight[i, None])
+        e = every.at(i)
         now = label[s[i]]
         now = np.where((src[i, None] == wanted) & ~wait, pick(now, p.source(e)), now)
         good = now != p.absent
@@ -76,5 +77,15 @@ def peel(p: PathProblem, t: pa.Table, sources: Sequence[int]) -> tuple[np.ndarra
     return vids, answer, count
 
 
+def counted(dag_edges: DataFrame, p: PathProblem, sources: Sequence[int]) -> DataFrame:
+    """(metric, value): levels, edge updates, and the degree updates that peeling costs beside them."""
+
+    def one(t: pa.Table, q: Sequence[int]) -> pa.Table:
+        c = peel(p, t, q)[2]
+        return pa.table({"metric": list(c), "value": [int(x) for x in c.values()]})
+
+    return per_batch(dag_edges, sources, one, "metric string, value long")
+
+
 def level_scan(dag_edges: DataFrame, p: PathProblem, sources: Sequence[int]) -> DataFrame:
     return per_batch(dag_edges, sources, lambda t, q: answer_table(p, *peel(p, t, q)[:2], q), f"source long, vid long, {p.column} long")

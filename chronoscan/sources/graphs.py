@@ -11,8 +11,8 @@ from pyspark.sql import types as T
 EDGE = T.StructType([T.StructField(n, T.LongType()) for n in ("src", "dst", "start", "end", "weight")])
 COLUMNS = tuple(EDGE.names)
 
-#: Closed window [lo, hi] that queries of a graph use: an edge counts if lo <= start and end <= hi.
-WINDOWS: dict[str, tuple[int, int] | None] = {"hub": (1500, 1530), "trade": (1500, 1800), "events": (1704067200000000, 1704067200000000 + 30 * 86400 * 1000000), "part": (0, 200), "web": None}
+#: Closed windows [lo, hi] of the queries that ask for one: an edge counts if lo <= start and end <= hi. All others take whole graphs.
+WINDOWS: dict[str, tuple[int, int]] = {"hub": (1500, 1530), "trade": (1500, 1800), "events": (1704067200000000, 1704067200000000 + 7 * 86400 * 1000000), "part": (0, 200), "web": (300, 500)}
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -28,7 +28,7 @@ def brute(edges, source, name, transfer=0):
     def go(path):
         last = path[-1]
         start, end = path[0][2], last[3]
-        value = {"reach": 0, "earliest": end, "fastest": end - start, "shortest": sum(e[4] for e in path), "minhops": len(path), "widest": -min(e[4] for e in path), "latest": -start}[name]
+        value = {"reach": 0, "earliest": end, "fastest": end - start, "shortest": sum(e[4] for e in path), "minhops": len(path), "widest": -min(e[4] for e in path), "latest": -start, "reliable": -chance(path)}[name]
         best[last[1]] = min(best.get(last[1], value), value)
         for e in edges:
             if e[0] == last[1] and last[3] + transfer <= e[2]:
@@ -37,7 +37,15 @@ def brute(edges, source, name, transfer=0):
     for e in edges:
         if e[0] == source:
             go([e])
-    return {v: -x if name in ("widest", "latest") else x for v, x in best.items()}
+    return {v: -x if name in ("widest", "latest", "reliable") else x for v, x in best.items()}
+
+
+def chance(path):
+    """Millionths that are left after each edge takes its share."""
+    left = 1_000_000
+    for e in path:
+        left = left * e[4] // (1 + e[4])
+    return left
 
 
 def table(edges, transfer=0):
@@ -73,7 +81,7 @@ def collected(df, p):
     return {r["vid"]: r[p.column] for r in df.collect()}
 
 
-@pytest.mark.parametrize("name", ["reach", "earliest", "fastest", "shortest", "minhops", "widest", "latest"])
+@pytest.mark.parametrize("name", sorted(PROBLEMS))
 def test_all_ways_agree(spark, name):
     p, e = PROBLEMS[name], random_edges(5, 14)
     want = brute(e, 0, name)
@@ -144,6 +152,72 @@ def test_blocks_do_not_change_answers(spark):
         assert count["edges"] == 120
 
 
+def test_one_far_off_date_makes_no_large_block(spark):
+    e = [(i % 7, (i + 1) % 7, i, i + 1, 1) for i in range(400)] + [(0, 1, 10**12, 10**12 + 1, 1)]
+    layout = blocks.write(legs.of_edges(spark.createDataFrame(e, graphs.EDGE)), 4)
+    assert max(b["edges"] for b in layout.manifest) <= 120
+    assert blocks.planned(10**12) == 932 and blocks.planned(10) == 1
+
+
+def test_plans_do_not_grow_with_blocks(spark):
+    df = spark.createDataFrame(random_edges(22, 90, 9), graphs.EDGE)
+    plans = [len(inspect.text(blocks.scan(blocks.write(legs.of_edges(df), k), SHORTEST, [0])[0])) for k in (2, 8)]
+    assert plans[1] < 1.2 * plans[0]
+
+
+def test_ranges_of_busy_timelines(spark):
+    """Timelines cut in ranges give the same nodes and labels as whole ones."""
+    df = spark.createDataFrame(random_edges(23, 150, 3), graphs.EDGE)
+    for strict in (False, True):
+        assert verify.different_answers(condense.assigned(df, strict, parts=5), condense.assigned(df, strict)).count() == 0
+    for p in (SHORTEST, FASTEST, algebra.WIDEST):
+        a, _ = rounds.hop_rounds(legs.of_edges(df), p, [0, 1], parts=4)
+        b, _ = rounds.hop_rounds(legs.of_edges(df), p, [0, 1])
+        assert verify.different_answers(rounds.answers(a, p), rounds.answers(b, p)).count() == 0
+
+
+def test_choice_at_scale(spark):
+    """However few the vertices, a large graph is scanned in blocks."""
+    small = Engine.transform(graphs.figure(spark, "chain"), 1)
+    assert small.choose(None, SHORTEST) == "sequential"
+    manifest = ({**small.layout.manifest[0], "edges": 10**12},)
+    large = Engine(blocks.Layout(spark, small.layout.path, manifest), small.dag, 25)
+    assert all(large.choose(None, p) == "blocks" for p in PROBLEMS.values())
+
+
+def test_pairs_stop_early(spark):
+    """No block is read behind the last leg into the target, nor when no later leg can be better."""
+    e = [(0, 1, 0, 1, 5), (1, 2, 2, 3, 5), *((0, 3, 10 * i, 10 * i + 4, 20) for i in range(1, 40)), (3, 2, 395, 399, 30)]
+    layout = blocks.write(legs.of_edges(spark.createDataFrame(e, graphs.EDGE)), 8)
+    for p, v, want in ((SHORTEST, 1, 5), (FASTEST, 2, 3), (SHORTEST, 2, 10)):
+        got, count = blocks.scan(layout, p, [0], None, {v})
+        assert got.filter(f"vid = {v}").first()[p.column] == want
+        assert count["blocks"] < 8
+
+
+def test_min_transfer(spark):
+    e = random_edges(29, 14)
+    for wait in (0, 1, 2):
+        got = Engine.transform(spark.createDataFrame(e, graphs.EDGE), 2, min_transfer=wait).answers(SHORTEST, [0], None, "blocks")
+        assert collected(got, SHORTEST) == brute(e, 0, "shortest", wait)
+
+
+@pytest.mark.parametrize("name", ["shortest", "fastest", "widest", "minhops"])
+def test_witness_paths(spark, name):
+    """Each path is legal, starts and ends where it should and is worth what the answer says."""
+    p, e = PROBLEMS[name], random_edges(31, 40)
+    engine = Engine.transform(spark.createDataFrame(e, graphs.EDGE), 2)
+    want = brute(e, 0, name)
+    rows = engine.paths(p, [0]).collect()
+    assert {r["vid"]: r[p.column] for r in rows} == want
+    for r in rows:
+        path = [tuple(x) for x in r["path"]]
+        assert all(x in e for x in path) and path[0][0] == 0 and path[-1][1] == r["vid"]
+        assert all(a[1] == b[0] and a[3] <= b[2] for a, b in zip(path, path[1:], strict=False))
+        worth = {"shortest": sum(x[4] for x in path), "fastest": path[-1][3] - path[0][2], "widest": min(x[4] for x in path), "minhops": len(path)}[name]
+        assert worth == r[p.column]
+
+
 def test_bits(spark):
     e = random_edges(2, 20)
     got = {r["vid"]: r["mask"] for r in reach_bits(legs.of_edges(spark.createDataFrame(e, graphs.EDGE)), [0, 1, 2]).collect()}
@@ -197,9 +271,10 @@ def test_plans(spark):
     e = graphs.trade(spark, DATA)
     plan = condense.relabeled(e)
     assert inspect.warnings(plan) == []
-    reach = graphs.windowed(graphs.hub(spark, DATA), (1500, 1530)).select("src", "dst")
-    assert all("l_tax" not in c for c in inspect.scanned_columns(reach))
     layout = blocks.write(legs.of_edges(e), 4)
+    first = rounds.departures(layout.legs(), REACH, rounds.source_table(spark, [1]))
+    read = [c for c in inspect.scanned_columns(rounds.onward(layout.legs(), first, REACH)) if "dep" in c]
+    assert read and all("weight" not in c and "start" not in c and "end" not in c for c in read)
     assert "PartitionFilters: [isnotnull(block_id" in inspect.text(layout.legs(1, 1))
 
 

@@ -38,6 +38,59 @@ def test_late_edges_are_set_aside_and_batches_repeat(spark):
     assert verify.different_answers(labels.answers(), want).count() == 0
 
 
+def test_a_restarted_stream_goes_on(spark):
+    """A new object at the same folder answers as one that was never stopped, and sets aside the same late edges."""
+    e = sample(spark)
+    first = ingest.LabelStream(spark, SHORTEST, [0])
+    first.ingest(e.filter("start < 20"), 0)
+    again = ingest.LabelStream(spark, SHORTEST, [0], path=first.path)
+    assert again.last()[0] == 0
+    again.ingest(e.filter("start >= 20").unionByName(e.filter("start = 0").limit(1)), 1)
+    want = kernel.sequential(legs.of_edges(e), SHORTEST, [0])
+    assert verify.different_answers(ingest.LabelStream(spark, SHORTEST, [0], path=first.path).answers(), want).count() == 0
+    assert again.late().filter("start > 0").count() == 0
+
+
+def test_a_restarted_query_goes_on(spark):
+    """The same with Spark's own checkpoint: the query stops after some batches and starts anew with a new object."""
+    e = sample(spark)
+    stream, point = replay.as_stream(e, 4), folder(spark)
+    path = ""
+    for _ in range(3):
+        labels = ingest.LabelStream(spark, SHORTEST, [0], path=path)
+        path = labels.path
+        seen = []
+
+        def step(batch, batch_id, labels=labels, seen=seen):
+            if len(seen) == 2:
+                raise RuntimeError("stopped")
+            seen.append(batch_id)
+            labels.ingest(batch, batch_id)
+
+        try:
+            stream.writeStream.foreachBatch(step).option("checkpointLocation", point).trigger(availableNow=True).start().awaitTermination()
+            break
+        except Exception as stop:
+            assert "stopped" in str(stop)
+    want = kernel.sequential(legs.of_edges(e), SHORTEST, [0])
+    assert verify.different_answers(ingest.LabelStream(spark, SHORTEST, [0], path=path).answers(), want).count() == 0
+
+
+def test_stream_joins_and_repeats(spark):
+    hour = 3_600_000_000
+    rows = [(1, 2, 0, hour, 5), (2, 3, hour + 10, 2 * hour, 6), (2, 4, 3 * hour, 4 * hour, 7), (1, 2, 0, hour, 5)]
+    e = spark.createDataFrame(rows, graphs.EDGE)
+    names = spark.createDataFrame([(1, "a"), (2, "b")], "vid long, name string")
+
+    def run(df, name):
+        df.writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", folder(spark)).trigger(availableNow=True).start().awaitTermination()
+        return [tuple(r) for r in spark.table(name).collect()]
+
+    assert len(run(ingest.deduplicated(replay.as_stream(e, 1), "10 hours"), "once_out")) == 3
+    assert sorted(r[-1] for r in run(ingest.with_static(replay.as_stream(e, 2), names), "static_out")) == ["a", "a", "b", "b"]
+    assert set(run(ingest.transfers(replay.as_stream(e, 1), "1 HOUR", "10 hours"), "transfer_out")) == {(1, 2, 3, hour, hour + 10)}
+
+
 def test_hyper_nodes_of_a_stream(spark):
     e = sample(spark)
     out = folder(spark)
