@@ -33,8 +33,10 @@ from .positional_index import sized
 CLASSES, MOST_CLASSES, WORDS_A_CLASS = 1 << 16, 1 << 20, 1 << 14
 #: Places up to which they are broadcast to fetch their lines.
 BROADCAST_PLACES = 1_000_000
+#: Posts of settled entries up to which they are broadcast to the open ones.
+BROADCAST_POSTS = 1_000_000
 #: Earlier entries of a list that the first round looks at, beside the earliest. Entries that one part of a list may hold.
-LOOK_BACK, PART_ENTRIES = 4, 1_000_000
+LOOK_BACK, PART_ENTRIES = 24, 1_000_000
 
 
 def lines(docs: DataFrame) -> DataFrame:
@@ -63,8 +65,8 @@ def entries_of(all_lines: DataFrame, counts: Column, classes: int, percent: int)
     Only this prefix is shuffled.
     """
     ranked = F.sort_array(F.transform("tokens", lambda t: F.get(counts, t.bitwiseAND(classes - 1)) + t))
-    chosen = lambda k, t: t.bitwiseAND(1 << 19).cast("long") if k else F.lit(1 << 19).cast("long") - t.bitwiseAND(1 << 19)
-    half = lambda k: F.aggregate("tokens", F.lit(0).cast("long"), lambda a, t: a.bitwiseXOR(F.call_function("shiftleft", F.shiftright(chosen(k, t), 19), F.shiftright(t, 20))))
+    bits = [F.lit([1 << i if i < 63 else -(1 << 63) for i in range(64)] + [0] * 64).cast("array<bigint>"), F.lit([0] * 64 + [1 << i if i < 63 else -(1 << 63) for i in range(64)]).cast("array<bigint>")]
+    half = lambda k: F.aggregate("tokens", F.lit(0).cast("long"), lambda a, t: a.bitwiseXOR(F.get(bits[k], t.bitwiseAND(127))))
     rare = F.transform(F.slice(ranked, F.lit(1), prefix(F.col("n"), percent)), lambda x: x.bitwiseAND(0x7FFFFFFF).cast("int"))
     each = all_lines.select("name", F.struct("doc_id", "line_no").alias("place"), "n", half(0).alias("sa"), half(1).alias("sb"), rare.alias("rare"))
     one = each.groupBy("name").agg(F.min("place").alias("place"), F.first("n").alias("n"), F.first("sa").alias("sa"), F.first("sb").alias("sb"), F.first("rare").alias("rare"))
@@ -132,7 +134,7 @@ def looked_back(entries: DataFrame, percent: int) -> DataFrame:
     order = Window.partitionBy("word", "part").orderBy("doc", "line")
     one = F.struct("doc", "line", "n", "sa", "sb")
     seen = [F.first(one).over(order), *(F.lag(one, k).over(order) for k in range(1, LOOK_BACK + 1))]
-    near = last.select("doc", "line", "n", "sa", "sb", F.array(*seen).alias("seen")).select("doc", "line", "n", "sa", "sb", F.explode("seen").alias("x")).filter("x IS NOT NULL")
+    near = last.select("doc", "line", "n", "sa", "sb", F.array(*seen).alias("seen")).select("doc", "line", "n", "sa", "sb", F.explode("seen").alias("x"))
     ahead = (F.col("x.line") != F.col("line")) | ~F.col("x.doc").eqNullSafe(F.col("doc"))
     fits = may_match(F.col("n"), F.col("x.n"), F.least("n", "x.n"), differing("", "x."), percent)
     return near.filter(ahead & fits).select(F.col("x.doc").alias("a_doc"), F.col("x.line").alias("a_line"), F.col("doc").alias("b_doc"), F.col("line").alias("b_line")).distinct()
@@ -147,12 +149,12 @@ def marked_open(entries: DataFrame, settled: DataFrame) -> DataFrame:
 def met(marked: DataFrame, percent: int) -> DataFrame:
     """Pairs of an entry and an earlier one that meet in their prefixes and pass all filters; the later one is open."""
     posts = lambda which: marked.filter(which).select("doc", "line", "n", "sa", "sb", F.posexplode("rare").alias("pos", "word"))
-    later = posts("open")  # its exchange serves both joins
+    later = posts("open")  # one exchange for both sides of the join of open entries
     left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
     fits = may_match(F.col("a.n"), F.col("b.n"), left, differing("a.", "b."), percent)
     ends = [F.col("a.doc").alias("a_doc"), F.col("a.line").alias("a_line"), F.col("b.doc").alias("b_doc"), F.col("b.line").alias("b_line")]
     meet = lambda a: a.alias("a").join(later.alias("b"), (F.col("a.word") == F.col("b.word")) & before("a", "b") & fits).select(*ends)
-    return meet(later).unionByName(meet(posts("NOT open"))).distinct()
+    return meet(later).unionByName(meet(sized(posts("NOT open"), BROADCAST_POSTS))).distinct()
 
 
 def removed_lines(docs: DataFrame, percent: int = 80) -> DataFrame:
