@@ -44,10 +44,10 @@ def scratch_folder(spark: SparkSession) -> str:
     return f"{root.rstrip('/')}/{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame) -> DataFrame:
+def written(df: DataFrame, dictionary: bool = True) -> DataFrame:
     """Write to the shared folder and read back: the plan is cut, and a lost executor costs a reread, not a rerun."""
     path = scratch_folder(df.sparkSession)
-    df.write.parquet(path)
+    df.write.option("parquet.enable.dictionary", str(dictionary).lower()).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

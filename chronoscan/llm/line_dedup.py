@@ -35,8 +35,9 @@ CLASSES, MOST_CLASSES, WORDS_A_CLASS = 1 << 16, 1 << 20, 1 << 14
 BROADCAST_PLACES = 1_000_000
 #: Posts of settled entries up to which they are broadcast to the open ones.
 BROADCAST_POSTS = 1_000_000
-#: Earlier entries of a list that the first round looks at, beside the earliest. Entries that one part of a list may hold.
-LOOK_BACK, PART_ENTRIES = 24, 1_000_000
+#: Earlier entries of a list that the first round looks at, beside the earliest; how many of them it verifies. Entries that
+#: one part of a list may hold.
+LOOK_BACK, CLOSEST, PART_ENTRIES = 24, 3, 1_000_000
 
 
 def lines(docs: DataFrame) -> DataFrame:
@@ -78,18 +79,14 @@ def prefix(n: Column, percent: int) -> Column:
     return F.floor(n * (100 - percent) / 100 + 1e-9).cast("int") + 1
 
 
-def least_overlap(n: Column, m: Column, percent: int) -> Column:
-    """Common words that two sets of n and m words need."""
-    return F.ceil((percent * (n + m)) / F.lit(100.0 + percent) - 1e-9)
-
-
 def may_match(n: Column, m: Column, left: Column, differ: Column, percent: int) -> Column:
     """Filters on sets of n and m words, of which `left` are the most that can be shared from the meeting word on.
 
-    `differ` counts the sketch bits that differ: a bit is a parity of words, so at least as many words differ.
+    Sets that match share at least percent / (100 + percent) of their n + m words. `differ` counts the sketch bits that
+    differ: a bit is a parity of words, so at least as many words differ. Whole numbers only; the test that most pairs fail
+    comes first.
     """
-    need = least_overlap(n, m, percent)
-    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (left >= need) & (differ <= n + m - 2 * need)
+    return ((100 + percent) * differ <= (100 - percent) * (n + m)) & (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * left >= percent * (n + m))
 
 
 def differing(a: str, b: str) -> Column:
@@ -128,7 +125,7 @@ def verified(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
 
 
 def looked_back(entries: DataFrame, percent: int) -> DataFrame:
-    """Pairs of entries with the earliest and the last few before them in the list of their last prefix word."""
+    """Pairs of entries with the closest few, by sketch, of the earliest and the last before them in the list of their last prefix word."""
     parts = 1 + entries.count() // PART_ENTRIES
     last = entries.select("doc", "line", "n", "sa", "sb", F.element_at("rare", -1).alias("word"), F.pmod(F.xxhash64("doc"), F.lit(parts)).alias("part"))
     order = Window.partitionBy("word", "part").orderBy("doc", "line")
@@ -137,7 +134,9 @@ def looked_back(entries: DataFrame, percent: int) -> DataFrame:
     near = last.select("doc", "line", "n", "sa", "sb", F.array(*seen).alias("seen")).select("doc", "line", "n", "sa", "sb", F.explode("seen").alias("x"))
     ahead = (F.col("x.line") != F.col("line")) | ~F.col("x.doc").eqNullSafe(F.col("doc"))
     fits = may_match(F.col("n"), F.col("x.n"), F.least("n", "x.n"), differing("", "x."), percent)
-    return near.filter(ahead & fits).select(F.col("x.doc").alias("a_doc"), F.col("x.line").alias("a_line"), F.col("doc").alias("b_doc"), F.col("line").alias("b_line")).distinct()
+    found = near.filter(fits & ahead).select(F.col("x.doc").alias("a_doc"), F.col("x.line").alias("a_line"), F.col("doc").alias("b_doc"), F.col("line").alias("b_line"), differing("", "x.").alias("differ")).distinct()
+    closest = F.row_number().over(Window.partitionBy("b_doc", "b_line").orderBy("differ", "a_doc", "a_line"))
+    return found.withColumn("k", closest).filter(F.col("k") <= CLOSEST).drop("k", "differ")
 
 
 def marked_open(entries: DataFrame, settled: DataFrame) -> DataFrame:
@@ -153,23 +152,22 @@ def met(marked: DataFrame, percent: int) -> DataFrame:
     left = F.least(F.col("a.n") - F.col("a.pos"), F.col("b.n") - F.col("b.pos"))
     fits = may_match(F.col("a.n"), F.col("b.n"), left, differing("a.", "b."), percent)
     ends = [F.col("a.doc").alias("a_doc"), F.col("a.line").alias("a_line"), F.col("b.doc").alias("b_doc"), F.col("b.line").alias("b_line")]
-    meet = lambda a: a.alias("a").join(later.alias("b"), (F.col("a.word") == F.col("b.word")) & before("a", "b") & fits).select(*ends)
+    meet = lambda a: a.alias("a").join(later.alias("b"), (F.col("a.word") == F.col("b.word")) & fits & before("a", "b")).select(*ends)
     return meet(later).unionByName(meet(sized(posts("NOT open"), BROADCAST_POSTS))).distinct()
 
 
 def removed_lines(docs: DataFrame, percent: int = 80) -> DataFrame:
     """(doc_id, line_no) of the lines to remove."""
-    all_lines = written(lines(docs))
+    all_lines = written(lines(docs), dictionary=False)  # tokens do not repeat enough for one
     entries = written(entries_of(all_lines, *rarity(all_lines), percent))
     places = written(all_lines.select(F.col("doc_id").alias("doc"), F.col("line_no").alias("line")))
     dropped(all_lines)
     settled = verified(looked_back(entries, percent), docs, percent)
-    marked = written(marked_open(entries, settled))
-    dropped(entries)
+    marked = marked_open(entries, sized(settled, BROADCAST_PLACES))
     more = verified(met(marked, percent), docs, percent)
     firsts = marked.filter("open").select("doc", "line").alias("f").join(more.alias("s"), same_place("f", "s"), "left_anti")
     gone = written(places.alias("p").join(firsts.alias("k"), same_place("p", "k"), "left_anti").distinct().select(F.col("doc").alias("doc_id"), F.col("line").alias("line_no")))
-    dropped(marked, places, settled, more)
+    dropped(entries, places, settled, more)
     return gone
 
 
