@@ -1,4 +1,8 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line."""
+"""Headline workloads at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
+
+Seconds are a source: the scan answers 100 sampled sources in one pass over a graph, the classical methods fewer, a task a
+source. `transform_*`, `expand_*`, `step_*`, `partition_*` and `*_blocks_*` are seconds of the whole step.
+"""
 
 from __future__ import annotations
 
@@ -6,60 +10,62 @@ import json
 import os
 import sys
 import tempfile
-import time
 
 from pyspark.sql import SparkSession
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
-CPUS = os.environ.get("BENCH_CPUS", "8")
+CPUS = int(os.environ.get("BENCH_CPUS", "8"))
 
 
-def main() -> None:
+def session(cpus: int, shared: str) -> SparkSession:
     spark = (
-        SparkSession.builder.master(f"local[{CPUS}]")
+        SparkSession.builder.master(f"local[{cpus}]")
         .config("spark.sql.shuffle.partitions", "16")
         .config("spark.sql.session.timeZone", "UTC")
         .config("spark.ui.enabled", "false")
         .config("spark.ui.showConsoleProgress", "false")
         .config("spark.driver.memory", "10g")
-        .config("spark.checkpoint.dir", "file://" + tempfile.mkdtemp(prefix="bench-"))
+        .config("spark.checkpoint.dir", f"file://{shared}")
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    from chronoscan.algebra import FASTEST, REACH, SHORTEST
-    from chronoscan.baselines import dag_search, timelist
-    from chronoscan.engine import Engine
-    from chronoscan.scan import legs
-    from chronoscan.sources import graphs
+    return spark
 
-    took: dict[str, float] = {}
 
-    def timed(name, make):
-        began = time.perf_counter()
-        out = make()
-        if hasattr(out, "write"):
-            out.write.format("noop").mode("overwrite").save()
-        took[name] = round(time.perf_counter() - began, 3)
-        return out
+def main() -> None:
+    from chronoscan.algebra import REACH
+    from chronoscan.scan import legs, rounds
+    from chronoscan.sources import graphs
+    from chronoscan.workloads import Bench, Times, sources_of
 
-    derived: dict[str, float] = {}
-    for g in ("hub", "trade", "part"):
-        e = graphs.GRAPHS[g](spark, SF_DIR).persist()
-        n, s = e.count(), graphs.smallest_source(e)
-        engine = timed(f"transform_{g}", lambda e=e: Engine.transform(e, 4))
-        for p in (REACH, FASTEST, SHORTEST):
-            timed(f"scan_{p.name}_{g}", lambda p=p: engine.answers(p, [s]))
-        timed(f"topk_{g}", lambda: engine.top_k([s]))
-        timed(f"timelist_shortest_{g}", lambda e=e: timelist.run(legs.of_edges(e), SHORTEST, [s]))
-        if g == "trade":
-            timed(f"dijkstra_shortest_{g}", lambda: dag_search.run(engine.dag.edges, "dijkstra", [s]))
-            timed(f"scan_16_sources_{g}", lambda: engine.answers(SHORTEST, list(range(0, 32, 2))))
-            timed(f"blocks_window_{g}", lambda: engine.answers(SHORTEST, [s], graphs.WINDOWS["trade"], "blocks"))
-        derived[f"edges_per_s_{g}"] = round(n / took[f"scan_shortest_{g}"])
-        derived[f"speedup_over_timelist_{g}"] = round(took[f"timelist_shortest_{g}"] / took[f"scan_shortest_{g}"], 2)
-        e.unpersist()
-    print(json.dumps({"metric": "temporal path queries, total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "derived": derived, "sf": SF_DIR.rpartition("sf")[2]}))
+    shared = tempfile.mkdtemp(prefix="bench-")
+    times, derived = Times(), {}
+    spark = session(CPUS, shared)
+    spark.range(1000).repartition(4).count()  # starts what any first query starts
+    for name in ("web", "events", "part", "hub", "trade"):
+        b = Bench(name, graphs.GRAPHS[name](spark, SF_DIR), times)
+        sources = sources_of(b.edges, 100)
+        b.scan(sources)
+        b.time_list(sources[:8])
+        if name in ("web", "events", "part"):
+            b.classical(sources[:4])
+            b.astar(sources[:4])
+            b.ablation(sources)
+        if name in ("web", "part"):
+            derived |= b.out_of_core(sources[0], (1, 4))
+        if name == "trade":
+            b.steps()
+        derived |= b.derived()
+        b.close()
     spark.stop()
+    for n in (1, 4):  # the distributed scan with fewer threads
+        spark = session(n, shared)
+        ways = legs.of_edges(graphs.GRAPHS["part"](spark, SF_DIR)).persist()
+        ways.count()
+        times.take(f"rounds_{n}_threads_part", lambda ways=ways: rounds.answers(rounds.hop_rounds(ways, REACH, [1])[0], REACH))
+        spark.stop()
+    total = round(sum(times.seconds.values()), 3)
+    print(json.dumps({"metric": "temporal path workloads, total", "value": total, "unit": "sec", "queries": times.seconds, "derived": derived, "sf": SF_DIR.rpartition("sf")[2]}))
     sys.stdout.flush()
 
 

@@ -38,11 +38,11 @@ def relax_instances(edges: DataFrame, source: int, limit: int = 1000) -> tuple[D
 
     An edge (u, v, s, t) is then relaxed from every time of u up to s that has a label to every time of v from t on.
     """
-    times = edges.select(F.col("src").alias("vid"), F.col("start").alias("t")).union(edges.select("dst", "end")).distinct()
-    times = times.union(edges.select(F.col("dst").alias("vid"), (F.col("end") + 1).alias("t"))).union(edges.select("src", "start")).distinct()  # a label holds on after the arrival
-    known = saved(edges.filter(F.col("src") == source).join(times, (F.col("vid") == F.col("dst")) & (F.col("t") >= F.col("end"))).groupBy("vid", "t").agg(F.min("weight").alias("d"), F.count("*").alias("n")))
-    count = {"rounds": 0, "relaxations": known.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]}
-    known = fresh = known.drop("n")
+    ends = edges.select(F.col("dst").alias("vid"), F.explode(F.array(F.col("end"), F.col("end") + 1)).alias("t"))  # a label holds on after the arrival
+    times = edges.select(F.col("src").alias("vid"), F.col("start").alias("t")).union(ends).distinct()
+    first = saved(edges.filter(F.col("src") == source).join(times, (F.col("vid") == F.col("dst")) & (F.col("t") >= F.col("end"))).groupBy("vid", "t").agg(F.min("weight").alias("d"), F.count("*").alias("n")))
+    count = {"rounds": 0, "relaxations": first.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]}
+    known = fresh = first.drop("n")
     for _ in range(limit):
         pairs = edges.join(fresh, (F.col("src") == F.col("vid")) & (F.col("t") <= F.col("start"))).select("dst", "end", (F.col("d") + F.col("weight")).alias("d"))
         moved = saved(pairs.join(times, (F.col("vid") == F.col("dst")) & (F.col("t") >= F.col("end"))).groupBy("vid", "t").agg(F.min("d").alias("d"), F.count("*").alias("n")))

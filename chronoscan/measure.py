@@ -42,11 +42,12 @@ def throughput(edges: int, seconds_: float) -> float:
 
 
 def edge_cost(edges: DataFrame, edge: tuple[int, int, int, int, int], source: int) -> DataFrame:
-    """(method, updates): what one edge costs, as the work counted with it less the work counted without it.
+    """(method, updates): what one edge costs, as the work counted with it less the work counted without it; no edge follows it.
 
     The scan counts label updates; static execution the pairs of a label and an edge it relaxes; the time lists their
     searches and changes; the expansion the nodes and edges that are made and the updates along them.
     """
+    edges = edges.filter(F.col("start") < edge[3])
     rest = edges.filter(~((F.col("src") == edge[0]) & (F.col("dst") == edge[1]) & (F.col("start") == edge[2]) & (F.col("end") == edge[3])))
     total = lambda df, names: sum(r["value"] for r in df.collect() if r["metric"] in names)
 

@@ -41,7 +41,8 @@ def edges_of(spark: SparkSession, sf_dir: str, graph: str, window: tuple[int, in
     return e, graphs.smallest_source(e)
 
 
-def engine_of(spark: SparkSession, sf_dir: str, graph: str, strict: bool = False, n_blocks: int = 2) -> Engine:
+def engine_of(spark: SparkSession, sf_dir: str, graph: str, strict: bool = False, n_blocks: int | None = None) -> Engine:
+    n_blocks = n_blocks or (1 if strict else 2)
     key = (spark.sparkContext.applicationId, sf_dir, graph, strict, n_blocks)
     if key not in _ENGINES:
         _ENGINES[key] = Engine.transform(GRAPHS[graph](spark, sf_dir), n_blocks, strict)
@@ -338,9 +339,7 @@ add("q_update_counts_web", _counters)
 
 def _single_update(spark: SparkSession, d: str) -> DataFrame:
     """What the edge (b, c, 3, 4) of the small chain costs by each method: counters of runs with the edge less those of runs without it."""
-    whole = graphs.figure(spark, "chain")
-    # both runs keep the two other edges, and b can be left at 2 and 3, c at 4 and 5, as by static label lists
-    return measure.edge_cost(whole, (2, 3, 3, 4, 1), 1)
+    return measure.edge_cost(graphs.figure(spark, "chain"), (2, 3, 3, 4, 1), 1)
 
 
 add("q_single_update_fig", _single_update)

@@ -260,6 +260,20 @@ def test_work_counters(spark):
     assert c["bellman_ford", "relaxations"] > c["scan", "read"]
 
 
+def test_one_update_by_four_methods(spark):
+    """The edge (b, c, 3, 4) is one update of the scan and four of static execution."""
+    c = {r["method"]: r["updates"] for r in queries.QUERIES["q_single_update_fig"](spark, DATA).collect()}
+    assert (c["scan"], c["static"]) == (1, 4) and c["time_list"] > c["scan"] and c["expansion"] > c["scan"]
+
+
+def test_static_instances_agree(spark):
+    e = random_edges(37, 14)
+    df = spark.createDataFrame(e, graphs.EDGE)
+    found, count = static_exec.relax_instances(df, 0)
+    assert collected(found, SHORTEST) == brute(e, 0, "shortest")
+    assert count["relaxations"] >= static_exec.relax_all(legs.of_edges(df), 0)[1]["relaxations"]
+
+
 def test_io_model_order():
     scan = io_seconds("scan", 1e9, 1e8, 5e8)
     assert scan == 10
