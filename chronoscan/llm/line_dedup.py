@@ -37,7 +37,7 @@ BROADCAST_PLACES = 1_000_000
 BROADCAST_POSTS = 1_000_000
 #: Earlier entries of a list that the first round looks at, beside the earliest; how many of them it verifies. Entries that
 #: one part of a list may hold.
-LOOK_BACK, CLOSEST, PART_ENTRIES = 24, 3, 1_000_000
+LOOK_BACK, CLOSEST, PART_ENTRIES = 64, 3, 1_000_000
 
 
 def lines(docs: DataFrame) -> DataFrame:
@@ -130,8 +130,10 @@ def looked_back(entries: DataFrame, percent: int) -> DataFrame:
     last = entries.select("doc", "line", "n", "sa", "sb", F.element_at("rare", -1).alias("word"), F.pmod(F.xxhash64("doc"), F.lit(parts)).alias("part"))
     order = Window.partitionBy("word", "part").orderBy("doc", "line")
     one = F.struct("doc", "line", "n", "sa", "sb")
-    seen = [F.first(one).over(order), *(F.lag(one, k).over(order) for k in range(1, LOOK_BACK + 1))]
-    near = last.select("doc", "line", "n", "sa", "sb", F.array(*seen).alias("seen")).select("doc", "line", "n", "sa", "sb", F.explode("seen").alias("x"))
+    back = F.collect_list(one).over(order.rowsBetween(-LOOK_BACK, -1))
+    head = F.first(one).over(order.rowsBetween(Window.unboundedPreceding, 0))
+    near = last.select("doc", "line", "n", "sa", "sb", head.alias("head"), back.alias("back")).filter(F.size("back") > 0)
+    near = near.select("doc", "line", "n", "sa", "sb", F.explode(F.concat(F.array("head"), "back")).alias("x"))
     ahead = (F.col("x.line") != F.col("line")) | ~F.col("x.doc").eqNullSafe(F.col("doc"))
     fits = may_match(F.col("n"), F.col("x.n"), F.least("n", "x.n"), differing("", "x."), percent)
     found = near.filter(fits & ahead).select(F.col("x.doc").alias("a_doc"), F.col("x.line").alias("a_line"), F.col("doc").alias("b_doc"), F.col("line").alias("b_line"), differing("", "x.").alias("differ")).distinct()
