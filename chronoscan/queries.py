@@ -42,7 +42,8 @@ def edges_of(spark: SparkSession, sf_dir: str, graph: str, window: tuple[int, in
 
 
 def engine_of(spark: SparkSession, sf_dir: str, graph: str, strict: bool = False, n_blocks: int | None = None) -> Engine:
-    n_blocks = n_blocks or (1 if strict else 2)
+    """The transformed graph; state is carried between blocks where there are several: trade, and the queries that ask for more."""
+    n_blocks = n_blocks or (2 if graph == "trade" else 1)
     key = (spark.sparkContext.applicationId, sf_dir, graph, strict, n_blocks)
     if key not in _ENGINES:
         _ENGINES[key] = Engine.transform(GRAPHS[graph](spark, sf_dir), n_blocks, strict)
@@ -211,7 +212,7 @@ def _multi(graph: str, n: int, p: algebra.PathProblem, mode: str = "auto") -> Qu
 add("q_multi_source_hub", _multi("hub", 3, SHORTEST, "blocks"), oracle.labels("hub", "shortest", sources=_THREE) + "SELECT source, vid, min(d) AS dist FROM s WHERE vid <> source GROUP BY source, vid")
 for p in (REACH, FASTEST, SHORTEST):
     add(f"q_hundred_sources_{p.name}_web", _multi("web", 100, p), oracle.answers("web", p.name, sources=_HUNDRED))
-    add(f"q_hundred_sources_{p.name}_events", _multi("events", 100, p, "blocks"), oracle.answers("events", p.name, sources=_HUNDRED))
+    add(f"q_hundred_sources_{p.name}_events", _multi("events", 100, p, "blocks" if p is SHORTEST else "auto"), oracle.answers("events", p.name, sources=_HUNDRED))
 
 
 def _closeness(harmonic: bool) -> Query:

@@ -9,6 +9,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -52,11 +53,17 @@ class Bench:
         self.n = self.edges.count()
         self.n_vertices = graphs.vertices(self.edges).count()
         self.engine = times.take(f"transform_{name}", lambda: Engine.transform(self.edges, 1))
-        self.dag = saved(self.engine.dag.edges)
-        self.big = saved(times.take(f"expand_{name}", lambda: condense.expand(self.edges)).edges)
+
+    @cached_property
+    def dag(self) -> DataFrame:
+        return saved(self.engine.dag.edges)
+
+    @cached_property
+    def big(self) -> DataFrame:
+        return self.times.take(f"expand_{self.name}", lambda: saved(condense.expand(self.edges).edges))
 
     def close(self) -> None:
-        dropped(self.edges, self.dag, self.big)
+        dropped(self.edges)
 
     def scan(self, sources: list[int]) -> None:
         for p in (REACH, FASTEST, SHORTEST):
@@ -67,7 +74,8 @@ class Bench:
         ways = legs.of_edges(self.edges)
         for p in (REACH, FASTEST, SHORTEST):
             self.times.take(f"timelist_{p.name}_{self.name}", lambda p=p: timelist.run(ways, p, sources), len(sources))
-        self.times.take(f"timelist_topk_{self.name}", lambda: nearest(timelist.run(ways, SHORTEST, sources), SHORTEST, self.n_vertices // 10), len(sources))
+        if self.n < 300_000:  # it is the shortest-path pass again, and a top-k of its answers
+            self.times.take(f"timelist_topk_{self.name}", lambda: nearest(timelist.run(ways, SHORTEST, sources), SHORTEST, self.n_vertices // 10), len(sources))
 
     def classical(self, sources: list[int]) -> None:
         for method, p in (("bfs_reach", REACH), ("bfs_fastest", FASTEST), ("dijkstra", SHORTEST)):
@@ -103,9 +111,13 @@ class Bench:
     def derived(self) -> dict[str, float]:
         t, out = self.times.seconds, {}
         for problem in ("reach", "fastest", "shortest", "topk"):
+            if f"scan_{problem}_{self.name}" not in t:
+                continue
             same = {m: t[f"{m}_{problem}_{self.name}"] for m in ("scan", "timelist", "classical") if f"{m}_{problem}_{self.name}" in t}
             out |= {f"speedup_over_{m}_{problem}_{self.name}": round(x, 2) for m, x in speedups(same, "scan").items()}
             out[f"edges_per_s_{problem}_{self.name}"] = round(throughput(self.n, same["scan"]))
+        if f"scan_shortest_{self.name}" not in t:
+            return out
         for on in ("expanded", "condensed"):
             if f"astar_{on}_{self.name}" in t:
                 out[f"speedup_over_astar_{on}_{self.name}"] = round(t[f"astar_{on}_{self.name}"] / t[f"scan_shortest_{self.name}"], 2)
