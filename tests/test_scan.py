@@ -319,3 +319,13 @@ def test_loops_raise_at_their_limit(spark):
     with pytest.raises(ValueError):
         levels.antichains(condense.condense(edges).edges, limit=2)
     assert static_exec.relax_all(ways, 0)[0].count() == 6
+
+
+def test_loads_are_counted_not_listed(spark):
+    """No list of a vertex's departures is made."""
+    e = random_edges(43, 60, 4)
+    df = spark.createDataFrame(e, graphs.EDGE)
+    arrivals = {(x[1], x[3]) for x in e}
+    got = static_exec.adjacency_loads(legs.of_edges(df), df.selectExpr("dst AS vid", "end AS t").distinct())
+    assert tuple(got.first()) == (sum(x[0] == v for v, _ in arrivals for x in e), sum(x[0] == v and x[2] < t for v, t in arrivals for x in e))
+    assert "collect_list" not in inspect.text(got)
