@@ -15,7 +15,7 @@ from chronoscan.engine import Engine, reach_bits
 from chronoscan.io_formats import read_edges, write_edges
 from chronoscan.measure import io_seconds
 from chronoscan.plans import inspect
-from chronoscan.scan import blocks, kernel, legs, rounds, slices, summary
+from chronoscan.scan import blocks, kernel, legs, rounds, slices, stream, summary
 from chronoscan.sources import graphs
 
 DATA = "/root/testdata/sf0.001"
@@ -321,6 +321,31 @@ def test_loops_raise_at_their_limit(spark):
     assert static_exec.relax_all(ways, 0)[0].count() == 6
 
 
+@settings(max_examples=150, deadline=None)
+@given(st.lists(edge, max_size=14), st.sampled_from(sorted(PROBLEMS)), st.sampled_from([0, 1]), st.integers(1, 9), st.sampled_from([1, 2**40]))
+def test_streamed_scan_is_right(edges, name, longer, rows, apart):
+    """Chunks of any size, vertices far apart and legs that are longer than a step, over two sources."""
+    p = PROBLEMS[name]
+    edges = sorted(((apart * a, apart * b, s, e + 3 * longer, w) for a, b, s, e, w in edges), key=lambda x: x[2])
+    scan = stream.Scan(p, [apart, 0])
+    for t in stream.chunks(iter(table(edges).to_batches(max_chunksize=2)), "dep", rows):
+        scan.take(t)
+    got = {}
+    for s, v, x in ((s, v, x) for part in scan.answers() for s, v, x in zip(*(c.tolist() for c in part), strict=True)):
+        got.setdefault(s, {})[v] = x
+    assert all(got.get(s, {}) == brute(edges, s, name) for s in (0, apart))
+
+
+def test_scans_hold_no_edges(spark, monkeypatch):
+    """A scan takes more edges than a task may hold, and its chunks are small."""
+    e = random_edges(41, 120, 8)
+    df = spark.createDataFrame(e, graphs.EDGE)
+    want = collected(blocks.scan(blocks.write(legs.of_edges(df), 2), FASTEST, [0])[0], FASTEST)
+    monkeypatch.setattr(kernel, "MOST_EDGES", 10)
+    for got in (kernel.sequential(legs.of_edges(df), FASTEST, [0]), kernel.sequential_dag(condense.condense(df).edges, FASTEST, [0]), kernel.sequential_dag(condense.expand(df).edges, FASTEST, [0])):
+        assert collected(got, FASTEST) == want
+
+
 def test_loads_are_counted_not_listed(spark):
     """No list of a vertex's departures is made."""
     e = random_edges(43, 60, 4)
