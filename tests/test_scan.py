@@ -354,3 +354,21 @@ def test_loads_are_counted_not_listed(spark):
     got = static_exec.adjacency_loads(legs.of_edges(df), df.selectExpr("dst AS vid", "end AS t").distinct())
     assert tuple(got.first()) == (sum(x[0] == v for v, _ in arrivals for x in e), sum(x[0] == v and x[2] < t for v, t in arrivals for x in e))
     assert "collect_list" not in inspect.text(got)
+
+
+def test_time_lists_and_blocks_stream(spark, monkeypatch):
+    """Time lists take more edges than a task may hold; a block meets its legs once, whatever the hops in it."""
+    e = random_edges(47, 90, 5)
+    ways = legs.of_edges(spark.createDataFrame(e, graphs.EDGE))
+    monkeypatch.setattr(kernel, "MOST_EDGES", 10)
+    monkeypatch.setattr(stream, "CHUNK_EDGES", 7)
+    got, count = blocks.scan(blocks.write(ways, 2), FASTEST, [0])
+    assert count["rounds"] == count["blocks"] == 2
+    assert collected(timelist.run(ways, FASTEST, [0]), FASTEST) == collected(got, FASTEST)
+    monkeypatch.setattr(blocks, "STREAM_LEGS", 0)
+    by_rounds, count = blocks.scan(blocks.write(ways, 2), FASTEST, [0])
+    assert count["rounds"] > 2 and verify.different_answers(by_rounds, got).count() == 0
+
+
+def test_trade_joins_once(spark):
+    assert inspect.text(graphs.trade(spark, DATA)).split("== Physical Plan ==")[-1].count("Join ") <= 1
