@@ -372,3 +372,29 @@ def test_time_lists_and_blocks_stream(spark, monkeypatch):
 
 def test_trade_joins_once(spark):
     assert inspect.text(graphs.trade(spark, DATA)).split("== Physical Plan ==")[-1].count("Join ") <= 1
+
+
+def test_searches_go_part_by_part(spark, monkeypatch):
+    """A search holds a part of the DAG, not all of it."""
+    e = random_edges(53, 16)
+    df = spark.createDataFrame(e, graphs.EDGE)
+    monkeypatch.setattr(kernel, "MOST_EDGES", 3)
+    dag = condense.expand(df).edges
+    for method, p in (("bfs_reach", REACH), ("bfs_fastest", FASTEST), ("dijkstra", SHORTEST), ("astar", SHORTEST)):
+        assert collected(dag_search.run(dag, method, [0]), p) == brute(e, 0, p.name)
+
+
+@pytest.mark.parametrize("rows", [1, 4, 9])
+def test_parts_carry_what_they_reach(rows):
+    e = sorted(random_edges(59, 60, 4), key=lambda x: x[2])
+    nodes = {v: sorted({x[2] for x in e if x[0] == v}) for v in range(4)}
+    real = [(a, s, b, min((h for h in nodes[b] if h >= t), default=None), s, t, w, False) for a, b, s, t, w in e]
+    waits = [(v, h, v, k, h, k, 0, True) for v, keys in nodes.items() for h, k in zip(keys, keys[1:], strict=False)]
+    cols = zip(*sorted(real + waits, key=lambda x: x[1]), strict=True)
+    t = pa.table(dict(zip(("src", "src_h", "dst", "dst_h", "start", "end", "weight", "is_virtual"), map(list, cols), strict=True)))
+    for fn in (dag_search.bfs_reach, dag_search.bfs_fastest, dag_search.best_first):
+        seeds, found, parts = {}, {}, list(stream.chunks(iter(t.to_batches(max_chunksize=1)), "src_h", rows))
+        for part in parts:
+            for v, x in fn(dag_search.Part(part, 0), 0, seeds=seeds)[0].items():
+                found[v] = min(found.get(v, x), x)
+        assert len(parts) > 1 and found == fn(dag_search.Adjacency(t), 0)[0]
