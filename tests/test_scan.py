@@ -1,6 +1,7 @@
 """Every way to scan and every baseline against enumeration of all legal paths."""
 
 import random
+import time
 
 import numpy as np
 import pyarrow as pa
@@ -266,6 +267,34 @@ def test_one_update_by_four_methods(spark):
     assert (c["scan"], c["static"]) == (1, 4) and c["time_list"] > c["scan"] and c["expansion"] > c["scan"]
 
 
+def test_cheapest_paths_stream(spark):
+    """Paths are those that following every leg's best predecessor gives, ties and all, and a busy pair costs no square of its legs."""
+    for seed in range(3):
+        e = [(a, b, s, t, w % 3) for a, b, s, t, w in random_edges(60, 70 + seed)]
+        ways = legs.of_edges(spark.createDataFrame(e, graphs.EDGE))
+        t = pa.Table.from_pylist([r.asDict() for r in ways.collect()])
+        (src, _, dst, _, start, end, weight), order, into, cost, _, before = apps.leg_costs(t, 0)
+        place = {i: k for k, i in enumerate(order)}
+        want = {}
+        for v, legs_in in into.items():
+            i = min(legs_in, key=lambda j: (cost[j], place[j]))
+            total, path = cost[i], [i]
+            while not (cost[i] == weight[i] and src[i] == 0):
+                i = min(before[i], key=place.get)
+                path.insert(0, i)
+            want[v] = (total, [(src[i], dst[i], start[i], end[i], weight[i]) for i in path])
+        read = lambda rows: {r["vid"]: (r["dist"], [tuple(x[n] for n in apps.Tree.NAMES) for x in r["path"]]) for r in rows}
+        assert read(apps.shortest_paths(ways, [0]).collect()) == want
+        tree = apps.Tree(0)
+        for part in stream.chunks(iter(t.take(order).to_batches(max_chunksize=3)), "dep", 7):
+            tree.take(part)
+        assert read(r for b in tree.paths() for r in b.to_pylist()) == want
+    busy = spark.range(60_000).selectExpr("id % 2 AS src", "1 - id % 2 AS dst", "id AS start", "id + 1 AS end", "1L AS weight")
+    began = time.perf_counter()
+    assert {r["vid"]: r["dist"] for r in apps.shortest_paths(legs.of_edges(busy), [0]).collect()} == {1: 1, 0: 2}
+    assert time.perf_counter() - began < 60
+
+
 def test_static_instances_agree(spark):
     e = random_edges(37, 14)
     df = spark.createDataFrame(e, graphs.EDGE)
