@@ -14,7 +14,7 @@ from chronoscan.algebra import EARLIEST, FASTEST, MIN_HOPS, PROBLEMS, REACH, SHO
 from chronoscan.baselines import dag_search, engines, static_exec, timelist
 from chronoscan.engine import Engine, reach_bits
 from chronoscan.io_formats import read_edges, write_edges
-from chronoscan.measure import io_seconds
+from chronoscan.measure import edge_cost, io_seconds
 from chronoscan.plans import inspect
 from chronoscan.scan import blocks, kernel, legs, rounds, slices, stream, summary
 from chronoscan.sources import graphs
@@ -263,10 +263,17 @@ def test_work_counters(spark):
 
 def test_one_update_by_four_methods(spark):
     """The edge (b, c, 3, 4) is one update of the scan and four of static execution."""
-    c = {r["method"]: r["updates"] for r in queries.QUERIES["q_single_update_fig"](spark, DATA).collect()}
+    c = {r["method"]: r["updates"] for r in edge_cost(graphs.figure(spark, "chain"), (2, 3, 3, 4, 1), 1).collect()}
     assert (c["scan"], c["static"]) == (1, 4) and c["time_list"] > c["scan"] and c["expansion"] > c["scan"]
 
 
+def test_one_update_on_pages(spark):
+    """The same of an edge of the pages' graph, which a path from the source takes."""
+    c = {r["method"]: r["updates"] for r in queries.QUERIES["q_single_update_web"](spark, DATA).collect()}
+    assert set(c) == {"scan", "static", "time_list", "expansion"}
+    assert c["scan"] == 1 and c["static"] > 1 and c["expansion"] > 1
+
+
 def test_cheapest_paths_stream(spark):
     """Paths are those that following every leg's best predecessor gives, ties and all, and a busy pair costs no square of its legs."""
     for seed in range(3):
