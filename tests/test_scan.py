@@ -12,6 +12,7 @@ from hypothesis import strategies as st
 from chronoscan import algebra, apps, condense, queries, verify
 from chronoscan.algebra import EARLIEST, FASTEST, MIN_HOPS, PROBLEMS, REACH, SHORTEST, EdgeColumns
 from chronoscan.baselines import dag_search, engines, static_exec, timelist
+from chronoscan.baselines.settled import Search
 from chronoscan.engine import Engine, reach_bits
 from chronoscan.io_formats import read_edges, write_edges
 from chronoscan.measure import edge_cost, io_seconds
@@ -434,3 +435,34 @@ def test_parts_carry_what_they_reach(rows):
             for v, x in fn(dag_search.Part(part, 0), 0, seeds=seeds)[0].items():
                 found[v] = min(found.get(v, x), x)
         assert len(parts) > 1 and found == fn(dag_search.Adjacency(t), 0)[0]
+
+
+def settled(edges, per_part, target=None):
+    """Distances by `Search`, with `per_part` departure times to a part."""
+    search = Search(0, target)
+    if target is not None:
+        hops, todo = {target: 0}, [target]
+        for v in todo:
+            fresh = {e[0] for e in edges if e[1] == v} - hops.keys()
+            hops.update(dict.fromkeys(fresh, hops[v] + 1))
+            todo += fresh
+        search.bounds(np.array(list(hops)), min(e[4] for e in edges) * np.array(list(hops.values())))
+    times = sorted({e[2] for e in edges})
+    for i in range(0, len(times), per_part):
+        search.take(table(sorted((e for e in edges if e[2] in times[i : i + per_part]), key=lambda e: e[2])))
+    return {v: x for b in search.found() for v, x in zip(b["vid"].to_pylist(), b["dist"].to_pylist(), strict=True)}, search
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(edge, min_size=1, max_size=12), st.integers(1, 4))
+def test_settled_labels_are_right(edges, per_part):
+    assert settled(edges, per_part)[0] == brute(edges, 0, "shortest")
+
+
+def test_settled_labels_look_at_a_departure_once():
+    arrivals = [(0, 1, 2 * i, 2 * i + 1, 500 - i) for i in range(200)]  # each later one is nearer, so all are labels
+    edges = [*arrivals, *((1, 2 + i, 2 * i + 1, 2 * i + 2, 1) for i in range(200))]
+    for per_part in (400, 7):
+        found, search = settled(edges, per_part)
+        assert found == {1: 301, **{2 + i: 501 - i for i in range(200)}}
+        assert search.looked_at <= 2 * len(edges)
