@@ -466,3 +466,18 @@ def test_settled_labels_look_at_a_departure_once():
         found, search = settled(edges, per_part)
         assert found == {1: 301, **{2 + i: 501 - i for i in range(200)}}
         assert search.looked_at <= 2 * len(edges)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(edge, min_size=1, max_size=12), st.integers(1, 4), st.integers(0, 4))
+def test_bounded_pairs_are_right(edges, per_part, target):
+    assert settled(edges, per_part, target)[0].get(target) == brute(edges, 0, "shortest").get(target)
+
+
+def test_pairs_and_frames(spark):
+    df = spark.createDataFrame([(0, 1, 0, 1, 5), (1, 2, 1, 2, 5), (0, 2, 3, 4, 11), (2, 1, 5, 6, 1), (3, 2, 0, 1, 0)], graphs.EDGE)
+    assert {tuple(r) for r in dag_search.hops_to(df, 2).collect()} == {(2, 0), (1, 1), (0, 1), (3, 1)}
+    for target, want in ((2, {2: 10}), (1, {1: 5}), (0, {}), (9, {})):
+        assert collected(dag_search.astar_pair(condense.condense(df).edges, 0, target), SHORTEST) == want
+    plan = condense.assigned(df)._jdf.queryExecution().optimizedPlan().toString().lower()
+    assert "unboundedfollowing" not in plan  # such a frame is run through again for each of a vertex's instances
