@@ -17,7 +17,7 @@ from chronoscan.engine import Engine, reach_bits
 from chronoscan.io_formats import read_edges, write_edges
 from chronoscan.measure import edge_cost, io_seconds
 from chronoscan.plans import inspect
-from chronoscan.scan import blocks, kernel, legs, rounds, slices, stream, summary
+from chronoscan.scan import bands, blocks, kernel, legs, levels, rounds, slices, stream, summary
 from chronoscan.sources import graphs
 
 DATA = "/root/testdata/sf0.001"
@@ -344,7 +344,6 @@ def test_rounds_are_hops(spark):
 
 def test_loops_raise_at_their_limit(spark):
     """A chain longer than the limit is an error, not a table of unfinished labels."""
-    from chronoscan.scan import levels
 
     edges = spark.createDataFrame([(i, i + 1, 2 * i, 2 * i + 1, 1) for i in range(6)], "src long, dst long, start long, end long, weight long")
     ways = legs.of_edges(edges)
@@ -481,3 +480,43 @@ def test_pairs_and_frames(spark):
         assert collected(dag_search.astar_pair(condense.condense(df).edges, 0, target), SHORTEST) == want
     plan = condense.assigned(df)._jdf.queryExecution().optimizedPlan().toString().lower()
     assert "unboundedfollowing" not in plan  # such a frame is run through again for each of a vertex's instances
+
+
+def banded(rows, p, sources, solve, per_band):
+    """Answers by (source, vertex) of DAG rows, `per_band` keys to a band."""
+    scan, keys = bands.Bands(p, sources, solve), sorted({r[1] for r in rows})
+    for i in range(0, len(keys), per_band):
+        part = sorted((r for r in rows if r[1] in keys[i : i + per_band]), key=lambda r: r[1])
+        scan.take(pa.table(dict(zip(("src", "src_h", "dst", "dst_h", "start", "end", "weight", "is_virtual"), map(list, zip(*part, strict=True)), strict=True))))
+    return {(q, v): x for b in scan.found() for q, v, x in zip(*(c.to_pylist() for c in b.columns), strict=True)}
+
+
+def merged_dag(edges):
+    """All instances as nodes (2 * time, + 1 for departures), chained by waiting edges."""
+    rows = [(a, 2 * s + 1, b, 2 * e, s, e, w, False) for a, b, s, e, w in edges]
+    for v in {x for e in edges for x in e[:2]}:
+        keys = sorted({r[1] for r in rows if r[0] == v} | {r[3] for r in rows if r[2] == v})
+        rows += [(v, a, v, b, a // 2, b // 2, 0, True) for a, b in zip(keys, keys[1:], strict=False)]
+    return rows
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(edge, min_size=1, max_size=12), st.integers(1, 6), st.sampled_from([0.0, 0.3]))
+def test_iterated_bands_are_right(edges, per_band, budget):
+    got = banded(merged_dag(edges), SHORTEST, [0, 1], lambda band, label: engines.iterated(band, label, 3, budget), per_band)
+    assert got == {(q, v): x for q in (0, 1) for v, x in brute(edges, q, "shortest").items()}
+
+
+def test_iterations_do_not_grow_with_waits():
+    """A chain of waits is gone through once: edges moved stay in proportion to edges."""
+    edges = [(0, 1, 0, 1, 1), *((1, 2, t, t + 1, 1) for t in range(1, 600))]
+    rows, moved = merged_dag(edges), []
+
+    def solve(band, label):
+        inner = band.moved
+        band.moved = lambda label, i: (moved.append(len(i)), inner(label, i))[1]
+        engines.iterated(band, label, 4, 0.0)
+        band.moved = inner
+
+    assert banded(rows, SHORTEST, [0], solve, 10_000) == {(0, 1): 1, (0, 2): 2}
+    assert sum(moved) <= 4 * len(rows)
