@@ -520,3 +520,10 @@ def test_iterations_do_not_grow_with_waits():
 
     assert banded(rows, SHORTEST, [0], solve, 10_000) == {(0, 1): 1, (0, 2): 2}
     assert sum(moved) <= 4 * len(rows)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(edge, min_size=1, max_size=12), st.sampled_from(sorted(PROBLEMS)), st.integers(1, 6))
+def test_peeled_bands_are_right(edges, name, per_band):
+    got = banded(merged_dag(edges), PROBLEMS[name], [0, 1], levels.peeled, per_band)
+    assert got == {(q, v): x for q in (0, 1) for v, x in brute(edges, q, name).items()}
