@@ -527,3 +527,15 @@ def test_iterations_do_not_grow_with_waits():
 def test_peeled_bands_are_right(edges, name, per_band):
     got = banded(merged_dag(edges), PROBLEMS[name], [0, 1], levels.peeled, per_band)
     assert got == {(q, v): x for q in (0, 1) for v, x in brute(edges, q, name).items()}
+
+
+def test_levels_and_paths_stream(spark):
+    """Levels hold a band of edges; few sources' shortest paths take no hop rounds."""
+    df = spark.createDataFrame(random_edges(3, 30), graphs.EDGE)
+    engine = Engine.transform(df, 2)
+    plan = lambda x: x._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan(levels.level_scan(engine.dag.edges, FASTEST, [0]))  # and no task is given the whole DAG as one group
+    assert collected(engine.answers(FASTEST, [0], None, "levels"), FASTEST) == collected(engine.answers(FASTEST, [0], None, "blocks"), FASTEST)
+    paths = engine.paths(SHORTEST, [0], [1, 2])
+    assert "MapInArrow" in plan(paths)
+    assert collected(paths, SHORTEST) == {v: x for v, x in collected(engine.answers(SHORTEST, [0], None, "blocks"), SHORTEST).items() if v in (1, 2)}
