@@ -11,6 +11,7 @@ some texts and decides where counts lie, never what they are.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import reduce
 from itertools import groupby
 from typing import NamedTuple
 
@@ -21,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .bytes64 import Chunk, U, chunks, mix
-from .common import written
+from .common import dropped_shuffles, written
 
 #: Words are 48 bits of their hashes; 0 stands for any word that the model does not know.
 NAME, UNKNOWN = U((1 << 48) - 1), U(0)
@@ -34,6 +35,8 @@ PAIRS, TRAINED, ABOUT, TOKENS, SUMS, ONES, ASKED, SIZES = range(8)
 WIDE, HELD = 8, 500_000
 #: Texts counted at a place, and packed by a task: few and large blobs share more names; places, at least.
 PLACE_TEXTS, TASK_TEXTS, LEAST_PLACES = 3072, 4096, 12
+#: Parts of the documents whose tokens travel one after the other: disk holds one part's tokens beside the counts.
+WAVES = 4
 Row = tuple[int, int, int, bytes]
 _ZSTD = pa.Codec("zstd", compression_level=1)
 
@@ -380,7 +383,7 @@ def sums(text: np.ndarray, value: np.ndarray) -> bytes:
 
 
 def log_probabilities(docs: DataFrame, model: Model, columns: tuple[str, ...]) -> DataFrame:
-    """`columns` with n_words and log_prob (log10) of each row of `docs`."""
+    """`columns` with n_words and log_prob (log10) of each row of `docs`, a part of them by a hash of `columns` after the other."""
     m, trained, table = model
     homes = m.homes
 
@@ -461,12 +464,20 @@ def log_probabilities(docs: DataFrame, model: Model, columns: tuple[str, ...]) -
 
     kind = F.col("kind")
     known = docs.sparkSession.sparkContext.broadcast(known_words(table, m))
-    joined = table.filter(kind == PAIRS).unionByName(trained).unionByName(m.packed(docs, columns, known))
-    scored = stage(joined, m.places, score)
-    scored = stage(table.filter(kind == ONES).unionByName(scored), homes, ones)
     kinds = [f"`{x}` {docs.schema[x].dataType.simpleString()}" for x in columns]
-    ready = scored.repartitionById(homes, F.col("place")).sortWithinPartitions("chunk", "kind", "blob")
-    return ready.mapInArrow(finish, ", ".join([*kinds, "n_words long, log_prob double"]))
+    schema = ", ".join([*kinds, "n_words long, log_prob double"])
+
+    def scored(wave: int) -> DataFrame:
+        some = docs.filter(F.pmod(F.xxhash64(*columns), F.lit(WAVES)) == wave)
+        made = stage(table.filter(kind == PAIRS).unionByName(trained).unionByName(m.packed(some, columns, known)), m.places, score)
+        made = stage(table.filter(kind == ONES).unionByName(made), homes, ones)
+        return written(made.repartitionById(homes, F.col("place")).sortWithinPartitions("chunk", "kind", "blob").mapInArrow(finish, schema))
+
+    out = []
+    for wave in range(WAVES):
+        out.append(scored(wave))
+        dropped_shuffles(docs.sparkSession)
+    return reduce(DataFrame.unionByName, out)
 
 
 def known_words(table: DataFrame, m: Counts) -> np.ndarray:
@@ -511,5 +522,6 @@ def counted(trusted: DataFrame, texts: int, places: int | None = None) -> Model:
     trained = m.packed(trusted.coalesce(max(LEAST_PLACES, texts // TASK_TEXTS)))  # made twice: written, it would take more disk
     table = stage(stage(trained, m.places, m.first_counts), m.places, m.pair_counts)
     table = written(stage(table, m.homes, m.word_counts))
+    dropped_shuffles(trusted.sparkSession)
     m.sized(table)
     return Model(m, trained, table)

@@ -334,3 +334,16 @@ def test_pipeline(spark):
     for r in out:
         bins[r["sequence_id"]] += r["length"]
     assert max(bins.values()) <= 1024
+
+
+def test_dealt_trigrams_travel_in_parts(spark, monkeypatch):
+    """Tokens of one part of the documents are written and dropped before the next part's travel, and none is lost."""
+    d = spark.createDataFrame([(i, f"a b c {i % 7} d e") for i in range(60)], "doc_id long, text string")
+    parts, written = [], dealt_trigrams.written
+    monkeypatch.setattr(dealt_trigrams, "written", lambda df: parts.append(written(df)) or parts[-1])
+    model = dealt_trigrams.counted(d.select("text"), 60, 3)
+    parts.clear()
+    out = dealt_trigrams.log_probabilities(d, model, ("doc_id",))
+    assert len(parts) == dealt_trigrams.WAVES and sum(p.count() for p in parts) == 60
+    found = {r["doc_id"]: r["log_prob"] for r in out.collect()}
+    assert found.keys() == set(range(60)) and all(abs(found[i] - found[i % 7]) < 1e-9 for i in range(60))
