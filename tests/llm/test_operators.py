@@ -79,6 +79,30 @@ def test_line_dedup_tells_words_of_equal_short_hash_apart(spark):
     assert rows == {1: [], 2: [], 3: [1], 4: [], 5: []}
 
 
+def test_line_dedup_compares_few_pairs(spark):
+    """Sets of 1 to 200 words and copies at and around the limit, longer and shorter ones, on both sides of bands and of `LONG`."""
+    rng = np.random.default_rng(9)
+    made = [[f"c{x}" for x in rng.choice(400, n, replace=False)] for n in (1, 2, 4, 5, 8, 9, 10, 11, 17, 25, 26, 40, 57, 64, 65, 80, 86, 100, 129, 200) for _ in range(4)]
+    for w in list(made):
+        for gone, new in ((len(w) // 9, len(w) // 9), (len(w) // 5, 0), (len(w) // 5 + 1, 0), (0, len(w) // 4), (0, len(w) // 4 + 1)):
+            made.append([*w[gone:], *(f"d{x}" for x in rng.integers(0, 10**6, new))])
+    texts = [" ".join(made[i]) for i in rng.permutation(len(made)) if made[i]]
+    rows = {r["doc_id"]: r["removed"] for r in line_dedup.summary(docs(spark, texts)).collect()}
+    sets = [frozenset(t.split()) for t in texts]
+    assert [rows[i + 1] for i in range(len(texts))] == [[0] if any(5 * len(s & o) >= 4 * len(s | o) for o in sets[:i]) else [] for i, s in enumerate(sets)]
+    found = line_dedup.lines(docs(spark, texts))
+    posted = line_dedup.posts(line_dedup.entries_of(found, *line_dedup.rarity(found), 80))
+    pairs = lambda a, b, by: a.alias("a").join(b.alias("b"), by).count()
+    before = pairs(posted, posted, "word")
+    assert pairs(line_dedup.asking(posted, 80), line_dedup.banded(posted, line_dedup.band(posted["n"])), "key") < before / 3
+
+
+def test_line_dedup_splits_words_as_before(spark):
+    texts = ["a b", " a b", "a b ", "a  b", "a\tb", "a\rb", "a\x0bb\x0c", "\u00a0 \u3000b", "  ", "", None]
+    rows = docs(spark, texts).select(line_dedup.line_words(F.col("text")).alias("w")).collect()
+    assert [r["w"] for r in rows] == [re.findall(SPACE, t or "") for t in texts]
+
+
 def test_packing(spark):
     path = queries.tokenizer_path()
     from tokenizers import Tokenizer
