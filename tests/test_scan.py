@@ -11,7 +11,7 @@ from hypothesis import strategies as st
 
 from chronoscan import algebra, apps, condense, queries, verify
 from chronoscan.algebra import EARLIEST, FASTEST, MIN_HOPS, PROBLEMS, REACH, SHORTEST, EdgeColumns
-from chronoscan.baselines import dag_search, engines, static_exec, timelist
+from chronoscan.baselines import dag_search, engines, static_exec, sweep, timelist
 from chronoscan.baselines.settled import Search
 from chronoscan.engine import Engine, reach_bits
 from chronoscan.io_formats import read_edges, write_edges
@@ -539,3 +539,46 @@ def test_levels_and_paths_stream(spark):
     paths = engine.paths(SHORTEST, [0], [1, 2])
     assert "MapInArrow" in plan(paths)
     assert collected(paths, SHORTEST) == {v: x for v, x in collected(engine.answers(SHORTEST, [0], None, "blocks"), SHORTEST).items() if v in (1, 2)}
+
+
+def swept(rows, method, source, per_range):
+    """Answers of a search by ranges of `per_range` keys."""
+    p, fn = dag_search.METHODS[method]
+    search, keys = sweep.Sweep(p, fn, source), sorted({r[1] for r in rows})
+    for i in range(0, len(keys), per_range):
+        part = sorted((r for r in rows if r[1] in keys[i : i + per_range]), key=lambda r: (r[1], r[0]))
+        cols = dict(zip(("src", "src_h", "dst", "dst_h", "start", "end", "weight", "is_virtual"), (np.array(c, np.int64) for c in zip(*part, strict=True)), strict=True))
+        search.take(sweep.Range.of(*(cols[n] for n in ("src", "src_h", "dst", "dst_h", "is_virtual")), {n: cols[n] for n in p.reads}))
+    return {v: x for b in search.found() for v, x in zip(b["vid"].to_pylist(), b[p.column].to_pylist(), strict=True)}
+
+
+SEARCHES = (("bfs_reach", REACH), ("bfs_fastest", FASTEST), ("dijkstra", SHORTEST), ("astar", SHORTEST))
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(edge, min_size=1, max_size=12), st.integers(1, 6), st.sampled_from([1, 4, 1000]), st.sampled_from(SEARCHES), st.integers(0, 1))
+def test_swept_ranges_are_right(edges, per_range, per_part, search, source):
+    before, sweep.PART_EDGES = sweep.PART_EDGES, per_part
+    try:
+        assert swept(merged_dag(edges), search[0], source, per_range) == brute(edges, source, search[1].name)
+    finally:
+        sweep.PART_EDGES = before
+
+
+@pytest.mark.parametrize(("method", "p"), SEARCHES)
+def test_searches_sort_in_many_tasks(spark, monkeypatch, method, p):
+    """The one task that searches is given packed ranges; edges are sorted and numbered before, range by range."""
+    monkeypatch.setattr(sweep, "RANGE_EDGES", 7)
+    e = random_edges(61, 16)
+    df = spark.createDataFrame(e, graphs.EDGE)
+    for dag in (condense.expand(df).edges, condense.condense(df).edges):
+        ranges = sweep.packed(dag, p, False)
+        assert ranges.count() > 2
+        got = dag_search.run(dag, method, [0])
+        assert inspect.text(got).split("== Physical Plan ==")[-1].count("MapInArrow") >= 2
+        assert collected(got, p) == brute(e, 0, p.name)
+
+
+def test_expansion_orders_instances_once(spark):
+    plan = condense.expand(spark.createDataFrame(random_edges(67, 16), graphs.EDGE)).edges._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Window [") == 1 and plan.count("Distinct") + plan.count("Aggregate [") == 1
